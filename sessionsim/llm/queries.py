@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import bpe, counts, exact, packing
+from . import bpe, cotrain, counts, exact, lines, packing
 from .common import table
 
 
@@ -14,6 +15,12 @@ def _vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = lines.line_dedup(table(spark, sf_dir, "documents"))
+    spans = F.array_join(F.transform("removed", lambda s: F.concat_ws("-", s["start"].cast("string"), s["stop"].cast("string"))), " ")
+    return found.select("doc_id", "text", F.col("n_removed").cast("bigint").alias("n_removed"), "removed_chars", spans.alias("removed_spans"))
+
+
 def op3_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip_digests(table(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"))
 
@@ -26,13 +33,29 @@ def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return counts.count_tokens(table(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"), limit=1024)
 
 
+def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cotrain.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"), window=2048, end_id=1)
 
 
-QUERIES = {f.__name__: f for f in (op3_bpe_round_trip, op5_exact_dedup, op6_token_counts, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op3_bpe_round_trip, op5_exact_dedup, op6_token_counts, op9_quality, op10_packing)}
 
 SQL = {
+    "op1_line_dedup": """
+        WITH d AS (SELECT doc_id, coalesce(text, '') AS text, string_split(coalesce(text, ''), chr(10)) AS parts FROM documents),
+             u AS (SELECT doc_id, unnest(parts) AS line, unnest(range(1, len(parts) + 1)) AS pos FROM d),
+             o AS (SELECT doc_id, line, pos, sum(length(line) + 1) OVER (PARTITION BY doc_id ORDER BY pos) - length(line) - 1 AS start,
+                          trim(regexp_replace(lower(line), '\\s+', ' ', 'g')) AS norm FROM u),
+             j AS (SELECT *, len(string_split(norm, ' ')) >= 5 AS judged,
+                          row_number() OVER (PARTITION BY norm ORDER BY doc_id, pos) > 1 AND len(string_split(norm, ' ')) >= 5 AS gone FROM o)
+        SELECT doc_id, coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (WHERE NOT gone), '') AS text, count(*) FILTER (WHERE gone) AS n_removed,
+               coalesce(sum(length(line)) FILTER (WHERE gone), 0)::BIGINT AS removed_chars,
+               coalesce(string_agg((start::BIGINT)::VARCHAR || '-' || (start + length(line))::BIGINT::VARCHAR, ' ' ORDER BY pos) FILTER (WHERE gone), '') AS removed_spans
+        FROM j GROUP BY doc_id
+    """,
     "op5_exact_dedup": """
         WITH t AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
              g AS (SELECT text, max(doc_id) AS keep_id, count(*) AS group_size FROM t GROUP BY text)
