@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, cotrain, counts, exact, lines, packing
+from . import bpe, cotrain, counts, exact, forest, lines, packing
 from .common import table
 
 
@@ -33,6 +33,10 @@ def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return counts.count_tokens(table(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"), limit=1024)
 
 
+def op8_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return forest.nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0, k=5)
+
+
 def op9_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return cotrain.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -41,7 +45,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"), window=2048, end_id=1)
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op3_bpe_round_trip, op5_exact_dedup, op6_token_counts, op9_quality, op10_packing)}
+QUERIES = {f.__name__: f for f in (op1_line_dedup, op3_bpe_round_trip, op5_exact_dedup, op6_token_counts, op8_nearest, op9_quality, op10_packing)}
 
 SQL = {
     "op1_line_dedup": """
