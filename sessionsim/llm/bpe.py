@@ -35,7 +35,7 @@ def _byte_letters() -> dict[str, int]:
 class ByteVocabulary:
     """Tokens of a vocabulary file as bytes, the rank of each pair that merges, and the tables of the encoder and the decoder."""
 
-    def __init__(self, path: str, pair_limit: int = 1_000_000) -> None:
+    def __init__(self, path: str, pair_limit: int = 600_000) -> None:
         with open(path, encoding="utf-8") as file:
             held = json.load(file)
         letters = _byte_letters()
@@ -54,6 +54,12 @@ class ByteVocabulary:
         for r, pair in enumerate(model["merges"]):
             a, b = pair.split(" ") if isinstance(pair, str) else pair
             self.rank[names[a], names[b]] = (r, names[a + b])
+        # for each token the tokens it grows from at its right and its left edge, each with the rank of the merge that makes it
+        self.ending: list[tuple] = [((i, -1),) for i in range(size)]
+        self.beginning: list[tuple] = [((i, -1),) for i in range(size)]
+        for (a, b), (r, new) in self.rank.items():
+            self.ending[new] = (*self.ending[b], (new, r))
+            self.beginning[new] = (*self.beginning[a], (new, r))
         self.finder = ahocorasick.Automaton()
         for token, i in self.id_of.items():
             self.finder.add_word(token.decode("latin-1"), (len(token), i))
@@ -78,7 +84,7 @@ class ByteVocabulary:
         return out
 
     def merged(self, data: bytes) -> list[int]:
-        """Merging by rank, step by step: the definition, used for pairs of tokens."""
+        """Merging by rank, step by step: the definition, against which the tables are tested."""
         ids = [self.id_of[data[i : i + 1]] for i in range(len(data))]
         while len(ids) > 1:
             found = [(self.rank[p], i) for i, p in enumerate(zip(ids, ids[1:])) if p in self.rank]
@@ -97,13 +103,35 @@ class ByteVocabulary:
             ids = out
         return ids
 
+    def _edges(self, a: int, b: int) -> bool:
+        """Whether merging leaves the border between two tokens alone.
+
+        On the left only tokens that end at the border can take part, on the right those that begin there. Each side grows by its own
+        merges in the order of rank; the border falls if the pair that meets there merges before either side's next one. Of equal ranks
+        the leftmost is first.
+        """
+        left, right, rank = self.ending[a], self.beginning[b], self.rank
+        i, j, last_i, last_j = 0, 0, len(left) - 1, len(right) - 1
+        while True:
+            next_left = left[i + 1][1] if i < last_i else 1 << 60
+            next_right = right[j + 1][1] if j < last_j else 1 << 60
+            meets = rank.get((left[i][0], right[j][0]))
+            if meets is not None and meets[0] < next_left and meets[0] <= next_right:
+                return False
+            if i == last_i and j == last_j:
+                return True
+            if next_left <= next_right:
+                i += 1
+            else:
+                j += 1
+
     def compatible(self, a: int, b: int) -> bool:
         key = a << 20 | b
         known = self.pairs.get(key)
         if known is None:
             if len(self.pairs) >= self.pair_limit:
                 self.pairs.clear()
-            known = self.pairs[key] = self.merged(self.tokens[a] + self.tokens[b]) == [a, b]
+            known = self.pairs[key] = self._edges(a, b)
         return known
 
     def longest_at(self, text: str) -> list[int]:

@@ -30,6 +30,7 @@ LETTER, DIGIT, SPACE, BLANK, OTHER, QUOTE, SINGLE, R, V, L, E, END = range(12)
 # Its states: before a piece, inside letters, digits, others; after one space, after other white space (one or more characters);
 # after a quote that may begin a contraction, and after its first letter.
 START, IN_L, IN_N, IN_O, ONE_SP, ONE_BL, RUN_SP, RUN_BL, Q, QR, QV, QL = range(12)
+_BYTES = [bytes([b]) for b in range(256)]
 HERE, BEFORE = 1, 2  # marks: a piece begins at this character, at the one before it
 CHUNK = 256
 
@@ -131,7 +132,7 @@ def piece_starts(text: str) -> np.ndarray:
 class CountTransducer:
     """Token counts of pieces, byte by byte. States are interned; a full table is emptied and found anew."""
 
-    def __init__(self, vocabulary: ByteVocabulary, limit: int = 150_000) -> None:
+    def __init__(self, vocabulary: ByteVocabulary, limit: int = 250_000) -> None:
         self.vocabulary, self.limit = vocabulary, limit
         self.begins = {t[:n] for t in vocabulary.id_of for n in range(1, len(t) + 1)}
         self._clear()
@@ -143,19 +144,27 @@ class CountTransducer:
     def _found(self, state: int, byte: int) -> tuple[int, int]:
         """The transition from a state: the longest suffix that is a token compatible with what stands before it ends the new prefix."""
         suffix, last, rel = self.states[state]
-        vocabulary = self.vocabulary
-        grown = suffix + bytes([byte])
-        for i in range(len(grown)):
-            token = vocabulary.id_of.get(grown[i:])
-            if token is not None and (last[i] < 0 or vocabulary.compatible(last[i], token)):
+        ids, compatible = self.vocabulary.id_of.get, self.vocabulary.compatible
+        grown = suffix + _BYTES[byte]
+        n = len(grown)
+        for i in range(n):
+            token = ids(grown[i:])
+            if token is not None and (last[i] < 0 or compatible(last[i], token)):
                 break
         else:
             raise AssertionError("every byte is a token")
         change = rel[i] + 1
+        # keep what a later token can still begin with; places where none can begin are blank, so that more prefixes share a state
+        begins = self.begins
         cut = 0
-        while cut < len(grown) and grown[cut:] not in self.begins:
+        while cut < n and grown[cut:] not in begins:
             cut += 1
-        new = (grown[cut:], (*last, token)[cut:], tuple(r - change for r in (*rel, change)[cut:]))
+        kept = [p == n or grown[p:] in begins for p in range(cut, n + 1)]
+        new = (
+            grown[cut:],
+            tuple([x if k else -2 for x, k in zip((*last, token)[cut:], kept)]),
+            tuple([r - change if k else 0 for r, k in zip((*rel, change)[cut:], kept)]),
+        )
         known = self.ids.get(new)
         if known is None:
             known = self.ids[new] = len(self.states)
