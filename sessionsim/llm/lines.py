@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import named, text_of, through_arrow
+from .common import cut, named, text_of, through_arrow
 
 UNITS = "doc_id bigint, body bigint, start int, stop int, digest binary, again boolean"
 
@@ -63,11 +63,12 @@ def line_dedup(docs: DataFrame, min_words: int = 5, id_col: str = "doc_id", text
     """One row per document: doc_id, text (what stays), n_removed (lines), removed_chars, removed (array of start, stop in the original text).
 
     The first document of a line comes from an aggregate that combines before the exchange; lines of one document alone need no
-    partner and leave there. The way back is a join whose hot digests adaptive execution splits, and it carries offsets, not texts.
+    partner and leave there. The way back is a join whose hot digests adaptive execution splits (it can as both
+    sides are read from exchanges of their own), and it carries offsets, not texts.
     """
     rows = named(docs, doc_id=id_col, text=text_col).select(F.col("doc_id").cast("bigint"), text_of().alias("text")).withColumn("body", F.xxhash64("text"))
     judged = units(rows, min_words)
-    shared = judged.groupBy("digest").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc")).where("first_doc < last_doc").select("digest", "first_doc")
+    shared = cut(judged.groupBy("digest").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc")).where("first_doc < last_doc").select("digest", "first_doc"))
     across = judged.where("NOT again").join(shared, "digest").where("doc_id > first_doc").select("doc_id", "body", "start", "stop")
     inside = judged.where("again").select("doc_id", "body", "start", "stop")
     removed = across.union(inside).groupBy("doc_id", "body").agg(F.array_sort(F.array_distinct(F.collect_list(F.struct("start", "stop")))).alias("removed"))
