@@ -11,7 +11,9 @@ gives no pieces; further columns are ignored. Window ids hold the split's number
 
 from __future__ import annotations
 
+import os
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,7 +30,8 @@ PIECES = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_toke
 class WordEndTokens:
     """Ids of the vocabulary with word ends. Plain texts go word by word through a memory whose misses the library encodes together; others go to the library whole."""
 
-    def __init__(self, path: str, limit: int = 500_000) -> None:
+    def __init__(self, path: str, limit: int = 700_000) -> None:
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
@@ -42,23 +45,31 @@ class WordEndTokens:
             self.known.clear()
         new = list(words)
         for word, coded in zip(new, self.library.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            self.known[word] = np.array(coded.ids, dtype="<u4").tobytes()
-
-    def encode_all(self, texts: list[str]) -> list[bytes]:
-        """Little-endian 32-bit ids of each text."""
-        out: list[bytes] = [b""] * len(texts)
-        for i, text in enumerate(texts):
-            if "<|" in text or not is_plain(text):
-                out[i] = np.array(self.library.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
-                continue
-            words = split_words(text.lower())
-            get = self.known.get
-            coded = [get(w) for w in words]
-            if None in coded:
-                self._learn({w for w, c in zip(words, coded, strict=True) if c is None})
+            self.known[word] = array("I", coded.ids).tobytes()
+
+    def encode_all(self, texts: list[str], together: int = 128) -> list[bytes]:
+        """Little-endian 32-bit ids of each text; the misses of `together` texts are encoded at once."""
+        out: list[bytes] = []
+        for at in range(0, len(texts), together):
+            some = texts[at : at + together]
+            coded: list = []
+            missing: set[str] = set()
+            for text in some:
+                if "<|" in text or not is_plain(text):
+                    coded.append(array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes())
+                    continue
+                words = split_words(text.lower())
+                found = list(map(self.known.get, words))
+                if None in found:
+                    missing.update(w for w, c in zip(words, found, strict=True) if c is None)
+                    coded.append((words, found))
+                else:
+                    coded.append(b"".join(found))
+            if missing:
+                self._learn(missing)
                 known = self.known
-                coded = [known[w] if c is None else c for w, c in zip(words, coded, strict=True)]
-            out[i] = b"".join(coded)
+            for c in coded:
+                out.append(c if isinstance(c, bytes) else b"".join([known[w] if x is None else x for w, x in zip(*c, strict=True)]))
         return out
 
 
@@ -147,7 +158,7 @@ class SumOfSquares:
 _TOKENS: dict[str, WordEndTokens] = {}
 
 
-def pack(docs: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", limit: int = 500_000) -> DataFrame:
+def pack(docs: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", limit: int = 700_000) -> DataFrame:
     """The pieces of all documents and the window each lies in. `vocabulary` is a path that every executor can read."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:

@@ -23,7 +23,7 @@ _FORM = "'s|'t|'re|'ve|'m|'ll|'d| ?{L}+| ?{N}+| ?{O}+|{S}+(?!{T})|{S}+"
 _QUICK = re.compile(_FORM.format(L=f"[{_L}]", N=f"[{_N}]", O=rf"[^\s{_L}{_N}]", S=r"\s", T=r"\S"))
 _GENERAL = regex.compile(_FORM.format(L=r"\p{L}", N=r"\p{N}", O=r"[^\s\p{L}\p{N}]", S=r"\s", T=r"\S"))
 #: The split pattern of the lower-case vocabulary with word ends.
-_WORDS = re.compile(f"'s|'t|'re|'ve|'m|'ll|'d|[{_L}]+|[{_N}]|[^\\s{_L}{_N}]+")
+_WORDS = re.compile(f"[{_L}]+|'(?:s|t|re|ve|m|ll|d)|[{_N}]|[^\\s{_L}{_N}]+")
 
 
 def is_plain(text: str) -> bool:
