@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, cotrain, counts, exact, forest, lines, packing
+from . import bpe, cotrain, counts, exact, forest, html, lines, near, packing, suffixes
 from .common import table
 
 
@@ -21,10 +21,20 @@ def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "text", F.col("n_removed").cast("bigint").alias("n_removed"), "removed_chars", spans.alias("removed_spans"))
 
 
+def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html.extract(table(spark, sf_dir, "pages"))
+
+
 def op3_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip_digests(table(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"))
 
 
+def op4_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = suffixes.removed_spans(table(spark, sf_dir, "documents"), length=50)
+    removed = F.col("n_bytes") - F.octet_length("kept")
+    return found.select("doc_id", "n_bytes", removed.cast("bigint").alias("n_removed"), F.size("removed").cast("bigint").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op5_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact.exact_dedup(table(spark, sf_dir, "documents"), keep="largest")
 
@@ -33,6 +43,10 @@ def op6_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return counts.count_tokens(table(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"), limit=1024)
 
 
+def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op8_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return forest.nearest(table(spark, sf_dir, "embeddings"), F.col("vec_id") % 50 == 0, k=5)
 
@@ -45,7 +59,13 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"), window=2048, end_id=1)
 
 
-QUERIES = {f.__name__: f for f in (op1_line_dedup, op3_bpe_round_trip, op5_exact_dedup, op6_token_counts, op8_nearest, op9_quality, op10_packing)}
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_line_dedup, op2_main_text, op3_bpe_round_trip, op4_suffix_dedup, op5_exact_dedup,
+        op6_token_counts, op7_near_dedup, op8_nearest, op9_quality, op10_packing,
+    )
+}
 
 SQL = {
     "op1_line_dedup": """
