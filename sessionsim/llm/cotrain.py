@@ -202,39 +202,65 @@ def fit(docs: DataFrame, labels: DataFrame, labelled: int = 4000, unlabelled: in
     return train([(r.quality, np.frombuffer(r.inputs, dtype=np.int32), np.frombuffer(r.shares, dtype=np.float32).astype(float), r.lang, r.source, r.numbers) for r in rows], threshold=threshold)
 
 
-def score(docs: DataFrame, model: Model) -> DataFrame:
-    """doc_id, the probability of good quality by content, by metadata and by both, and kept."""
+class Scorer:
+    """Probabilities of good quality of rows (text, lang, source, n_chars): by content, by metadata, by both."""
 
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        if model.content is None:
-            for batch in batches:
-                n = batch.num_rows
-                yield {"doc_id": batch.column(0), "p_content": [model.prior] * n, "p_metadata": [model.prior] * n, "p_quality": [model.prior] * n, "kept": [True] * n}
-            return
-        w = model.content.tolist()
+    def __init__(self, model: Model) -> None:
+        self.model = model
+        if model.content is not None:
+            w = self.weights = model.content.tolist()
+
+            def weight(word: str) -> float:
+                a, b = word_inputs(word)
+                return w[a] + w[b]
 
-        def weight(word: str) -> float:
-            a, b = word_inputs(word)
-            return w[a] + w[b]
+            self.memory = Memory(weight, 400_000)
 
-        memory = Memory(weight, 400_000)
+    def __call__(self, texts: list, langs: list, sources: list, sizes: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        model = self.model
+        if model.content is None:
+            same = np.full(len(texts), model.prior)
+            return same, same, np.maximum(same, model.threshold)
         a1, b1, a2, b2, c1, c2, c0 = model.scale
+        w, get = self.weights, self.memory.__getitem__
+        content, metadata = [], []
+        for text, lang, source, size in zip(texts, langs, sources, sizes, strict=True):
+            words = text.split()
+            n = max(len(words), 1)
+            content.append((sum(map(get, words)) + w[REPEATS] * sum(map(eq, words, words[1:])) + w[DISTINCT] * len(set(words))) / n + w[ONE])
+            metadata.append(model.metadata[model.metadata_inputs(lang, source, metadata_numbers(text, size))].sum())
+        first, second = a1 * np.array(content) + b1, a2 * np.array(metadata) + b2
+        return _sigmoid(first), _sigmoid(second), _sigmoid(c1 * first + c2 * second + c0)
+
+
+def score(docs: DataFrame, model: Model) -> DataFrame:
+    """doc_id, the probability of good quality by content, by metadata and by both, and kept."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        scorer = Scorer(model)
         for batch in batches:
-            content, metadata = [], []
-            for _, text, lang, source, size in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                words = text.split()
-                n = max(len(words), 1)
-                content.append((sum(map(memory.__getitem__, words)) + w[REPEATS] * sum(map(eq, words, words[1:])) + w[DISTINCT] * len(set(words))) / n + w[ONE])
-                metadata.append(model.metadata[model.metadata_inputs(lang, source, metadata_numbers(text, size))].sum())
-            first = a1 * np.array(content) + b1
-            second = a2 * np.array(metadata) + b2
-            both = _sigmoid(c1 * first + c2 * second + c0)
-            yield {"doc_id": batch.column(0), "p_content": _sigmoid(first), "p_metadata": _sigmoid(second), "p_quality": both, "kept": both >= model.threshold}
+            first, second, both = scorer(*(c.to_pylist() for c in batch.columns[1:]))
+            yield {"doc_id": batch.column(0), "p_content": first, "p_metadata": second, "p_quality": both, "kept": both >= model.threshold}
 
     rows = docs.select(F.col("doc_id").cast("bigint"), text_of().alias("text"), F.col("lang").cast("string"), F.col("source").cast("string"), F.col("n_chars").cast("bigint"))
     return through_arrow(rows, kernel, SCORES)
 
 
+def keep_good(docs: DataFrame, model: Model) -> DataFrame:
+    """The rows of the documents that the model keeps, with all their columns, in one pass."""
+    names = docs.columns
+    at = [names.index(c) for c in ("text", "lang", "source", "n_chars")]
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        scorer = Scorer(model)
+        for batch in batches:
+            texts, langs, sources, sizes = (batch.column(i).to_pylist() for i in at)
+            good = scorer([t or "" for t in texts], langs, sources, sizes)[2] >= model.threshold
+            yield batch.filter(pa.array(good))
+
+    return docs.mapInArrow(kernel, docs.schema)
+
+
 def classify(docs: DataFrame, labels: DataFrame, **options: object) -> DataFrame:
     """Fit on the bounded sample and score every document."""
     return score(docs, fit(docs, labels, **options))

@@ -42,3 +42,11 @@ def exact_dedup(
     verified = groups.select("h", F.sha2("text", 256).alias("text_sha256"), "keep_id", "group_size")
     light = keyed.select("doc_id", "h", F.sha2("text", 256).alias("text_sha256"))
     return light.join(verified, ["h", "text_sha256"]).select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
+
+
+def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hash_of: Callable[[Column], Column] = content_hash) -> DataFrame:
+    """One row per distinct text, that of the smallest id, with all its columns; a null text comes back empty. Grouped as in `exact_dedup`."""
+    others = [c for c in docs.columns if c != text_col]
+    keyed = docs.withColumn(text_col, text_of(text_col)).withColumn("content hash", hash_of(F.col(text_col)))
+    row = F.min_by(F.struct(*[F.col(f"`{c}`") for c in others]), F.struct(F.col(id_col).isNull(), F.col(id_col))).alias("row")
+    return keyed.groupBy("content hash", text_col).agg(row).select(*[F.col(text_col) if c == text_col else F.col(f"row.`{c}`") for c in docs.columns])

@@ -59,19 +59,23 @@ def without(text: str, spans: list[tuple[int, int]]) -> str:
     return "\n".join(kept)
 
 
-def line_dedup(docs: DataFrame, min_words: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per document: doc_id, text (what stays), n_removed (lines), removed_chars, removed (array of start, stop in the original text).
+def removed_lines(rows: DataFrame, min_words: int) -> DataFrame:
+    """doc_id, body (a hash of the text), removed (array of start, stop) of the documents that lose lines.
 
     The first document of a line comes from an aggregate that combines before the exchange; lines of one document alone need no
     partner and leave there. The way back is a join whose hot digests adaptive execution splits (it can as both
     sides are read from exchanges of their own), and it carries offsets, not texts.
     """
-    rows = named(docs, doc_id=id_col, text=text_col).select(F.col("doc_id").cast("bigint"), text_of().alias("text")).withColumn("body", F.xxhash64("text"))
     judged = units(rows, min_words)
     shared = cut(judged.groupBy("digest").agg(F.min("doc_id").alias("first_doc"), F.max("doc_id").alias("last_doc")).where("first_doc < last_doc").select("digest", "first_doc"))
     across = judged.where("NOT again").join(shared, "digest").where("doc_id > first_doc").select("doc_id", "body", "start", "stop")
     inside = judged.where("again").select("doc_id", "body", "start", "stop")
-    removed = across.union(inside).groupBy("doc_id", "body").agg(F.array_sort(F.array_distinct(F.collect_list(F.struct("start", "stop")))).alias("removed"))
+    return across.union(inside).groupBy("doc_id", "body").agg(F.array_sort(F.array_distinct(F.collect_list(F.struct("start", "stop")))).alias("removed"))
+
+
+def line_dedup(docs: DataFrame, min_words: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per document: doc_id, text (what stays), n_removed (lines), removed_chars, removed (array of start, stop in the original text)."""
+    rows = named(docs, doc_id=id_col, text=text_col).select(F.col("doc_id").cast("bigint"), text_of().alias("text")).withColumn("body", F.xxhash64("text"))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         for batch in batches:
@@ -85,5 +89,24 @@ def line_dedup(docs: DataFrame, min_words: int = 5, id_col: str = "doc_id", text
                 "removed": [x or [] for x in spans],
             }
 
-    joined = rows.join(removed, ["doc_id", "body"], "left").select("doc_id", "text", "removed")
+    joined = rows.join(removed_lines(rows, min_words), ["doc_id", "body"], "left").select("doc_id", "text", "removed")
     return through_arrow(joined, kernel, "doc_id bigint, text string, n_removed int, removed_chars bigint, removed array<struct<start:int,stop:int>>")
+
+
+def without_repeated_lines(docs: DataFrame, min_words: int = 5) -> DataFrame:
+    """The documents with all their columns, their text without the lines that `line_dedup` removes and n_chars to match; every document stays."""
+    rows = docs.select(F.col("doc_id").cast("bigint"), text_of().alias("text")).withColumn("body", F.xxhash64("text"))
+    spans = removed_lines(rows, min_words).withColumnsRenamed({"doc_id": "lines of", "body": "lines body", "removed": "lines removed"})
+    joined = docs.withColumn("text", text_of()).withColumn("lines hash", F.xxhash64("text")).join(spans, (F.col("doc_id") == F.col("lines of")) & (F.col("lines hash") == F.col("lines body")), "left")
+    at, n = docs.columns.index("text"), len(docs.columns)
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            texts, removed = batch.column(at).to_pylist(), batch.column(n).to_pylist()
+            kept = [without(t, [(s["start"], s["stop"]) for s in r]) if r else t for t, r in zip(texts, removed, strict=True)]
+            columns = list(batch.columns[:n])
+            columns[at] = pa.array(kept, type=columns[at].type)
+            yield pa.RecordBatch.from_arrays(columns, names=batch.schema.names[:n])
+
+    cleaned = joined.select(*[F.col(f"`{c}`") for c in docs.columns], F.col("lines removed")).mapInArrow(kernel, docs.schema)
+    return cleaned.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+import corpus_pipeline  # at the top of the repository, part of this subpackage
+
 from . import bpe, cotrain, counts, exact, forest, html, lines, near, packing, suffixes
 from .common import table
 
@@ -65,7 +67,7 @@ QUERIES = {
         op1_line_dedup, op2_main_text, op3_bpe_round_trip, op4_suffix_dedup, op5_exact_dedup,
         op6_token_counts, op7_near_dedup, op8_nearest, op9_quality, op10_packing,
     )
-}
+} | {"pipeline": corpus_pipeline.run}
 
 SQL = {
     "op1_line_dedup": """
