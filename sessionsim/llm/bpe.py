@@ -20,25 +20,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import named, text_of, through_arrow
-from .pieces import Memory, split_bytes_level
+from .pieces import Memory, byte_letters, split_bytes_level
 
 ENCODED = "doc_id bigint, n_tokens bigint, ids_sha256 string, decoded_sha256 string"
 
 
-def _byte_letters() -> dict[str, int]:
-    """The letter by which vocabulary files of this kind write each byte: printable ones as themselves, the rest from U+0100 on."""
-    shown = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
-    hidden = [b for b in range(256) if b not in set(shown)]
-    return {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(hidden)}
-
-
 class ByteVocabulary:
     """Tokens of a vocabulary file as bytes, the rank of each pair that merges, and the tables of the encoder and the decoder."""
 
     def __init__(self, path: str, pair_limit: int = 600_000) -> None:
         with open(path, encoding="utf-8") as file:
             held = json.load(file)
-        letters = _byte_letters()
+        letters = byte_letters()
         model = held["model"]
         names = model["vocab"]
         self.special = {x["content"]: x["id"] for x in held.get("added_tokens", [])}

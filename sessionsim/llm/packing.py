@@ -11,6 +11,7 @@ gives no pieces; further columns are ignored. Window ids hold the split's number
 
 from __future__ import annotations
 
+import json
 import os
 import zlib
 from array import array
@@ -22,55 +23,48 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
 from .common import named, text_of, through_arrow
-from .pieces import Memory, is_plain, split_words
+from .pieces import Memory, byte_letters, is_plain, split_words
 
 PIECES = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, sequence_id bigint, offset bigint"
 
 
 class WordEndTokens:
-    """Ids of the vocabulary with word ends. Plain texts go word by word through a memory whose misses the library encodes together; others go to the library whole."""
+    """Ids of the vocabulary with word ends, as little-endian 32-bit numbers.
+
+    Plain texts go word by word through a memory. A word it lacks is merged by rank as bytes, its end written as the byte FF, which no text has; this gives the
+    library's ids. Texts with other characters or special strings go to the library whole.
+    """
 
     def __init__(self, path: str, limit: int = 700_000) -> None:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
+        import tiktoken
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.library.no_truncation()
         self.library.no_padding()
-        self.known: dict[str, bytes] = {}
-        self.limit = limit
-
-    def _learn(self, words: set[str]) -> None:
-        if len(self.known) + len(words) > self.limit:
-            self.known.clear()
-        new = list(words)
-        for word, coded in zip(new, self.library.encode_batch_fast(new, add_special_tokens=False), strict=True):
-            self.known[word] = array("I", coded.ids).tobytes()
-
-    def encode_all(self, texts: list[str], together: int = 128) -> list[bytes]:
-        """Little-endian 32-bit ids of each text; the misses of `together` texts are encoded at once."""
-        out: list[bytes] = []
-        for at in range(0, len(texts), together):
-            some = texts[at : at + together]
-            coded: list = []
-            missing: set[str] = set()
-            for text in some:
-                if "<|" in text or not is_plain(text):
-                    coded.append(array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes())
-                    continue
-                words = split_words(text.lower())
-                found = list(map(self.known.get, words))
-                if None in found:
-                    missing.update(w for w, c in zip(words, found, strict=True) if c is None)
-                    coded.append((words, found))
-                else:
-                    coded.append(b"".join(found))
-            if missing:
-                self._learn(missing)
-                known = self.known
-            for c in coded:
-                out.append(c if isinstance(c, bytes) else b"".join([known[w] if x is None else x for w, x in zip(*c, strict=True)]))
-        return out
+        with open(path, encoding="utf-8") as file:
+            model = json.load(file)["model"]
+        letters = byte_letters()
+
+        def spelled(name: str) -> bytes:
+            end = name.endswith("</w>")
+            return bytes(letters[c] for c in (name[:-4] if end else name)) + b"\xff" * end
+
+        singles = [bytes([b]) for b in range(256)]
+        pairs = [spelled(a) + spelled(b) for a, b in (x.split(" ") if isinstance(x, str) else x for x in model["merges"])]
+        ranks = {token: rank for rank, token in enumerate(dict.fromkeys([*singles, *(b + b"\xff" for b in singles), *pairs]))}
+        id_of = {spelled(name): i for name, i in model["vocab"].items() if not name.startswith("<|")}
+        coded = [array("I", [id_of[token]]).tobytes() if token in id_of else b"" for token in ranks]
+        merge = tiktoken.Encoding("words", pat_str=r"\S+", mergeable_ranks=ranks, special_tokens={})._encode_single_piece
+        self.memory = Memory(lambda word: b"".join([coded[r] for r in merge(word.encode() + b"\xff")]), limit)
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        get = self.memory.__getitem__
+        return [
+            b"".join(map(get, split_words(text.lower()))) if "<|" not in text and is_plain(text) else array("I", self.library.encode(text, add_special_tokens=False).ids).tobytes()
+            for text in texts
+        ]
 
 
 class SumOfSquares:

@@ -22,8 +22,8 @@ PLAIN = re.compile("[\t\n\r\x20-\x7e\xa0-ɏ‐-‧‰-›€]*")
 _FORM = "'s|'t|'re|'ve|'m|'ll|'d| ?{L}+| ?{N}+| ?{O}+|{S}+(?!{T})|{S}+"
 _QUICK = re.compile(_FORM.format(L=f"[{_L}]", N=f"[{_N}]", O=rf"[^\s{_L}{_N}]", S=r"\s", T=r"\S"))
 _GENERAL = regex.compile(_FORM.format(L=r"\p{L}", N=r"\p{N}", O=r"[^\s\p{L}\p{N}]", S=r"\s", T=r"\S"))
-#: The split pattern of the lower-case vocabulary with word ends.
-_WORDS = re.compile(f"[{_L}]+|'(?:s|t|re|ve|m|ll|d)|[{_N}]|[^\\s{_L}{_N}]+")
+#: What the lower-case vocabulary with word ends takes as a piece besides runs of letters.
+_APART = re.compile(f"'(?:s|t|re|ve|m|ll|d)|[{_N}]|[^\\s{_L}{_N}]+")
 
 
 def is_plain(text: str) -> bool:
@@ -36,8 +36,15 @@ def split_bytes_level(text: str) -> list[str]:
 
 
 def split_words(text: str) -> list[str]:
-    """The pieces of a plain lower-cased text for the vocabulary with word ends."""
-    return _WORDS.findall(text)
+    """The pieces of a plain lower-cased text for the vocabulary with word ends: runs of letters, and what stands apart."""
+    return _APART.sub(r" \g<0> ", text).split()
+
+
+def byte_letters() -> dict[str, int]:
+    """The letter by which vocabulary files of this kind write each byte: printable ones as themselves, the rest from U+0100 on."""
+    shown = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    hidden = [b for b in range(256) if b not in set(shown)]
+    return {chr(b): b for b in shown} | {chr(256 + i): b for i, b in enumerate(hidden)}
 
 
 class Memory(dict):
