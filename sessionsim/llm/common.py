@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -22,17 +23,36 @@ def named(df: DataFrame, **columns: str) -> DataFrame:
     return df.select(*[F.col(f"`{source}`").alias(target) for target, source in columns.items()])
 
 
+def keyed_texts(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """doc_id and text (null as empty). An id that needs no cast or new name is taken as it is, so that exchanges of this table are alike and can be reused."""
+    key = F.col(f"`{id_col}`")
+    if docs.schema[id_col].dataType.typeName() != "long":
+        key = key.cast("bigint").alias("doc_id")
+    return docs.select(key if id_col == "doc_id" else key.alias("doc_id"), text_of(f"`{text_col}`").alias("text"))
+
+
 def text_of(column: str = "text") -> Column:
     """A text column in which null counts as empty."""
     return F.coalesce(F.col(column).cast("string"), F.lit(""))
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """Cut the lineage through the shared checkpoint folder of the session; only a session without one (a test) gets a folder of its own."""
+    """Cut the lineage: write a table into the shared folder of the session and read it back. It is deleted when the driver ends.
+
+    A table rather than a checkpoint, since plans over it start from its true size and can prune its columns. Only a session without a
+    checkpoint folder (a test) gets one of its own.
+    """
     spark = df.sparkSession
-    if not spark.conf.get("spark.checkpoint.dir", None) and spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoint"))
-    return df.checkpoint()
+    held = spark.sparkContext._jsc.sc().getCheckpointDir()
+    base = spark.conf.get("spark.checkpoint.dir", None) or (held.get() if held.isDefined() else None)
+    if base is None:
+        base = tempfile.mkdtemp(prefix="checkpoint")
+        spark.sparkContext.setCheckpointDir(base)
+    path = f"{base}/cut-{uuid.uuid4()}"
+    df.write.parquet(path)
+    place = spark._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def through_arrow(df: DataFrame, kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[dict]], schema: str | StructType) -> DataFrame:

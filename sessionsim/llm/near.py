@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, named, text_of, through_arrow
+from .common import cut, keyed_texts, through_arrow
 
 A = [np.uint64(pow(0x9E3779B97F4A7C15, k, 1 << 64)) for k in range(1, 6)]
 LINKS = "a bigint, b bigint"
@@ -108,39 +108,76 @@ def small_nodes(classes: DataFrame, trees: int, levels: int, branch: int, small:
     return found, large
 
 
-def compared(groups: DataFrame, words: int, percent: int) -> DataFrame:
-    """Links found within groups of rows (part, doc, text, role). Role 0: with all others; role 1: a block's member, with the role-2 rows;
-    role 2: also among themselves. A group has a bounded number of rows of role 0 or 1."""
+def common_counts(tokens: list[np.ndarray], left: np.ndarray, right: np.ndarray, width: int = 4096) -> np.ndarray:
+    """Sizes of the intersections of the left with the right sets, exactly, by products of 0/1 matrices over parts of the vocabulary."""
+    row = np.repeat(np.arange(len(tokens)), [len(t) for t in tokens])
+    _, token, times = np.unique(np.concatenate(tokens), return_inverse=True, return_counts=True)
+    shared = times > 1
+    dense = np.cumsum(shared) - 1
+    use = shared[token]
+    row, token = row[use], dense[token[use]]
+    order = np.argsort(token, kind="stable")
+    row, token = row[order], token[order]
+    out = np.zeros((len(left), len(right)), dtype=np.float32)
+    for at in range(0, int(shared.sum()), width):
+        some = slice(*np.searchsorted(token, [at, at + width]))
+        block = np.zeros((len(tokens), width), dtype=np.float32)
+        block[row[some], token[some] - at] = 1
+        out += block[left] @ block[right].T
+    return out
+
+
+def compared(groups: DataFrame, words: int, percent: int, tile: int = 1024) -> DataFrame:
+    """Links within groups of rows (part, at, doc, text, role, label) between documents of different labels.
+
+    Role 0: with all others of the group; role 2: with the rows of role 1, and in the first block (at 0) with each other. What is connected
+    within the group already needs no further link. A group has a bounded number of rows of role 0 or 1.
+    """
 
     def kernel(table: pa.Table) -> pa.Table:
-        docs, roles = table["doc"].to_numpy(), table["role"].to_numpy()
-        order = np.lexsort((roles, docs))
+        table = table.sort_by([("doc", "ascending")])
+        docs, roles, labels, at = (table[c].to_numpy() for c in ("doc", "role", "label", "at"))
         tokens = [shingles(t, words) for t in table["text"].to_pylist()]
-        left: list[int] = []
-        right: list[int] = []
-        root = list(range(len(docs)))
-
-        def top(i: int) -> int:
-            while root[i] != i:
-                root[i] = root[root[i]]
-                i = root[i]
-            return i
-
-        everywhere = [i for i in order if roles[i] == 0]
-        asking, held = [i for i in order if roles[i] == 2], [i for i in order if roles[i] == 1]
-        pairs = ((i, j) for k, i in enumerate(everywhere) for j in everywhere[k + 1 :])
-        more = ((i, j) for k, i in enumerate(asking) for j in asking[k + 1 :] + held)
-        for some in (pairs, more):
-            for i, j in some:
-                a, b = top(i), top(j)
-                # what is connected here already needs no further link
-                if a != b and docs[i] != docs[j] and alike(tokens[i], tokens[j], percent):
-                    root[b] = a
-                    left.append(min(docs[i], docs[j]))
-                    right.append(max(docs[i], docs[j]))
-        return pa.table({"a": pa.array(left, pa.int64()), "b": pa.array(right, pa.int64())})
-
-    return groups.groupBy("part").applyInArrow(kernel, LINKS)
+        sizes = np.array([len(t) for t in tokens])
+        found: list[tuple[int, int]] = []
+        root: dict[int, int] = {}
+
+        def top(x: int) -> int:
+            while root.setdefault(x, x) != x:
+                root[x] = root[root[x]]
+                x = root[x]
+            return x
+
+        def link(i: int, j: int) -> None:
+            a, b = top(int(labels[i])), top(int(labels[j]))
+            if a != b:
+                root[b] = a
+                found.append((int(min(docs[i], docs[j])), int(max(docs[i], docs[j]))))
+
+        everywhere, held, asking = (np.flatnonzero(roles == r) for r in (0, 1, 2))
+        first = len(at) and at[0] == 0
+        for left, right in ((everywhere, everywhere), (asking, np.concatenate([held, asking]) if first else held)):
+            if not len(left) or not len(right):
+                continue
+            if len(left) * len(right) <= 600:
+                for i in left.tolist():
+                    for j in right.tolist():
+                        if docs[i] < docs[j] and top(int(labels[i])) != top(int(labels[j])) and alike(tokens[i], tokens[j], percent):
+                            link(i, j)
+                        elif roles[j] == 1 and docs[i] > docs[j] and top(int(labels[i])) != top(int(labels[j])) and alike(tokens[i], tokens[j], percent):
+                            link(i, j)
+                continue
+            for a in range(0, len(left), tile):
+                for b in range(0, len(right), tile):
+                    x, y = left[a : a + tile], right[b : b + tile]
+                    both = np.unique(np.concatenate([x, y]))
+                    counts = common_counts([tokens[i] for i in both], np.searchsorted(both, x), np.searchsorted(both, y))
+                    hits = (100 * counts >= percent * (sizes[x][:, None] + sizes[y][None, :] - counts)) & (labels[x][:, None] != labels[y][None, :])
+                    for i, j in zip(*(v.tolist() for v in np.nonzero(hits)), strict=True):
+                        link(int(x[i]), int(y[j]))
+        return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
+
+    return groups.groupBy("part", "at").applyInArrow(kernel, LINKS)
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -162,7 +199,7 @@ def near_duplicates(
     docs: DataFrame, words: int = 5, percent: int = 75, trees: int = 6, levels: int = 3, branch: int = 2, small: int = 24, block: int = 192, seed: int = 3, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
     """One row per input row: doc_id, n_shingles, component_id (the smallest doc_id reachable by links), kept."""
-    rows = named(docs, doc_id=id_col, text=text_col).select(F.col("doc_id").cast("bigint"), text_of().alias("text"))
+    rows = keyed_texts(docs, id_col, text_col)
     base = cut(sets_of(rows, words, trees, levels, branch, seed))
     known = base.where("doc_id IS NOT NULL AND signature IS NOT NULL")
     # the smallest id of each distinct set stands for it; the aggregate combines before the exchange, so copies cost nothing
@@ -176,16 +213,16 @@ def near_duplicates(
         members = lists if members is None else members.union(lists)
     # one comparison for nodes with the same members
     lists = members.distinct().select(F.xxhash64("docs", F.lit(1)).alias("h1"), F.xxhash64("docs", F.lit(2)).alias("h2"), F.explode("docs").alias("doc"))
-    small_rows = lists.select(F.struct(F.lit(-1).cast("bigint").alias("pivot"), "h1", "h2").alias("part"), "doc", F.lit(0).alias("role"))
+    small_rows = lists.select(F.col("h1").alias("part"), F.col("h2").alias("at"), "doc", F.lit(0).alias("role"), F.col("doc").alias("label"))
 
     # large nodes of the last level: the pivot of a node is its smallest document, that of a document the smallest of its nodes' pivots
     leaf = cut(large.select("node", "doc").distinct())
     pivots = cut(leaf.groupBy("node").agg(F.min("doc").alias("pivot")))
     pairs = cut(leaf.join(pivots, "node").groupBy("doc").agg(F.min("pivot").alias("pivot")).where("doc <> pivot"))
     blocks = cut(pairs.groupBy("pivot").agg(F.ceil(F.count(F.lit(1)) / block).cast("bigint").alias("n_blocks")))
-    part = lambda at: F.struct(F.col("pivot"), at.alias("h1"), F.lit(0).cast("bigint").alias("h2")).alias("part")
-    spread = pairs.join(blocks, "pivot").select(part(F.pmod(F.xxhash64("doc"), "n_blocks")), "doc", F.lit(0).alias("role"))
-    heads = blocks.select("pivot", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("n_blocks") - 1)).alias("at")).select(part(F.col("at")), F.col("pivot").alias("doc"), F.lit(0).alias("role"))
+    zero = F.lit(0).cast("bigint")
+    spread = pairs.join(blocks, "pivot").select(F.col("pivot").alias("part"), F.pmod(F.xxhash64("doc"), "n_blocks").alias("at"), "doc", F.lit(0).alias("role"), F.col("doc").alias("label"))
+    heads = blocks.select("pivot", F.explode(F.sequence(zero, F.col("n_blocks") - 1)).alias("at")).select(F.col("pivot").alias("part"), "at", F.col("pivot").alias("doc"), F.lit(0).alias("role"), F.col("pivot").alias("label"))
     asked = small_rows.union(spread).union(heads)
     links = cut(compared(asked.join(texts, "doc"), words, percent).distinct())
     found = components(links)
@@ -196,14 +233,13 @@ def near_duplicates(
         sizes = placed.groupBy("node", "label").agg(F.count(F.lit(1)).alias("n"))
         main = cut(sizes.groupBy("node").agg(F.max(F.struct("n", (-F.col("label")).alias("back"))).alias("top"), F.count(F.lit(1)).alias("n_labels")).where("n_labels > 1").select("node", (-F.col("top.back")).alias("main")))
         mixed = cut(placed.join(main, "node").select("node", "doc", "label", "main"))
-        stray = mixed.where("label <> main").select("main", "doc").distinct()
-        if stray.limit(1).count():
-            body = mixed.select("main", "doc").distinct()
+        if mixed.where("label <> main").limit(1).count():
+            body = mixed.select("main", "doc", "label").distinct()
             count = cut(body.groupBy("main").agg(F.ceil(F.count(F.lit(1)) / block).cast("bigint").alias("n_blocks")))
-            place = lambda at: F.struct(F.col("main"), at.alias("at")).alias("part")
-            held = body.join(stray.withColumn("stray", F.lit(True)), ["main", "doc"], "left_anti").join(count, "main").select(place(F.pmod(F.xxhash64("doc"), "n_blocks")), "doc", F.lit(1).alias("role"))
-            asking = stray.join(count, "main").select("main", "doc", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("n_blocks") - 1)).alias("at")).select(place(F.col("at")), "doc", F.lit(2).alias("role"))
-            more = compared(held.union(asking).join(texts, "doc"), words, percent)
+            columns = (F.col("main").alias("part"), "at", "doc", "role", "label")
+            held = body.where("label = main").join(count, "main").withColumn("at", F.pmod(F.xxhash64("doc"), "n_blocks")).withColumn("role", F.lit(1)).select(*columns)
+            asking = body.where("label <> main").join(count, "main").withColumn("at", F.explode(F.sequence(zero, F.col("n_blocks") - 1))).withColumn("role", F.lit(2)).select(*columns)
+            more = cut(compared(held.union(asking).join(texts, "doc"), words, percent))
             found = components(links.union(more).distinct())
 
     label_of = classes.join(found.withColumnRenamed("node", "doc"), "doc", "left").select("signature", F.coalesce("label", "doc").alias("component_id"))
