@@ -18,4 +18,4 @@ TURN_PAYLOAD = "struct<role:string,tokens:array<string>>"
 
 def session_schema(payload: T.DataType) -> T.StructType:
     """The packed form of a repository with payloads of this type."""
-    return T.StructType().add("session_id", "long").add("owner", "long").add("len", "int").add("payloads", T.ArrayType(payload)).add("started_at", "timestamp").add("added_version", "int")
+    return T.StructType().add("session_id", "long").add("owner", "long").add("len", "integer").add("payloads", T.ArrayType(payload)).add("started_at", "timestamp").add("added_version", "integer")
