@@ -6,17 +6,18 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .operators import relational
 from .plans import search_queries
 
 _PARTS = (search_queries,)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {name: f for part in _PARTS for name, f in part.queries().items()}
+    return {name: f for part in _PARTS for name, f in part.queries().items()} | relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return {name: sql for part in _PARTS for name, sql in part.oracle_sql().items()}
+    return {name: sql for part in _PARTS for name, sql in part.oracle_sql().items()} | relational.SQL
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
