@@ -7,9 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .operators import relational
-from .plans import search_queries
+from .plans import bounded_queries, search_queries
 
-_PARTS = (search_queries,)
+_PARTS = (search_queries, bounded_queries)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
