@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import named, text_of, through_arrow
+from .common import keyed_texts, through_arrow
 
 U = np.uint64
 B = U(0x9E3779B97F4A7C15)
@@ -176,18 +176,32 @@ def repeated(stretches: list[bytes], docs: np.ndarray, starts: np.ndarray, lengt
     return docs[owner[a]], a + shift, b + shift + length
 
 
-LISTS = "bucket int, kind int, docs binary, counts binary, places binary, prints binary"
-ASKED = "doc_id bigint, places binary, keys binary"
+LISTS = "bucket int, kind int, docs binary, parts binary, counts binary, places binary, prints binary"
+ASKED = "part int, docs binary, counts binary, places binary, keys binary"
+
+
+def _places(places: np.ndarray) -> bytes:
+    """Two bytes each where that is enough."""
+    return (places.astype(np.uint16) if len(places) and places.max() < 1 << 16 else places.astype(np.uint32)).tobytes()
+
+
+def _places_of(data: bytes, n: int) -> np.ndarray:
+    return np.frombuffer(data, dtype=np.uint16 if len(data) == 2 * n else np.uint32).astype(np.int64)
+
+
+def _own_key(prints: np.ndarray) -> np.ndarray:
+    """Shard key of a fingerprint of many documents; negative, as keys of documents need not be."""
+    return ~(prints >> U(1)).view(np.int64)
 
 
 def _fingerprints(docs: DataFrame, length: int, buckets: int) -> DataFrame:
-    """Sorted fingerprint lists of each batch by bucket (kind 0), its fingerprints of many documents with the smallest one (kind 1), and the
+    """Fingerprint lists of each batch (doc_id, text, part) by bucket (kind 0), its fingerprints of many documents with the smallest one (kind 1), and the
     runs that hold those (kind 2), which need no further question."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         for batch in batches:
             prints, places, which = [], [], []
-            ids = batch.column(0).to_numpy()
+            ids, parts = batch.column(0).to_numpy(), batch.column(2).to_numpy().astype(np.int32)
             for i, text in enumerate(batch.column(1).to_pylist()):
                 values, _, _ = runs(np.frombuffer(text.encode("utf-8", "surrogatepass"), dtype=np.uint8), length)
                 if len(values):
@@ -196,26 +210,24 @@ def _fingerprints(docs: DataFrame, length: int, buckets: int) -> DataFrame:
                     which.append(np.full(len(values), i, dtype=np.int64))
             if not prints:
                 continue
-            v, p, d = np.concatenate(prints), np.concatenate(places), ids[np.concatenate(which)]
-            order = np.lexsort((d, v)) if len(set(ids.tolist())) > MANY else np.argsort(v, kind="stable")
-            v, p, d = v[order], p[order], d[order]
+            v, p, i = np.concatenate(prints), np.concatenate(places), np.concatenate(which)
+            d = ids[i]
+            order = np.lexsort((d, v))
+            v, p, d, i = v[order], p[order], d[order], i[order]
             new = np.concatenate([[True], v[1:] != v[:-1]])
             at = np.flatnonzero(new)
             sizes = np.diff(np.append(at, len(v)))
-            distinct = np.add.reduceat(new | np.concatenate([[True], d[1:] != d[:-1]]), at)
-            many = distinct >= MANY
-            out: dict = {c: [] for c in ("bucket", "kind", "docs", "counts", "places", "prints")}
-
-            def add(bucket: int, kind: int, docs_: np.ndarray, counts: np.ndarray, places_: np.ndarray, prints_: np.ndarray) -> None:
-                short = places_.astype(np.uint16) if len(places_) and places_.max() < 1 << 16 else places_
-                for name, x in zip(out, (bucket, kind, docs_.astype(np.int64).tobytes(), counts.astype(np.uint32).tobytes(), short.tobytes(), prints_.tobytes()), strict=True):
+            many = np.add.reduceat(new | np.concatenate([[True], d[1:] != d[:-1]]), at) >= MANY
+            out: dict = {c: [] for c in ("bucket", "kind", "docs", "parts", "counts", "places", "prints")}
+
+            def add(bucket: int, kind: int, some: np.ndarray) -> None:
+                turn = some if kind == 1 else some[np.argsort(i[some], kind="stable")]
+                firsts = np.arange(len(turn)) if kind == 1 else np.flatnonzero(np.concatenate([[True], i[turn[1:]] != i[turn[:-1]]]))
+                counts = np.diff(np.append(firsts, len(turn))).astype(np.uint32)
+                held = (bucket, kind, d[turn[firsts]].astype(np.int64).tobytes(), parts[i[turn[firsts]]].tobytes(), counts.tobytes(), _places(p[turn]), v[turn].tobytes())
+                for name, x in zip(out, held, strict=True):
                     out[name].append(x)
 
-            def by_doc(some: np.ndarray, bucket: int, kind: int) -> None:
-                turn = some[np.argsort(d[some], kind="stable")]
-                docs_, counts = np.unique(d[turn], return_counts=True)
-                add(bucket, kind, docs_, counts, p[turn], v[turn])
-
             home = ((v >> U(32)) * U(buckets) >> U(32)).astype(np.int64)  # ascending, as v is
             hot = np.repeat(many, sizes)
             bounds = np.searchsorted(home, np.arange(buckets + 1))
@@ -223,12 +235,12 @@ def _fingerprints(docs: DataFrame, length: int, buckets: int) -> DataFrame:
                 some = np.arange(bounds[bucket], bounds[bucket + 1])
                 cold = some[~hot[some]]
                 if len(cold):
-                    by_doc(cold, bucket, 0)
+                    add(bucket, 0, cold)
                 heads = at[many & (home[at] == bucket)] if many.any() else at[:0]
                 if len(heads):
-                    add(bucket, 1, d[heads], np.ones(len(heads)), np.zeros(0, dtype=np.uint32), v[heads])
+                    add(bucket, 1, heads)
             if hot.any():
-                by_doc(np.flatnonzero(hot), int(ids[0]) % buckets, 2)
+                add(int(ids[0]) % buckets, 2, np.flatnonzero(hot))
             if out["bucket"]:
                 yield out
 
@@ -236,134 +248,144 @@ def _fingerprints(docs: DataFrame, length: int, buckets: int) -> DataFrame:
 
 
 def _shared(table: pa.Table) -> pa.Table:
-    """The runs of a bucket whose fingerprint another document has, by document, with the key of the shard each goes to."""
-    kinds = table["kind"].to_pylist()
-    columns = [table[c].to_pylist() for c in ("docs", "counts", "places", "prints")]
-    rows: tuple[list, list, list] = ([], [], [])
-
-    def give(docs: np.ndarray, places: np.ndarray, keys: np.ndarray) -> None:
-        if not len(docs):
-            return
-        cuts = np.flatnonzero(np.concatenate([[True], docs[1:] != docs[:-1]]))
-        for a, b in zip(cuts.tolist(), np.append(cuts[1:], len(docs)).tolist(), strict=True):
-            rows[0].append(int(docs[a]))
-            rows[1].append(places[a:b].tobytes())
-            rows[2].append(keys[a:b].tobytes())
-
-    parts, merged = [], []
-    for kind, docs, counts, places, prints in zip(kinds, *columns, strict=True):
-        d, c, v = np.frombuffer(docs, dtype=np.int64), np.frombuffer(counts, dtype=np.uint32), np.frombuffer(prints, dtype=U)
-        if kind == 1:
-            merged.append((v, d, np.full(len(v), MANY)))
-            continue
-        p = np.frombuffer(places, dtype=np.uint16 if len(places) == 2 * len(v) else np.uint32).astype(np.uint32)
+    """The runs of a bucket whose fingerprint another document has, by part of the documents, with the key of the shard each goes to."""
+    lists, merged, answers = [], [], []
+    for row in table.to_pylist():
+        d, c = np.frombuffer(row["docs"], dtype=np.int64), np.frombuffer(row["counts"], dtype=np.uint32)
+        v = np.frombuffer(row["prints"], dtype=U)
+        part = np.repeat(np.frombuffer(row["parts"], dtype=np.int32), c)
         d = np.repeat(d, c)
-        if kind == 2:
-            give(d, p, ~(v >> U(1)).view(np.int64))
+        p = _places_of(row["places"], len(v))
+        if row["kind"] == 2:
+            answers.append((part, d, p, _own_key(v)))
             continue
-        parts.append((d, p, v))
-        merged.append((v, d, None))
-    if parts:
+        merged.append((v, d, np.full(len(v), MANY if row["kind"] == 1 else 1)))
+        if row["kind"] == 0:
+            lists.append((part, d, p, v))
+    if lists:
         # one sorted list of all fingerprints of the bucket with their smallest document and how many documents they have
-        v = np.concatenate([m[0] for m in merged])
-        d = np.concatenate([m[1] for m in merged])
-        weight = np.concatenate([np.ones(len(m[0]), dtype=np.int64) if m[2] is None else m[2] for m in merged])
+        v, d, weight = (np.concatenate([m[k] for m in merged]) for k in range(3))
         order = np.lexsort((d, v))
         v, d, weight = v[order], d[order], weight[order]
         new = np.concatenate([[True], v[1:] != v[:-1]])
         weight[~(new | np.concatenate([[True], d[1:] != d[:-1]])) & (weight == 1)] = 0
         at = np.flatnonzero(new)
         number, smallest, values = np.add.reduceat(weight, at), d[at], v[at]
-        for docs, places, prints in parts:
+        for part, docs, places, prints in lists:
             found = np.searchsorted(values, prints)
             common = number[found] > 1
-            found, prints = found[common], prints[common]
-            give(docs[common], places[common], np.where(number[found] >= MANY, ~(prints >> U(1)).view(np.int64), smallest[found]))
-    return pa.table({"doc_id": pa.array(rows[0], pa.int64()), "places": pa.array(rows[1], pa.binary()), "keys": pa.array(rows[2], pa.binary())})
+            found = found[common]
+            keys = np.where(number[found] >= MANY, _own_key(prints[common]), smallest[found])
+            answers.append((part[common], docs[common], places[common], keys))
+    out: dict = {c: [] for c in ("part", "docs", "counts", "places", "keys")}
+    if answers:
+        part, docs, places, keys = (np.concatenate([x[k] for x in answers]) for k in range(4))
+        order = np.lexsort((docs, part))
+        part, docs, places, keys = part[order], docs[order], places[order], keys[order]
+        cuts = np.flatnonzero(np.concatenate([np.ones(min(1, len(part)), dtype=bool), part[1:] != part[:-1]]))
+        for a, b in zip(cuts.tolist(), np.append(cuts[1:], len(part)).tolist(), strict=True):
+            some, counts = np.unique(docs[a:b], return_counts=True)
+            for name, x in zip(out, (int(part[a]), some.tobytes(), counts.astype(np.uint32).tobytes(), _places(places[a:b]), keys[a:b].tobytes()), strict=True):
+                out[name].append(x)
+    return pa.table({"part": pa.array(out["part"], pa.int32()), **{c: pa.array(out[c], pa.binary()) for c in ("docs", "counts", "places", "keys")}})
 
 
 STRETCHES = "shard int, doc_id bigint, start int, stop int, bytes binary"
 
 
-def _stretches(asked: DataFrame, length: int, shards: int) -> DataFrame:
-    """The bytes to be sorted, by shard; what a smaller document of the same batch has as an equal stretch is a finished span (no bytes)."""
-
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        for batch in batches:
-            out: dict = {c: [] for c in ("shard", "doc_id", "start", "stop", "bytes")}
-            seen: dict[tuple[int, bytes], int] = {}
-            held = list(zip(*(c.to_pylist() for c in batch.columns), strict=True))
-            for doc, text, places, keys in sorted(held, key=lambda x: x[0]):
-                data = text.encode("utf-8", "surrogatepass")
-                _, first, n = runs(np.frombuffer(data, dtype=np.uint8), length)
-                p = np.frombuffer(b"".join(places), dtype=np.uint32).astype(np.int64)
-                k = np.frombuffer(b"".join(keys), dtype=np.int64)
-                good = p < len(first)
-                p, k = p[good], k[good]
-                if not len(p):
-                    continue
-                turn = np.argsort(p, kind="stable")
-                p, k = p[turn], k[turn]
-                begins = np.concatenate([[True], (p[1:] != p[:-1] + 1) | (k[1:] != k[:-1])])
-                cuts = np.flatnonzero(begins)
-                stops = np.append(first[1:], n)[p[np.append(cuts[1:], len(p)) - 1]] - 1 + length
-                homes = (_mix(k[cuts].view(U)) % U(shards)).tolist()
-                for key, a, b, home in zip(k[cuts].tolist(), first[p[cuts]].tolist(), stops.tolist(), homes, strict=True):
-                    part = data[a:b]
-                    if key < 0:
-                        if seen.setdefault((key, part), doc) < doc:
-                            part = None
-                    for name, x in zip(out, (home, doc, a, b, part), strict=True):
-                        out[name].append(x)
-            if out["shard"]:
-                yield out
-
-    return through_arrow(asked, kernel, STRETCHES)
+def _stretches(texts: pa.Table, asked: pa.Table, length: int, shards: int) -> pa.Table:
+    """The bytes of one part of the documents that are to be sorted, by shard; what a smaller document of the part has as an equal stretch is a finished span (no bytes)."""
+    docs, places, keys = [], [], []
+    for row in asked.to_pylist():
+        k = np.frombuffer(row["keys"], dtype=np.int64)
+        docs.append(np.repeat(np.frombuffer(row["docs"], dtype=np.int64), np.frombuffer(row["counts"], dtype=np.uint32)))
+        places.append(_places_of(row["places"], len(k)))
+        keys.append(k)
+    out: dict = {c: [] for c in ("shard", "doc_id", "start", "stop", "bytes")}
+    if docs:
+        d, p, k = np.concatenate(docs), np.concatenate(places), np.concatenate(keys)
+        order = np.lexsort((p, d))
+        d, p, k = d[order], p[order], k[order]
+        ids = texts["doc_id"].to_numpy()
+        held = texts["text"].to_pylist()
+        seen: dict[tuple[int, bytes], int] = {}
+        for at in np.argsort(ids, kind="stable").tolist():
+            doc = int(ids[at])
+            some = slice(*np.searchsorted(d, [doc, doc + 1]))
+            if some.start == some.stop:
+                continue
+            data = held[at].encode("utf-8", "surrogatepass")
+            _, first, n = runs(np.frombuffer(data, dtype=np.uint8), length)
+            place, key = p[some], k[some]
+            good = place < len(first)  # rows that share an id may differ in length
+            place, key = place[good], key[good]
+            if not len(place):
+                continue
+            begins = np.concatenate([[True], (place[1:] != place[:-1] + 1) | (key[1:] != key[:-1])])
+            cuts = np.flatnonzero(begins)
+            stops = np.append(first[1:], n)[place[np.append(cuts[1:], len(place)) - 1]] - 1 + length
+            homes = (_mix(key[cuts].view(U)) % U(shards)).tolist()
+            for one, a, b, home in zip(key[cuts].tolist(), first[place[cuts]].tolist(), stops.tolist(), homes, strict=True):
+                part: bytes | None = data[a:b]
+                if one < 0 and seen.setdefault((one, part), doc) < doc:
+                    part = None
+                for name, x in zip(out, (home, doc, a, b, part), strict=True):
+                    out[name].append(x)
+    kinds = {"shard": pa.int32(), "doc_id": pa.int64(), "start": pa.int32(), "stop": pa.int32(), "bytes": pa.binary()}
+    return pa.table({c: pa.array(x, kinds[c]) for c, x in out.items()})
+
+
+def _matched(table: pa.Table, length: int) -> pa.Table:
+    """Spans of one shard that go."""
+    whole = table["bytes"].is_null().to_numpy()
+    docs, starts, stops = (table[c].to_numpy() for c in ("doc_id", "start", "stop"))
+    d, a, b = docs[whole], starts[whole].astype(np.int64), stops[whole].astype(np.int64)
+    rest = np.flatnonzero(~whole)
+    if len(rest):
+        d2, a2, b2 = repeated(table["bytes"].take(pa.array(rest)).to_pylist(), docs[rest], starts[rest].astype(np.int64), length)
+        d, a, b = np.append(d, d2), np.append(a, a2), np.append(b, b2)
+    return pa.table({"doc_id": pa.array(d, pa.int64()), "start": pa.array(a, pa.int32()), "stop": pa.array(b, pa.int32())})
+
+
+KEPT = "doc_id bigint, n_bytes bigint, removed array<struct<start:int,stop:int>>, kept binary"
+
+
+def _kept(texts: pa.Table, spans: pa.Table) -> pa.Table:
+    """The documents of one part with their spans joined and the bytes outside them."""
+    of: dict[int, list[tuple[int, int]]] = {}
+    for doc, a, b in zip(*(spans[c].to_pylist() for c in ("doc_id", "start", "stop")), strict=True):
+        of.setdefault(doc, []).append((a, b))
+    sizes, removed, kept = [], [], []
+    for doc, text in zip(texts["doc_id"].to_pylist(), texts["text"].to_pylist(), strict=True):
+        data = text.encode("utf-8", "surrogatepass")
+        joined: list[list[int]] = []
+        for a, b in sorted(of.get(doc, [])):
+            if joined and a <= joined[-1][1]:
+                joined[-1][1] = max(joined[-1][1], b)
+            else:
+                joined.append([a, b])
+        edges = [0, *(x for span in joined for x in span), len(data)]
+        sizes.append(len(data))
+        removed.append([{"start": a, "stop": b} for a, b in joined])
+        kept.append(b"".join([data[a:b] for a, b in zip(edges[::2], edges[1::2], strict=True)]))
+    spans_type = pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))
+    return pa.table({"doc_id": texts["doc_id"], "n_bytes": pa.array(sizes, pa.int64()), "removed": pa.array(removed, spans_type), "kept": pa.array(kept, pa.binary())})
 
 
 def removed_spans(docs: DataFrame, length: int = 50, id_col: str = "doc_id", text_col: str = "text", bucket_chars: int = 8_000_000, shard_chars: int = 4_000_000) -> DataFrame:
-    """One row per document: doc_id, n_bytes, removed (array of start, stop in bytes), kept (the other bytes)."""
-    rows = named(docs, doc_id=id_col, text=text_col).select(F.col("doc_id").cast("bigint"), text_of().alias("text"))
+    """One row per document: doc_id, n_bytes, removed (array of start, stop in bytes), kept (the other bytes).
+
+    Documents are dealt into parts of bounded size by a hash of their id; one exchange of the texts by part serves both passes over them.
+    """
+    rows = keyed_texts(docs, id_col, text_col)
     numbered = rows.where("doc_id IS NOT NULL")
     chars = numbered.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets, shards = max(16, chars // bucket_chars), max(16, chars // shard_chars)
-    shared = _fingerprints(numbered, length, buckets).groupBy("bucket").applyInArrow(_shared, ASKED)
-    asked = shared.groupBy("doc_id").agg(F.collect_list("places").alias("places"), F.collect_list("keys").alias("keys"))
-    # the exchange of the texts by id serves this join and the last one
-    stretches = _stretches(numbered.join(asked, "doc_id").select("doc_id", "text", "places", "keys"), length, shards)
-
-    def match(table: pa.Table) -> pa.Table:
-        whole = table["bytes"].is_null().to_numpy()
-        docs_, starts, stops = (table[c].to_numpy() for c in ("doc_id", "start", "stop"))
-        d, a, b = docs_[whole], starts[whole].astype(np.int64), stops[whole].astype(np.int64)
-        rest = np.flatnonzero(~whole)
-        if len(rest):
-            some = table["bytes"].take(pa.array(rest)).to_pylist()
-            d2, a2, b2 = repeated(some, docs_[rest], starts[rest].astype(np.int64), length)
-            d, a, b = np.append(d, d2), np.append(a, a2), np.append(b, b2)
-        return pa.table({"doc_id": pa.array(d, pa.int64()), "start": pa.array(a, pa.int32()), "stop": pa.array(b, pa.int32())})
-
-    spans = stretches.groupBy("shard").applyInArrow(match, "doc_id bigint, start int, stop int")
-    by_doc = spans.groupBy("doc_id").agg(F.collect_list("start").alias("starts"), F.collect_list("stop").alias("stops"))
-
-    def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        for batch in batches:
-            out: dict = {"doc_id": batch.column(0), "n_bytes": [], "removed": [], "kept": []}
-            for text, starts, stops in zip(*(c.to_pylist() for c in batch.columns[1:]), strict=True):
-                data = text.encode("utf-8", "surrogatepass")
-                joined: list[list[int]] = []
-                for a, b in sorted(zip(starts or [], stops or [], strict=True)):
-                    if joined and a <= joined[-1][1]:
-                        joined[-1][1] = max(joined[-1][1], b)
-                    else:
-                        joined.append([a, b])
-                edges = [0, *(x for span in joined for x in span), len(data)]
-                out["n_bytes"].append(len(data))
-                out["removed"].append([{"start": a, "stop": b} for a, b in joined])
-                out["kept"].append(b"".join(data[a:b] for a, b in zip(edges[::2], edges[1::2], strict=True)))
-            yield out
-
-    done = numbered.join(by_doc, "doc_id", "left").select("doc_id", "text", "starts", "stops")
-    empty = F.array().cast("array<int>")
-    done = done.unionByName(rows.where("doc_id IS NULL").select("doc_id", "text", empty.alias("starts"), empty.alias("stops")))
-    return through_arrow(done, finish, "doc_id bigint, n_bytes bigint, removed array<struct<start:int,stop:int>>, kept binary")
+    part = F.pmod(F.xxhash64("doc_id"), F.lit(buckets)).cast("int").alias("part")
+    dealt = numbered.select("doc_id", "text", part)
+    shared = _fingerprints(dealt, length, buckets).groupBy("bucket").applyInArrow(_shared, ASKED)
+    stretches = dealt.groupBy("part").cogroup(shared.groupBy("part")).applyInArrow(lambda texts, asked: _stretches(texts, asked, length, shards), STRETCHES)
+    spans = stretches.groupBy("shard").applyInArrow(lambda table: _matched(table, length), "doc_id bigint, start int, stop int")
+    done = dealt.groupBy("part").cogroup(spans.select("doc_id", "start", "stop", part).groupBy("part")).applyInArrow(_kept, KEPT)
+    whole = rows.where("doc_id IS NULL").select("doc_id", F.octet_length("text").cast("bigint").alias("n_bytes"), F.array().cast("array<struct<start:int,stop:int>>").alias("removed"), F.col("text").cast("binary").alias("kept"))
+    return done.unionByName(whole)
