@@ -7,9 +7,9 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from .operators import relational
-from .plans import bounded_queries, search_queries
+from .plans import bounded_queries, search_queries, stream_queries
 
-_PARTS = (search_queries, bounded_queries)
+_PARTS = (search_queries, bounded_queries, stream_queries)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

@@ -24,6 +24,12 @@ def read_events(spark: SparkSession, path: str, form: str = "parquet") -> DataFr
     return reader.option("header", True).csv(path) if form == "csv" else reader.json(path) if form == "json" else reader.parquet(path)
 
 
+def write_events(events: DataFrame, path: str, form: str = "parquet") -> None:
+    """The log in one of these formats; text keeps microseconds, which Spark's default format would cut."""
+    writer = events.write.option("timestampFormat", "yyyy-MM-dd'T'HH:mm:ss.SSSSSSXXX")
+    writer.option("header", True).csv(path) if form == "csv" else writer.json(path) if form == "json" else writer.parquet(path)
+
+
 def event_payload() -> Column:
     return F.struct(F.col("event_type").alias("kind"), "value", F.from_json("props", PROPS)["k"].alias("k")).alias("payload")
 
