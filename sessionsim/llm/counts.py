@@ -39,8 +39,8 @@ def _piece_step(state: int, kind: int) -> tuple[int, int]:
     """Next state and marks. After `Q` and its followers the quote itself is already marked."""
     letters = (LETTER, SINGLE, R, V, L, E)
     if kind == END:
-        # white space at the end of a text is one piece, so nothing is to be marked
-        return START, 0
+        # white space at the end of a text is one piece; a contraction cut short leaves its quote alone
+        return START, BEFORE if state in (QR, QV, QL) else 0
     inside = IN_L if kind in letters else IN_N if kind == DIGIT else IN_O if kind in (OTHER, QUOTE) else ONE_SP if kind == SPACE else ONE_BL
     fresh = (Q if kind == QUOTE else inside, HERE)
     if state in (QR, QV, QL):
@@ -95,7 +95,7 @@ def piece_starts(text: str) -> np.ndarray:
     """
     codes = np.frombuffer(text.encode("utf-32-le"), dtype=np.uint32)
     n = len(codes)
-    rows = -(-n // CHUNK)
+    rows = n // CHUNK + 1  # at least one END follows
     kinds = np.full(rows * CHUNK, END, dtype=np.uint8)
     kinds[:n] = KIND[np.minimum(codes, 0x250)]
     columns = np.ascontiguousarray(kinds.reshape(rows, CHUNK).T)
