@@ -282,8 +282,8 @@ def _shared(table: pa.Table) -> pa.Table:
         part, docs, places, keys = (np.concatenate([x[k] for x in answers]) for k in range(4))
         order = np.lexsort((docs, part))
         part, docs, places, keys = part[order], docs[order], places[order], keys[order]
-        cuts = np.flatnonzero(np.concatenate([np.ones(min(1, len(part)), dtype=bool), part[1:] != part[:-1]]))
-        for a, b in zip(cuts.tolist(), np.append(cuts[1:], len(part)).tolist(), strict=True):
+        edges = [*np.flatnonzero(np.diff(part, prepend=-1)).tolist(), len(part)]
+        for a, b in zip(edges[:-1], edges[1:], strict=True):
             some, counts = np.unique(docs[a:b], return_counts=True)
             for name, x in zip(out, (int(part[a]), some.tobytes(), counts.astype(np.uint32).tobytes(), _places(places[a:b]), keys[a:b].tobytes()), strict=True):
                 out[name].append(x)
