@@ -333,6 +333,12 @@ _EXTRAS = (
     '<div class="comment-list" id="no"><p>T T T T</p><p>T T</p></div>', '<div class="related" id="no"><ul><li><a href="/">T</a></li><li><a href="/">T</a></li></ul></div>', '<div class="share" id="no"><a href="/">T</a> <a href="/">T</a></div>',
     '<footer id="no"><p>T</p></footer>', '<div class="footer" id="no"><p>T</p><a href="/">T</a></div>', '<div class="newsletter" id="no"><p>T T</p></div>',
 )
+#: What articles hold besides paragraphs.
+_INSIDE = (
+    "<ul><li>T T T</li><li>T T</li><li>T</li></ul>", "<ol><li>T T</li><li>T T T</li></ol>", "<h2>T</h2>", "<h3>T</h3><p>T T</p>", "<blockquote><p>T T T</p></blockquote>", "<pre>T T</pre>",
+    "<table><tr><th>T</th><td>T</td></tr><tr><th>T</th><td>T</td></tr></table>", "<div><p>T T</p><p>T T T</p></div>", "<section><h2>T</h2><p>T T T</p></section>", "<figure><figcaption>T T</figcaption></figure>",
+    '<p>T <a href="/">T</a> T</p>', '<ul><li><a href="/">T</a> T T</li><li>T T</li></ul>', "<dl><dt>T</dt><dd>T T</dd></dl>",
+)
 
 
 def training_rows(pages: list[str], variants: int = 4, seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
@@ -358,6 +364,8 @@ def training_rows(pages: list[str], variants: int = 4, seed: int = 5) -> tuple[n
             parts = re.split(r"(?<=</p>)", inner)
             for _ in range(rng.choice((0, 0, 1, 2))):  # some boilerplate sits inside the article
                 parts.insert(rng.randrange(len(parts) + 1), fill(rng.choice(_EXTRAS[3:-3])))
+            for _ in range(rng.choice((0, 1, 2, 4))):  # and articles hold more than paragraphs
+                parts.insert(rng.randrange(len(parts) + 1), fill(rng.choice(_INSIDE)))
             front = "".join(fill(x) for x in rng.sample(_EXTRAS, rng.randrange(4)))
             back = "".join(fill(x) for x in rng.sample(_EXTRAS, rng.randrange(4)))
             core = rng.choice(_WRAPS).replace("X", "".join(parts))
