@@ -113,7 +113,7 @@ class Model:
     bins: list[np.ndarray] = field(default_factory=list)
     scale: tuple[float, float, float] = (1.0, 1.0, 0.0)
     prior: float = 1.0
-    threshold: float = 0.5
+    threshold: float = 0.3  # a document goes only if it is more likely bad than that leaves open: clean ones are to stay
 
     def metadata_inputs(self, lang: str | None, source: str | None, numbers: list[float]) -> list[int]:
         """One input per attribute: hashed names, and numbers by their bin."""
@@ -121,18 +121,26 @@ class Model:
         return out + [_bucket(f"{k}\x00{int(np.searchsorted(b, x))}", META) for k, (b, x) in enumerate(zip(self.bins, numbers, strict=True))]
 
 
-def _platt(score: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, float]:
-    """Weights and offset of a logistic model of a few scores."""
+def _platt(score: np.ndarray, y: np.ndarray, prior: float, firm: float) -> tuple[np.ndarray, float]:
+    """Weights and offset of a logistic model of a few scores, drawn to a prior weight: Newton steps, halved until the penalised loss falls."""
     x = np.column_stack([score, np.ones(len(y))])
-    w = np.zeros(x.shape[1])
-    for _ in range(50):
+    start = np.append(np.full(score.shape[1], prior), 0.0)
+    loss = lambda w: np.logaddexp(0, -(2 * y - 1) * (x @ w)).sum() + firm / 2 * ((w - start) ** 2).sum()
+    w = start.copy()
+    for _ in range(100):
         p = _sigmoid(x @ w)
-        h = (x * (p * (1 - p))[:, None]).T @ x + 1e-2 * np.eye(x.shape[1])
-        w -= np.linalg.solve(h, x.T @ (p - y) + 1e-2 * w)
+        h = (x * (p * (1 - p))[:, None]).T @ x + firm * np.eye(x.shape[1])
+        step = np.linalg.solve(h, x.T @ (p - y) + firm * (w - start))
+        size = 1.0
+        while size > 1e-6 and loss(w - size * step) > loss(w):
+            size /= 2
+        w = w - size * step
+        if np.abs(size * step).max() < 1e-8:
+            break
     return w[:-1], float(w[-1])
 
 
-def train(rows: list[tuple], rounds: int = 4, per_round: int = 200, threshold: float = 0.5) -> Model:
+def train(rows: list[tuple], rounds: int = 4, per_round: int = 200, threshold: float = 0.3) -> Model:
     """Co-training over rows of (quality or None, inputs, values, lang, source, numbers). Of the labelled rows every fourth is left for calibration."""
     y = np.array([np.nan if r[0] is None else float(r[0]) for r in rows])
     known = np.flatnonzero(~np.isnan(y))
@@ -171,15 +179,15 @@ def train(rows: list[tuple], rounds: int = 4, per_round: int = 200, threshold: f
     scores = np.column_stack([view.dot(w) for (view, _), w in zip(views, fitted, strict=True)])
     odds = []
     for k in (0, 1):
-        slope, offset = _platt(scores[held][:, [k]], y[held])
+        slope, offset = _platt(scores[held][:, [k]], y[held], 0.0, 1e-2)
         odds.append(scores[:, k] * slope[0] + offset)
         model.scale = (*model.scale, float(slope[0]), offset) if k else (float(slope[0]), offset)
-    slopes, offset = _platt(np.column_stack(odds)[held], y[held])
+    slopes, offset = _platt(np.column_stack(odds)[held], y[held], 0.5, 1.0)
     model.scale = (*model.scale, float(slopes[0]), float(slopes[1]), offset)
     return model
 
 
-def fit(docs: DataFrame, labels: DataFrame, labelled: int = 4000, unlabelled: int = 2000, seed: int = 7, threshold: float = 0.5) -> Model:
+def fit(docs: DataFrame, labels: DataFrame, labelled: int = 4000, unlabelled: int = 2000, seed: int = 7, threshold: float = 0.3) -> Model:
     """Fit on the bounded sample. Its ids are the only rows broadcast, and what comes to the driver are a few kilobytes a document."""
     order = F.xxhash64("doc_id", F.lit(seed))
     marks = labels.select(F.col("doc_id").cast("bigint"), F.col("quality").cast("int")).where("doc_id IS NOT NULL AND quality IN (0, 1)")
