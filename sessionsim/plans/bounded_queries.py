@@ -239,6 +239,69 @@ def method_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     return a.exceptAll(b).unionByName(b.exceptAll(a)).agg(F.count(F.lit(1)).alias("differing"))
 
 
+def state_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes of the dense state of each repository: a double for each prefix and the empty one, a step and a best score for each session."""
+    out = None
+    for name, spec in REPOSITORIES.items():
+        lengths = spec.long(spark, sf_dir).groupBy("session_id").agg(F.max("pos").cast("bigint").alias("len"))
+        row = lengths.agg(F.lit(name).alias("repository"), F.count(F.lit(1)).alias("sessions"), F.sum((F.col("len") + 1) * 8 + 16).alias("bytes"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+STATE_SQL = " UNION ALL ".join(
+    f"SELECT '{name}' AS repository, count(*) AS sessions, sum((len + 1) * 8 + 16)::BIGINT AS bytes FROM (SELECT max(pos)::BIGINT AS len FROM ({spec.sql}) GROUP BY session_id)" for name, spec in REPOSITORIES.items()
+)
+
+
+def planted_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The lines of the first benchmark item of two lines or more as a live session over the documents' lines: documents that hold it come first."""
+    from ..sources.repositories import read
+
+    spec = REPOSITORIES["sentences"]
+    items = read(spark, sf_dir, "benchmark").select("item_id", F.split("text", "\n").alias("lines")).where(F.size("lines") >= 2)
+    first = items.agg(F.min("item_id").alias("item_id"))
+    live = cut(items.join(F.broadcast(first), "item_id").select(F.posexplode(F.slice("lines", 1, 2)).alias("at", "line")).select((F.col("at") + 1).alias("t"), F.array_distinct(F.split(F.lower("line"), " ")).alias("payload")))
+    return topk.rounded(topk.take(scans.replay_arrow(spec.packed(spark, sf_dir), live, spec.metric, P), P.k, ["t"]))
+
+
+def _planted_sql() -> str:
+    spec = REPOSITORIES["sentences"]
+    item = "SELECT string_split(text, chr(10)) AS lines FROM benchmark WHERE len(string_split(text, chr(10))) >= 2 ORDER BY item_id LIMIT 1"
+    acts = f"SELECT t, list_distinct(string_split(lower(lines[t]), ' ')) AS payload FROM ({item}), (VALUES (1), (2)) v(t)"
+    parts = " UNION ALL ".join(f"SELECT {t} AS t, row_number() OVER (ORDER BY round(v, 9) DESC, session_id, pos)::INTEGER AS rank, session_id, pos AS prefix_len, round(v + 1e-9::DOUBLE, 6) AS score FROM v{t}" for t in (1, 2))
+    return f"WITH s AS MATERIALIZED ({spec.sql}), a AS ({acts}), {oracle.steps(spec.metric, P, 2)} SELECT * FROM ({parts}) WHERE rank <= 12"
+
+
+def method_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Index or scan: what the cost model chooses at growing radius and candidate share."""
+    import numpy as np
+
+    repo = evaluate.localised(spark, sf_dir, "events")
+    rng = np.random.default_rng(1)
+    some = [repo.payloads[i] for i in rng.choice(len(repo.payloads), size=min(150, len(repo.payloads)), replace=False)]
+    d = repo.metric.block(some, some)[np.triu_indices(len(some), 1)]
+    n = len(repo.ids)
+    rows = [(float(r), float(share), evaluate.choose(repo, r, share * n, 1.0, d)) for r in (0.05, 0.2, 0.5, 1.0) for share in (0.01, 0.3, 1.0)]
+    return spark.createDataFrame(rows, "radius double, candidate_share double, method string")
+
+
+def measure_comparison(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The session most similar to the live one by this measure, by time warping and by edit distance, over a few conversations."""
+    from ..functions.others import edits, warping
+    from ..operators.metricise import score_of
+
+    spec = REPOSITORIES["turns"]
+    rows = [(r.session_id, [evaluate.plain(p) for p in r.payloads]) for r in spec.packed(spark, sf_dir).where("session_id < 20").orderBy("session_id").collect()]
+    live, rest = rows[0][1], rows[1:]
+    best = [
+        ("alignment", max(rest, key=lambda x: (score_of(live, x[1], spec.metric, P), -x[0]))[0]),
+        ("warping", min(rest, key=lambda x: (warping(live, x[1], spec.metric), x[0]))[0]),
+        ("edits", min(rest, key=lambda x: (edits(live, x[1], spec.metric), x[0]))[0]),
+    ]
+    return spark.createDataFrame(best, "measure string, session_id bigint")
+
+
 def sweep_answers(spark: SparkSession, sf_dir: str, beta: float, delta: float, k: int) -> DataFrame:
     """Bounded answers away from the default parameters, against the same oracle."""
     return bounded(spark, sf_dir, "turns", ProblemParams(beta, delta, k), BoundedOptions(use_tree=False))
@@ -248,9 +311,9 @@ ANSWERS = {"sweep_answers_beta_one": (1.0, 0.1, 12), "sweep_answers_beta_low": (
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    out: dict[str, Callable] = {f"{name}_topk_bounded": partial(bounded, name=name) for name in ("orders", "events", "turns", "vectors")}
+    out: dict[str, Callable] = {f"{name}_topk_bounded": partial(bounded, name=name) for name in ("orders", "events", "lines", "turns", "vectors")}
     out |= {f.__name__: f for f in (
-        bounded_ops, orders_floor, orders_ceilings, orders_candidates, embedding_knn, event_range_sessions, orders_distance_cdf, append_mid_session, extend_mid_session, topk_per_user,
+        state_bytes, planted_sessions, method_choice, measure_comparison, bounded_ops, orders_floor, orders_ceilings, orders_candidates, embedding_knn, event_range_sessions, orders_distance_cdf, append_mid_session, extend_mid_session, topk_per_user,
         best_prefix_per_session, next_action_vote, method_agreement,
     )}
     out |= {name: partial(sweep_answers, beta=b, delta=d, k=k) for name, (b, d, k) in ANSWERS.items()}
@@ -262,7 +325,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    out = {f"{name}_topk_bounded": _few(name) for name in ("orders", "events", "turns", "vectors")}
+    out = {f"{name}_topk_bounded": _few(name) for name in ("orders", "events", "lines", "turns", "vectors")}
+    out |= {"state_bytes": STATE_SQL, "planted_sessions": _planted_sql()}
     out |= {"orders_floor": FLOOR_SQL, "orders_ceilings": CEILING_SQL, "orders_candidates": CANDIDATES_SQL, "event_range_sessions": EVENT_RANGE_SQL, "orders_distance_cdf": CDF_SQL}
     out["embedding_knn"] = """WITH q AS (SELECT embedding AS e FROM embeddings WHERE vec_id = 0) SELECT vec_id, round(list_distance(embedding::DOUBLE[], e::DOUBLE[]) / 2 + 1e-9, 6) AS distance
         FROM embeddings, q ORDER BY list_distance(embedding::DOUBLE[], e::DOUBLE[]), vec_id LIMIT 10"""

@@ -91,3 +91,31 @@ def test_parameters_are_checked():
         with pytest.raises(ValueError):
             ProblemParams(*bad)
     assert ProblemParams(beta=1.0).unseen_gain(4) == 3 and ProblemParams(beta=1.0).unseen_gain(4, literal_note=True) == 0
+
+
+def test_golden_rows_of_orders(spark):
+    """Customer 1's first six orders against all other customers, with priority and status at one half each."""
+    from sessionsim.operators import scans, topk
+    from sessionsim.sources.repositories import REPOSITORIES
+
+    packed = REPOSITORIES["orders"].packed(spark, "/root/testdata/sf0.01")
+    _, live = scans.live_session(packed, 6, session_id=1)
+    repo = packed.where("session_id <> 1")
+    rows = topk.take(scans.replay_arrow(repo, live, metrics.ORDER_PLAIN, P, every=False), 5).orderBy("rank").collect()
+    want = [(79, 6, 3.076194268), (1093, 10, 3.039389322), (348, 12, 3.010157929), (505, 8, 3.006762059), (905, 4, 2.997541000)]
+    assert [(r.session_id, r.prefix_len, round(r.score, 9)) for r in rows] == want
+
+
+def test_stated_invariants():
+    from sessionsim.plans import invariants
+
+    assert invariants.floor_ok(1.951, 2.2788, P) and not invariants.floor_ok(1.5, 2.2788, P)
+    assert invariants.prefix_dominates("ABAB", "abcAB", LETTER, P)
+    assert invariants.proper(1.0, 0.5, 0.0) and invariants.proper(0.1, 0.5, 0.6) and not invariants.proper(0.1, 0.5, 0.4)
+    assert invariants.same_answers([(1.0, 1, 2)], [(1.0 + 1e-12, 1, 2)])
+
+
+def test_other_measures():
+    from sessionsim.functions.others import edits, warping
+
+    assert warping("aab", "ab", metrics.Discrete()) == 0 and edits("kitten", "sitting", metrics.Discrete()) == 3
