@@ -25,58 +25,63 @@ from .state import cut, overlay
 ADVANCED = "user bigint, session_id bigint, len int, tau int, best double, vec array<double>, ops bigint"
 
 
-def advanced(rows: DataFrame, t: int, params: ProblemParams) -> DataFrame:
-    """Rows (user, session_id, len, vec, sims) caught up to step t: one pass over each session for all its missing steps."""
+def advanced(rows: DataFrame, params: ProblemParams) -> DataFrame:
+    """Rows (user, session_id, len, now, vec, sims) caught up to the user's step `now`: one pass over each session for all its missing steps."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             lengths = batch.column(2).to_numpy()
-            vectors = [np.zeros(n + 1) if v is None else np.asarray(v) for v, n in zip(batch.column(3).to_pylist(), lengths, strict=True)]
-            sims = [[np.asarray(s) for s in many] for many in batch.column(4).to_pylist()]
+            vectors = [np.zeros(n + 1) if v is None else np.asarray(v) for v, n in zip(batch.column(4).to_pylist(), lengths, strict=True)]
+            sims = [[np.asarray(s) for s in many] for many in batch.column(5).to_pylist()]
             done, ops = kernels.advance(vectors, sims, params)
-            n = batch.num_rows
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(1), batch.column(2), pa.array(np.full(n, t, dtype=np.int32)), pa.array([float(v.max()) for v in done]), pa.array(done, pa.list_(pa.float64())), pa.array(ops, pa.int64())],
+                [batch.column(0), batch.column(1), batch.column(2), batch.column(3), pa.array([float(v.max()) for v in done]), pa.array(done, pa.list_(pa.float64())), pa.array(ops, pa.int64())],
                 names=["user", "session_id", "len", "tau", "best", "vec", "ops"],
             )
 
-    return rows.select("user", "session_id", "len", "vec", "sims").mapInArrow(run, ADVANCED)
+    return rows.select("user", "session_id", "len", "now", "vec", "sims").mapInArrow(run, ADVANCED)
 
 
 class BoundedSearch:
-    """Answers step by step. `act` takes one action per live session (user, payload) and returns user, t, rank, session_id, prefix_len, score."""
+    """Answers step by step. `act` takes one action of each of some live sessions (user, payload) and returns user, t, rank, session_id, prefix_len, score.
+
+    Every user has steps of their own; users may start, pause and go on at any time.
+    """
 
     def __init__(
         self, repo: DataFrame, metric: ActionMetric, params: ProblemParams, options: BoundedOptions = BoundedOptions(), index: ActionIndex | None = None, postings: DataFrame | None = None, first_wave: int = 4, exclude: DataFrame | None = None
     ) -> None:
         if options.use_tree and (index is None) != (postings is None):
             raise ValueError("an index needs its postings")
-        self.repo, self.metric, self.params, self.options = repo.select("session_id", "len", "payloads"), metric, params, options
+        self.repo = repo.select("session_id", "len", "payloads", F.lit(0).alias("since"))  # since: the repository version in which the session got its present form
+        self.metric, self.params, self.options = metric, params, options
         self.index, self.postings, self.first_wave = index if options.use_tree else None, postings, first_wave
         self.exclude = exclude  # user, session_id: pairs that are not to be compared
-        self.t = 0
+        self.steps: dict[int, int] = {}
+        self.version = 0
+        self.seen: dict[int, int] = {}  # the repository version of each user's last step
         self.state: DataFrame | None = None
         self.live: DataFrame | None = None
         self.answers: dict[int, list] = {}
-        self.forced: set[int] = set()
         self.ledger: list[dict] = []
         self.report: list[dict] = []
 
     # -- repository changes ------------------------------------------------------------------------------------------------------
 
+    def _fresh(self, sessions: DataFrame) -> DataFrame:
+        self.version += 1
+        return sessions.select("session_id", "len", "payloads", F.lit(self.version).alias("since"))
+
     def append(self, sessions: DataFrame) -> None:
-        """New sessions. They have lost no earlier step, so no ceiling holds for them: they are computed in the next one."""
-        fresh = sessions.select("session_id", "len", "payloads")
-        self.repo = cut(self.repo.unionByName(fresh))
-        self.forced |= {r.session_id for r in fresh.select("session_id").collect()}
+        """New sessions. They have lost no earlier step, so no ceiling holds for them: each user's next step computes them."""
+        self.repo = cut(self.repo.unionByName(self._fresh(sessions)))
 
     def extend(self, sessions: DataFrame) -> None:
         """Sessions that grew, in full; what is known of them is dropped."""
-        fresh = sessions.select("session_id", "len", "payloads")
+        fresh = self._fresh(sessions)
         self.repo = cut(self.repo.join(fresh.select("session_id"), "session_id", "left_anti").unionByName(fresh))
         if self.state is not None:
             self.state = cut(self.state.join(fresh.select("session_id"), "session_id", "left_anti"))
-        self.forced |= {r.session_id for r in fresh.select("session_id").collect()}
 
     # -- one step ----------------------------------------------------------------------------------------------------------------
 
@@ -88,14 +93,14 @@ class BoundedSearch:
         else:
             rows = rows.withColumns({"tau": F.lit(0), "best": F.lit(0.0), "vec": F.lit(None).cast("array<double>")})
         actions = self.live.groupBy("user").agg(F.transform(F.array_sort(F.collect_list(F.struct("t", "payload"))), lambda x: x["payload"]).alias("actions"))
-        rows = rows.join(F.broadcast(actions), "user").withColumn("tau", F.coalesce("tau", F.lit(0)))
-        missing = F.slice("actions", F.col("tau") + 1, F.lit(self.t) - F.col("tau"))
+        rows = rows.join(F.broadcast(actions), "user").withColumns({"tau": F.coalesce("tau", F.lit(0)), "now": F.size("actions")})
+        missing = F.slice("actions", F.col("tau") + 1, F.col("now") - F.col("tau"))
         return rows.withColumn("sims", F.transform(missing, lambda a: align.similarities(self.metric, a, F.col("payloads"))))
 
     def _compute(self, pairs: DataFrame, segment: str) -> DataFrame:
-        done = cut(advanced(self._missing(pairs), self.t, self.params))
+        done = cut(advanced(self._missing(pairs), self.params))
         for r in done.groupBy("user").agg(F.sum("ops").alias("ops"), F.count(F.lit(1)).alias("n")).collect():
-            self.ledger.append({"user": r.user, "t": self.t, "segment": segment, "ops": int(r.ops or 0), "sessions": r.n})
+            self.ledger.append({"user": r.user, "t": self.steps[r.user], "segment": segment, "ops": int(r.ops or 0), "sessions": r.n})
         return done
 
     def _best(self, done: DataFrame) -> dict[int, list[tuple[float, int, int]]]:
@@ -118,7 +123,7 @@ class BoundedSearch:
         pairs = self.repo.select("session_id").crossJoin(F.broadcast(spark.createDataFrame([(u,) for u in users], "user bigint")))
         return pairs if self.exclude is None else pairs.join(F.broadcast(self.exclude), ["user", "session_id"], "left_anti")
 
-    def _similar(self, users: list[int], radii: dict[int, float], asked: dict[int, object]) -> DataFrame:
+    def _similar(self, users: list[int], radii: dict[int, float], asked: dict[int, object], now: DataFrame) -> DataFrame:
         """user, session_id, best_similarity: the largest similarity of the new action to an action of the session, at least for all sessions within the radius."""
         spark = self.repo.sparkSession
         through = [u for u in users if self.index is not None and radii[u] < 1]
@@ -126,16 +131,16 @@ class BoundedSearch:
         if through:
             found = cut(self.index.range([(u, asked[u], radii[u]) for u in through]))
             spent = found.agg(F.sum("evaluated")).first()[0] or 0
-            self.ledger.append({"user": through[0], "t": self.t, "segment": "tree", "ops": int(spent), "sessions": 0})
+            self.ledger.append({"user": through[0], "t": self.steps[through[0]], "segment": "tree", "ops": int(spent), "sessions": 0})
             hits = found.where("action_id IS NOT NULL").select(F.col("query_id").alias("user"), "action_id", (F.lit(1.0) - F.col("distance")).alias("similarity"))
             parts.append(hits.join(self.postings, "action_id").groupBy("user", "session_id").agg(F.max("similarity").alias("best_similarity")))
         rest = [u for u in users if u not in through]
         if rest:
-            asks = self.live.where((F.col("t") == self.t) & F.col("user").isin(rest)).select("user", F.col("payload").alias("action"))
+            asks = now.where(F.col("user").isin(rest)).select("user", F.col("payload").alias("action"))
             seen = self.repo.crossJoin(F.broadcast(asks)).select("user", "session_id", F.array_max(align.similarities(self.metric, F.col("action"), F.col("payloads"))).alias("best_similarity"))
             parts.append(seen)
             total = self.repo.agg(F.sum("len")).first()[0] or 0
-            self.ledger += [{"user": u, "t": self.t, "segment": "scan", "ops": int(total), "sessions": 0} for u in rest]
+            self.ledger += [{"user": u, "t": self.steps[u], "segment": "scan", "ops": int(total), "sessions": 0} for u in rest]
         out = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
         if self.exclude is not None:
             out = out.join(F.broadcast(self.exclude), ["user", "session_id"], "left_anti")
@@ -143,16 +148,19 @@ class BoundedSearch:
 
     def act(self, actions: DataFrame) -> DataFrame:
         p, o = self.params, self.options
-        self.t += 1
-        now = actions.select(F.col("user").cast("bigint"), F.lit(self.t).alias("t"), "payload")
-        self.live = cut(now if self.live is None else self.live.unionByName(now))
-        asked = {r.user: r.payload for r in self.live.where(F.col("t") == self.t).collect()}
+        spark = self.repo.sparkSession
+        given = actions.select(F.col("user").cast("bigint"), "payload")
+        asked = {r.user: r.payload for r in given.collect()}
         users = sorted(asked)
-        full = [u for u in users if self.t == 1 or len(self.answers.get(u, [])) < p.k]
+        for u in users:
+            self.steps[u] = self.steps.get(u, 0) + 1
+        counted = spark.createDataFrame([(u, self.steps[u]) for u in users], "user bigint, t int")
+        now = cut(given.join(F.broadcast(counted), "user").select("user", "t", "payload"))
+        self.live = now if self.live is None else cut(self.live.unionByName(now))
+        full = [u for u in users if self.steps[u] == 1 or len(self.answers.get(u, [])) < p.k]
         bounded = [u for u in users if u not in full]
         touched: list[DataFrame] = []
         answers: dict[int, list] = {}
-        spark = self.repo.sparkSession
         if full:
             done = self._compute(self._pairs(full), "full")
             touched.append(done)
@@ -165,23 +173,25 @@ class BoundedSearch:
             held = self._best(done)
             kth = {u: self.answers[u][-1][0] for u in bounded}
             floors = {u: held[u][p.k - 1][0] if len(held[u]) >= p.k else 0.0 for u in bounded}
-            similar = self._similar(bounded, {u: bounds.radius(floors[u], kth[u], p) for u in bounded}, asked)
+            similar = self._similar(bounded, {u: bounds.radius(floors[u], kth[u], p) for u in bounded}, asked, now)
             known = self.state.select("user", "session_id", "tau", "best")
-            limits = spark.createDataFrame([(u, floors[u], kth[u]) for u in bounded], "user bigint, floor double, prev_kth double")
+            limits = spark.createDataFrame([(u, floors[u], kth[u], self.steps[u], self.seen[u]) for u in bounded], "user bigint, floor double, prev_kth double, now int, seen int")
             rows = similar.join(known, ["user", "session_id"], "left").join(F.broadcast(limits), "user").join(F.broadcast(pairs), ["user", "session_id"], "left_anti")
-            gap = F.lit(self.t) - F.coalesce("tau", F.lit(0))
+            gap = F.col("now") - F.coalesce("tau", F.lit(0))
             one = bounds.ceiling_one(F.col("prev_kth"), F.col("best_similarity"), p)
             two = bounds.ceiling_two(F.coalesce("best", F.lit(0.0)), gap, F.col("best_similarity"), p)
             rows = rows.withColumns({"one": one, "ceiling": bounds.ceiling(one, two, o.use_one, o.use_two)})
-            if self.forced:
-                late = self._pairs(bounded).where(F.col("session_id").isin(sorted(self.forced))).join(F.broadcast(pairs), ["user", "session_id"], "left_anti")
-                rows = rows.where(~F.col("session_id").isin(sorted(self.forced)))
-                forced = late.join(F.broadcast(limits), "user").withColumns({"one": F.lit(float("inf")), "ceiling": F.lit(float("inf"))})
-                rows = rows.select("user", "session_id", "floor", "one", "ceiling").unionByName(forced.select("user", "session_id", "floor", "one", "ceiling"))
+            rows = rows.select("user", "session_id", "floor", "one", "ceiling")
+            if any(self.seen[u] < self.version for u in bounded):
+                news = self.repo.where(F.col("since") > 0).select("session_id", "since").join(F.broadcast(limits), F.col("since") > F.col("seen")).join(F.broadcast(pairs), ["user", "session_id"], "left_anti")
+                if self.exclude is not None:
+                    news = news.join(F.broadcast(self.exclude), ["user", "session_id"], "left_anti")
+                forced = news.select("user", "session_id", "floor", F.lit(float("inf")).alias("one"), F.lit(float("inf")).alias("ceiling"))
+                rows = rows.join(forced.select("user", "session_id"), ["user", "session_id"], "left_anti").unionByName(forced)
             rows = cut(rows.where((F.col("one") >= F.col("floor") - o.slack) | (F.col("ceiling") >= F.col("floor") - o.slack)))
             candidates = rows.where(F.col("ceiling") >= F.col("floor") - o.slack)
             for r in rows.groupBy("user").agg(F.count(F.lit(1)).alias("one"), F.sum((F.col("ceiling") >= F.col("floor") - o.slack).cast("int")).alias("both")).collect():
-                self.report.append({"user": r.user, "t": self.t, "pass_one": r.one, "pass_both": r.both})
+                self.report.append({"user": r.user, "t": self.steps[r.user], "pass_one": r.one, "pass_both": r.both})
             if o.use_early_exit:
                 w = Window.partitionBy("user").orderBy(F.desc("ceiling"), "session_id")
                 placed = cut(candidates.withColumn("place", F.row_number().over(w)))
@@ -202,11 +212,11 @@ class BoundedSearch:
         fresh = fresh.select("user", "session_id", "len", "tau", "best", "vec")
         self.state = cut(fresh if self.state is None else overlay(spark, self.state, fresh, "user", "session_id"))
         self.answers |= answers
-        self.forced = set()
+        self.seen |= {u: self.version for u in users}
         return self.answer(users)
 
     def answer(self, users: list[int] | None = None) -> DataFrame:
-        rows = [(u, self.t, i, s, n, float(x)) for u in (users or sorted(self.answers)) for i, (x, s, n) in enumerate(self.answers.get(u, []), 1)]
+        rows = [(u, self.steps[u], i, s, n, float(x)) for u in (users or sorted(self.answers)) for i, (x, s, n) in enumerate(self.answers.get(u, []), 1)]
         return self.repo.sparkSession.createDataFrame(rows, "user bigint, t int, rank int, session_id bigint, prefix_len int, score double")
 
     # -- idle time ---------------------------------------------------------------------------------------------------------------
@@ -215,8 +225,10 @@ class BoundedSearch:
         """Catch sessions up while the user thinks, up to a number of evaluations; the stalest first, or those with the highest best score."""
         if self.state is None or budget_ops <= 0:
             return 0
-        key = [F.asc("tau"), F.desc("best")] if order == "stalest" else [F.desc(F.col("best") * F.pow(F.lit(self.params.beta**2), F.lit(self.t) - F.col("tau"))), F.asc("tau")]
-        stale = self.state.where(F.col("tau") < self.t).withColumn("cost", (F.lit(self.t) - F.col("tau")) * F.col("len"))
+        behind = F.col("now") - F.col("tau")
+        key = [F.asc("tau"), F.desc("best")] if order == "stalest" else [F.desc(F.col("best") * F.pow(F.lit(self.params.beta**2), behind)), F.asc("tau")]
+        steps = self.repo.sparkSession.createDataFrame(list(self.steps.items()), "user bigint, now int")
+        stale = self.state.join(F.broadcast(steps), "user").where(behind > 0).withColumn("cost", behind * F.col("len"))
         # the cheapest session costs at least one evaluation, so no more rows than the budget can be affordable
         first = stale.orderBy(*key, "user", "session_id").limit(budget_ops)
         spent = F.sum("cost").over(Window.orderBy(*key, "user", "session_id").rowsBetween(Window.unboundedPreceding, 0))

@@ -152,7 +152,7 @@ def append_mid_session(spark: SparkSession, sf_dir: str) -> DataFrame:
     search, live = prepared(spark, sf_dir, "orders", options=BoundedOptions(use_tree=False), actions=FEW)
     whole = search.repo
     late = whole.where("session_id % 5 = 0")
-    search.repo = cut(whole.where("session_id % 5 <> 0"))
+    search.repo = cut(whole.where("session_id % 5 <> 0"))  # what is not there yet
     out = None
     for t in range(1, FEW + 1):
         if t == 3:
@@ -168,7 +168,7 @@ def extend_mid_session(spark: SparkSession, sf_dir: str) -> DataFrame:
     search, live = prepared(spark, sf_dir, "orders", options=BoundedOptions(use_tree=False), actions=FEW)
     whole = search.repo
     grown = whole.where("session_id % 5 = 0")
-    short = grown.select("session_id", F.lit(1).alias("len"), F.slice("payloads", 1, 1).alias("payloads"))
+    short = grown.select("session_id", F.lit(1).alias("len"), F.slice("payloads", 1, 1).alias("payloads"), "since")
     search.repo = cut(whole.where("session_id % 5 <> 0").unionByName(short))
     out = None
     for t in range(1, FEW + 1):

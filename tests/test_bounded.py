@@ -178,3 +178,27 @@ def test_more_answers_than_prefixes(spark):
     for a in "ab":
         answer = search.act(spark.createDataFrame([(1, a)], "user bigint, payload string"))
     assert answer.count() == 3
+
+
+def test_users_with_steps_of_their_own(spark):
+    """Users start late, pause and go on; sessions arrive while some of them pause. Each gets the answers of a scan."""
+    rng = np.random.default_rng(11)
+    letter = metrics.LetterCase()
+    rows = [(i, [str(c) for c in rng.choice(list("abcAB"), size=rng.integers(1, 7))]) for i in range(40)]
+    frame = lambda some: spark.createDataFrame([(i, len(a), a) for i, a in some], "session_id bigint, len int, payloads array<string>")
+    params = ProblemParams(k=3)
+    search = BoundedSearch(frame(rows[:25]), letter, params, BoundedOptions(use_tree=False))
+    history = {}
+    for turn, acting in enumerate([{1: "a"}, {1: "B", 2: "c"}, {2: "A"}, {1: "c", 3: "b"}, {2: "B", 3: "a", 1: "a"}]):
+        if turn == 3:
+            search.append(frame(rows[25:]))
+        answer = search.act(spark.createDataFrame(list(acting.items()), "user bigint, payload string"))
+        have = LocalRepository.of(rows if turn >= 3 else rows[:25], letter)
+        for user, action in acting.items():
+            history.setdefault(user, []).append(action)
+            scan = LocalSearch(have, params, "step")
+            for a in history[user]:
+                want = scan.act(a)
+            got = [(round(r.score, 9), r.session_id, r.prefix_len) for r in answer.where(F.col("user") == user).orderBy("rank").collect()]
+            assert got == rounded(want) and answer.where(F.col("user") == user).first().t == len(history[user])
+        search.idle(30, order="highest_ceiling" if turn % 2 else "stalest")
