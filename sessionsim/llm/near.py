@@ -162,9 +162,7 @@ def compared(groups: DataFrame, words: int, percent: int, tile: int = 1024) -> D
             if len(left) * len(right) <= 600:
                 for i in left.tolist():
                     for j in right.tolist():
-                        if docs[i] < docs[j] and top(int(labels[i])) != top(int(labels[j])) and alike(tokens[i], tokens[j], percent):
-                            link(i, j)
-                        elif roles[j] == 1 and docs[i] > docs[j] and top(int(labels[i])) != top(int(labels[j])) and alike(tokens[i], tokens[j], percent):
+                        if (i < j or roles[j] == 1) and top(int(labels[i])) != top(int(labels[j])) and alike(tokens[i], tokens[j], percent):
                             link(i, j)
                 continue
             for a in range(0, len(left), tile):
