@@ -3,6 +3,10 @@
 Every stage takes (spark, docs, sf_dir) and works on all rows that the stage before has kept; its result is written as Parquet and read again as the next
 one's `docs`. All but the last return the columns of `documents`. No stage is expressible in SQL as a whole (the classifier is a fitted model), so
 ORACLE_SQL is None and tests/llm compare each stage with a brute-force version.
+
+Defined cases: a null text counts as empty and comes back so from exact dedup on; of rows given twice exact dedup keeps one; a row without an id is kept by the first
+stages (unless an equal text with an id stays in its place), loses no lines and is packed; empty texts are one text for exact dedup, and no near duplicates of
+anything; no stage cuts a text short; an empty table gives empty results; further columns are carried to the last stage.
 """
 
 from __future__ import annotations

@@ -33,3 +33,19 @@ def test_stages(spark, small):
 
 def test_run(spark, small):
     assert corpus_pipeline.run(spark, small).count() > 0 and corpus_pipeline.ORACLE_SQL is None
+
+
+def test_awkward_and_empty_tables(spark, small):
+    from test_operators import AWKWARD, SCHEMA
+
+    frame = spark.createDataFrame([(i, t, None, None, None, "x", 1, None, "d", 2, "p", 3, 4) for i, t in AWKWARD], SCHEMA)
+    for docs, least in ((frame, 8), (frame.limit(0), 0)):
+        columns = docs.columns
+        for name, stage in corpus_pipeline.STAGES:
+            docs = stage(spark, docs, small).cache()
+            assert (docs.count() >= least) if least else not docs.count()
+            if name != "packing":
+                assert docs.columns == columns
+            if name == "exact dedup" and least:
+                kept = [(r.doc_id, r.text) for r in docs.collect()]
+                assert len({t for _, t in kept}) == len(kept) and all(t is not None for _, t in kept)
