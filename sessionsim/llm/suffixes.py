@@ -194,12 +194,12 @@ def _own_key(prints: np.ndarray) -> np.ndarray:
     return ~(prints >> U(1)).view(np.int64)
 
 
-def _fingerprints(docs: DataFrame, length: int, buckets: int) -> DataFrame:
-    """Fingerprint lists of each batch (doc_id, text, part) by bucket (kind 0), its fingerprints of many documents with the smallest one (kind 1), and the
+def _fingerprints(docs: DataFrame, length: int, buckets: int, together: int = 2_500) -> DataFrame:
+    """Fingerprint lists of each `together` documents (doc_id, text, part) by bucket (kind 0), their fingerprints of many documents with the smallest one (kind 1), and the
     runs that hold those (kind 2), which need no further question."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        for batch in batches:
+        for batch in (b.slice(at, together) for b in batches for at in range(0, b.num_rows, together)):
             prints, places, which = [], [], []
             ids, parts = batch.column(0).to_numpy(), batch.column(2).to_numpy().astype(np.int32)
             for i, text in enumerate(batch.column(1).to_pylist()):
