@@ -55,13 +55,20 @@ def cut(df: DataFrame) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def through_arrow(df: DataFrame, kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[dict]], schema: str | StructType) -> DataFrame:
+def sliced(batches: Iterator[pa.RecordBatch], rows: int = 1_000) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of at most so many, which bounds what a kernel holds as Python objects at once."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+
+
+def through_arrow(df: DataFrame, kernel: Callable[[Iterator[pa.RecordBatch]], Iterator[dict]], schema: str | StructType, rows: int = 1_000) -> DataFrame:
     """`mapInArrow` for kernels that yield column dictionaries; the Arrow schema follows from the Spark schema."""
     spark_schema = _parse_datatype_string(schema) if isinstance(schema, str) else schema
     arrow_schema = to_arrow_schema(spark_schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for columns in kernel(batches):
+        for columns in kernel(sliced(batches, rows)):
             yield pa.RecordBatch.from_arrays([pa.array(columns[f.name], type=f.type) for f in arrow_schema], schema=arrow_schema)
 
     return df.mapInArrow(run, spark_schema)

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_of, through_arrow
+from .common import sliced, text_of, through_arrow
 from .pieces import Memory
 
 SCORES = "doc_id bigint, p_content double, p_metadata double, p_quality double, kept boolean"
@@ -261,7 +261,7 @@ def keep_good(docs: DataFrame, model: Model) -> DataFrame:
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(model)
-        for batch in batches:
+        for batch in sliced(batches):
             texts, langs, sources, sizes = (batch.column(i).to_pylist() for i in at)
             good = scorer([t or "" for t in texts], langs, sources, sizes)[2] >= model.threshold
             yield batch.filter(pa.array(good))

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, named, text_of, through_arrow
+from .common import cut, named, sliced, text_of, through_arrow
 
 UNITS = "doc_id bigint, body bigint, start int, stop int, digest binary, again boolean"
 
@@ -101,7 +101,7 @@ def without_repeated_lines(docs: DataFrame, min_words: int = 5) -> DataFrame:
     at, n = docs.columns.index("text"), len(docs.columns)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in sliced(batches):
             texts, removed = batch.column(at).to_pylist(), batch.column(n).to_pylist()
             kept = [without(t, [(s["start"], s["stop"]) for s in r]) if r else t for t, r in zip(texts, removed, strict=True)]
             columns = list(batch.columns[:n])

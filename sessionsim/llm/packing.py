@@ -35,7 +35,7 @@ class WordEndTokens:
     library's ids. Texts with other characters or special strings go to the library whole.
     """
 
-    def __init__(self, path: str, limit: int = 700_000) -> None:
+    def __init__(self, path: str, limit: int = 400_000) -> None:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # a task has one core
         import tiktoken
         from tokenizers import Tokenizer
@@ -152,7 +152,7 @@ class SumOfSquares:
 _TOKENS: dict[str, WordEndTokens] = {}
 
 
-def pack(docs: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", limit: int = 700_000) -> DataFrame:
+def pack(docs: DataFrame, vocabulary: str, window: int = 2048, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", limit: int = 400_000) -> DataFrame:
     """The pieces of all documents and the window each lies in. `vocabulary` is a path that every executor can read."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:

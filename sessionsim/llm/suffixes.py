@@ -199,7 +199,7 @@ def _fingerprints(docs: DataFrame, length: int, buckets: int, together: int = 2_
     runs that hold those (kind 2), which need no further question."""
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
-        for batch in (b.slice(at, together) for b in batches for at in range(0, b.num_rows, together)):
+        for batch in batches:
             prints, places, which = [], [], []
             ids, parts = batch.column(0).to_numpy(), batch.column(2).to_numpy().astype(np.int32)
             for i, text in enumerate(batch.column(1).to_pylist()):
@@ -244,7 +244,7 @@ def _fingerprints(docs: DataFrame, length: int, buckets: int, together: int = 2_
             if out["bucket"]:
                 yield out
 
-    return through_arrow(docs, kernel, LISTS)
+    return through_arrow(docs, kernel, LISTS, together)
 
 
 def _shared(table: pa.Table) -> pa.Table:
