@@ -372,7 +372,7 @@ def _kept(texts: pa.Table, spans: pa.Table) -> pa.Table:
     return pa.table({"doc_id": texts["doc_id"], "n_bytes": pa.array(sizes, pa.int64()), "removed": pa.array(removed, spans_type), "kept": pa.array(kept, pa.binary())})
 
 
-def removed_spans(docs: DataFrame, length: int = 50, id_col: str = "doc_id", text_col: str = "text", bucket_chars: int = 8_000_000, shard_chars: int = 4_000_000) -> DataFrame:
+def removed_spans(docs: DataFrame, length: int = 50, id_col: str = "doc_id", text_col: str = "text", bucket_chars: int = 8_000_000, shard_chars: int = 1_000_000) -> DataFrame:
     """One row per document: doc_id, n_bytes, removed (array of start, stop in bytes), kept (the other bytes).
 
     Documents are dealt into parts of bounded size by a hash of their id; one exchange of the texts by part serves both passes over them.
