@@ -50,4 +50,4 @@ def topk(repo: Repository, params: ProblemParams, actions: int = 6, exclude: boo
 
 def vectors(repo: Repository, params: ProblemParams, actions: int = 6, keep: str = "TRUE") -> str:
     """The score of every prefix after the last action."""
-    return f"WITH {live_ctes(repo, actions, True, keep)},\n    {steps(repo.metric, params, actions)}\n    SELECT session_id, pos, round(v + 1e-9::DOUBLE, 6) AS score FROM v{actions}"
+    return f"WITH {live_ctes(repo, actions, True, keep)},\n    {steps(repo.metric, params, actions)}\n    SELECT session_id, pos, round(v + 2.718e-10::DOUBLE, 6) AS score FROM v{actions}"

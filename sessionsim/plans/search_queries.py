@@ -52,7 +52,7 @@ def prefix_vectors(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     spec = REPOSITORIES[name]
     repo, live = opened(spark, sf_dir, name)
     rows = repo.crossJoin(F.broadcast(scans.actions_of(live))).select("session_id", align.prefix_vector(F.col("actions"), F.col("payloads"), spec.metric, P).alias("vec"))
-    return topk.exploded(rows).select("session_id", F.col("prefix_len").alias("pos"), F.round(F.col("score") + F.lit(1e-9), 6).alias("score"))
+    return topk.exploded(rows).select("session_id", F.col("prefix_len").alias("pos"), F.round(F.col("score") + F.lit(2.718e-10), 6).alias("score"))
 
 
 LETTERS = {"phi": "abcAB", "psi": "ABabc"}
