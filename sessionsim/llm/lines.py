@@ -18,6 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import passages
 from .common import cut, named, sliced, text_of, through_arrow
 
 UNITS = "doc_id bigint, body bigint, start int, stop int, digest binary, again boolean"
@@ -110,3 +111,42 @@ def without_repeated_lines(docs: DataFrame, min_words: int = 5) -> DataFrame:
 
     cleaned = joined.select(*[F.col(f"`{c}`") for c in docs.columns], F.col("lines removed")).mapInArrow(kernel, docs.schema)
     return cleaned.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
+
+
+def without_both(text: str, spans: list[tuple[int, int]], inner: list[tuple[int, int]]) -> tuple[str, list[tuple[int, int]]]:
+    """A text without whole lines (spans) and passages (inner), and the offsets of all that went, joined; a line goes with its line break."""
+    gone, at, lost = {a for a, _ in spans}, 0, []
+    for line in text.split("\n"):
+        if at in gone and line:
+            lost.append((at, min(at + len(line) + 1, len(text))))
+        at += len(line) + 1
+    merged: list[list[int]] = []
+    for a, b in sorted(lost + inner):
+        if merged and a <= merged[-1][1]:
+            merged[-1][1] = max(b, merged[-1][1])
+        else:
+            merged.append([a, b])
+    if lost and merged and merged[-1][1] == len(text) and lost[-1][1] == len(text) and merged[-1][0] > 0 and text[merged[-1][0] - 1] == "\n":
+        merged[-1][0] -= 1  # the last line goes with the break before it
+    kept, at = [], 0
+    for a, b in merged:
+        kept.append(text[at:a])
+        at = b
+    return "".join(kept) + text[at:], [(a, b) for a, b in merged]
+
+
+def substring_dedup(docs: DataFrame, min_words: int = 1, length: int = 50, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per document: doc_id, text (what stays) and removed (array of start, stop in the original text), without repeated lines of `min_words` words
+    or more and repeated passages of `length` words or more inside lines."""
+    rows = named(docs, doc_id=id_col, text=text_col).select(F.col("doc_id").cast("bigint"), text_of().alias("text")).withColumn("body", F.xxhash64("text"))
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for batch in batches:
+            ids, texts, spans, windows = (c.to_pylist() for c in batch.columns)
+            inner = [passages.spans_of(t, w, length) if w else [] for t, w in zip(texts, windows, strict=True)]
+            pairs = [without_both(t, [(s["start"], s["stop"]) for s in x or []], y) if x or y else (t, []) for t, x, y in zip(texts, spans, inner, strict=True)]
+            yield {"doc_id": ids, "text": [t for t, _ in pairs], "removed": [[{"start": a, "stop": b} for a, b in x] for _, x in pairs]}
+
+    spans = removed_lines(rows, min_words).join(passages.repeated_windows(rows, length), ["doc_id", "body"], "full")
+    joined = rows.join(spans, ["doc_id", "body"], "left").select("doc_id", "text", "removed", "windows")
+    return through_arrow(joined, kernel, "doc_id bigint, text string, removed array<struct<start:int,stop:int>>")

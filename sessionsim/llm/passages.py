@@ -1,0 +1,93 @@
+"""Passages inside lines: runs of `length` words or more that an earlier document holds, whatever stands around them.
+
+A window of `length` words has as fingerprint the smallest hash among its runs of half as many words, so windows of equal words have equal fingerprints,
+and neighbouring windows mostly share one. Only windows whose fingerprint occurs in two documents are hashed and exchanged; of these, each one that a
+document with a smaller id also holds marks its words, and marked words go as one span of the original text.
+
+Words are compared in lower case; white space counts for nothing. Documents are compared as they were given, so the earliest document of a passage keeps it.
+A passage repeated inside one document only is left to `lines`.
+
+Defined cases: as in `lines`; a text of fewer than `length` words has no passage.
+"""
+
+from __future__ import annotations
+
+import re
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .common import cut, through_arrow
+from .suffixes import gram_hashes, sliding_minimum
+
+WORD = re.compile(r"\S+")
+
+
+def hashed(text: str) -> np.ndarray:
+    words = text.lower().split()
+    return np.fromiter((xxhash.xxh3_64_intdigest(w.encode("utf-8", "surrogatepass")) for w in words), dtype=np.uint64, count=len(words))
+
+
+def fingerprints(words: np.ndarray, length: int) -> np.ndarray:
+    """The fingerprint of the window at each word, as signed integers."""
+    size = (length + 1) // 2
+    if len(words) < length:
+        return np.zeros(0, dtype=np.int64)
+    return sliding_minimum(gram_hashes(words, size), length - size + 1).view(np.int64)
+
+
+def spans_of(text: str, starts: list[int], length: int) -> list[tuple[int, int]]:
+    """Offsets of the words that the windows at `starts` cover, joined where they meet."""
+    at = [m.span() for m in WORD.finditer(text)]
+    out: list[list[int]] = []
+    for s in sorted(starts):
+        if out and s <= out[-1][1]:
+            out[-1][1] = s + length
+        else:
+            out.append([s, s + length])
+    return [(at[a][0], at[b - 1][1]) for a, b in out]
+
+
+def repeated_windows(rows: DataFrame, length: int) -> DataFrame:
+    """doc_id, body, windows (their first words, by number) that a document with a smaller id also holds.
+
+    The first document of a fingerprint or window comes from an aggregate that combines before the exchange; the way back is a
+    join of two sides read from exchanges or tables of their own, so that adaptive execution splits hot keys.
+    """
+    known = rows.where("doc_id IS NOT NULL").select("doc_id", "body", "text")
+
+    def prints(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for batch in batches:
+            ids, bodies, found = [], [], []
+            for doc, body, text in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                own = np.unique(fingerprints(hashed(text), length))
+                ids.extend([doc] * len(own))
+                bodies.extend([body] * len(own))
+                found.append(own)
+            yield {"doc_id": ids, "body": bodies, "print": np.concatenate(found) if found else []}
+
+    printed = through_arrow(known, prints, "doc_id bigint, body bigint, print bigint")
+    shared = cut(printed.groupBy("print").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("print"))
+    chosen = printed.join(shared, "print").groupBy("doc_id", "body").agg(F.collect_set("print").alias("prints"))
+
+    def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for batch in batches:
+            ids, bodies, starts, found = [], [], [], []
+            for doc, body, text, prints in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                words = hashed(text)
+                at = np.flatnonzero(np.isin(fingerprints(words, length), np.array(prints, dtype=np.int64)))
+                ids.extend([doc] * len(at))
+                bodies.extend([body] * len(at))
+                starts.append(at)
+                found.append(gram_hashes(words, length)[at].view(np.int64))
+            yield {"doc_id": ids, "body": bodies, "at": np.concatenate(starts) if starts else [], "window": np.concatenate(found) if found else []}
+
+    asked = known.join(chosen, ["doc_id", "body"]).select("doc_id", "body", "text", "prints")
+    held = cut(through_arrow(asked, windows, "doc_id bigint, body bigint, at int, window bigint", rows=200))
+    first = cut(held.groupBy("window").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("window", "low"))
+    later = held.join(first, "window").where("doc_id > low")
+    return later.groupBy("doc_id", "body").agg(F.collect_set("at").alias("windows"))

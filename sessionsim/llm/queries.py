@@ -23,6 +23,14 @@ def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "text", F.col("n_removed").cast("bigint").alias("n_removed"), "removed_chars", spans.alias("removed_spans"))
 
 
+def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines of five words or more, and passages inside lines; `op1_line_dedup` is the part of it that its SQL defines."""
+    found = lines.substring_dedup(table(spark, sf_dir, "documents"), min_words=5)
+    gone = F.aggregate("removed", F.lit(0).cast("bigint"), lambda s, x: s + x["stop"] - x["start"])
+    spans = F.array_join(F.transform("removed", lambda s: F.concat_ws("-", s["start"].cast("string"), s["stop"].cast("string"))), " ")
+    return found.select("doc_id", "text", F.size("removed").cast("bigint").alias("n_removed"), gone.alias("removed_chars"), spans.alias("removed_spans"))
+
+
 def op2_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html.extract(table(spark, sf_dir, "pages"))
 
@@ -64,7 +72,7 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     f.__name__: f
     for f in (
-        op1_line_dedup, op2_main_text, op3_bpe_round_trip, op4_suffix_dedup, op5_exact_dedup,
+        op1_line_dedup, op1_substring_dedup, op2_main_text, op3_bpe_round_trip, op4_suffix_dedup, op5_exact_dedup,
         op6_token_counts, op7_near_dedup, op8_nearest, op9_quality, op10_packing,
     )
 } | {"pipeline": corpus_pipeline.run}
