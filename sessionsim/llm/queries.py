@@ -24,8 +24,8 @@ def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Lines of five words or more, and passages inside lines; `op1_line_dedup` is the part of it that its SQL defines."""
-    found = lines.substring_dedup(table(spark, sf_dir, "documents"), min_words=5)
+    """Every line that is not empty, and passages inside lines; `op1_line_dedup` is the part of it that its SQL defines."""
+    found = lines.substring_dedup(table(spark, sf_dir, "documents"))
     gone = F.aggregate("removed", F.lit(0).cast("bigint"), lambda s, x: s + x["stop"] - x["start"])
     spans = F.array_join(F.transform("removed", lambda s: F.concat_ws("-", s["start"].cast("string"), s["stop"].cast("string"))), " ")
     return found.select("doc_id", "text", F.size("removed").cast("bigint").alias("n_removed"), gone.alias("removed_chars"), spans.alias("removed_spans"))

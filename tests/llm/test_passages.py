@@ -67,3 +67,9 @@ def test_whole_lines_alone_come_out_as_from_line_dedup(spark, small):
 
 def test_registered(spark, small):
     assert registered.op1_substring_dedup(spark, small).count() == spark.read.parquet(f"{small}/documents.parquet").count()
+
+
+def test_registered_query_judges_short_lines(spark, tmp_path):
+    spark.createDataFrame([(1, "les.\nmine"), (2, "yours\nles."), (3, "日本語" * 30), (4, "日本語" * 30 + "\nx")], "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = registered.op1_substring_dedup(spark, str(tmp_path)).orderBy("doc_id").collect()
+    assert [(r.text, r.n_removed) for r in got] == [("les.\nmine", 0), ("yours", 1), ("日本語" * 30, 0), ("x", 1)]
