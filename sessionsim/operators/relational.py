@@ -7,12 +7,15 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import metrics
 from ..schemas import PROPS
 from ..sources.repositories import REPOSITORIES, read, sessionize, tokens, unpack
+from .state import cut
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -27,6 +30,12 @@ def query(sql: str) -> Callable:
     return keep
 
 
+def whole(f: Callable) -> Callable:
+    """A query over a whole table whose SQL, if any, is about a part of it only; tests hold it against brute force."""
+    QUERIES[f.__name__] = f
+    return f
+
+
 EVENTS_LONG = REPOSITORIES["events"].sql
 
 
@@ -129,6 +138,58 @@ def shared_action_sessions(spark: SparkSession, sf: str) -> DataFrame:
     return pairs.groupBy("left_id", "right_id").agg(F.count(F.lit(1)).alias("shared")).orderBy(F.desc("shared"), "left_id", "right_id").limit(20)
 
 
+def common_counts(left: list[list[str]], right: list[list[str]], width: int = 4096) -> np.ndarray:
+    """How many words each set on the left shares with each on the right, by products of 0/1 matrices over parts of the vocabulary."""
+    codes = pd.factorize(np.array([w for words in (*left, *right) for w in words], dtype=object))[0]
+    row = np.repeat(np.arange(len(left) + len(right)), [len(x) for x in (*left, *right)])
+    order = np.argsort(codes, kind="stable")
+    codes, row = codes[order], row[order]
+    out = np.zeros((len(left), len(right)), dtype=np.int64)
+    for at in range(0, int(codes[-1]) + 1 if len(codes) else 0, width):
+        some = slice(*np.searchsorted(codes, [at, at + width]))
+        block = np.zeros((len(left) + len(right), width), dtype=np.float32)
+        block[row[some], codes[some] - at] = 1
+        out += (block[: len(left)] @ block[len(left) :].T).astype(np.int64)
+    return out
+
+
+def best_pairs(left: pd.DataFrame, right: pd.DataFrame, k: int) -> pd.DataFrame:
+    """The k pairs left_id < right_id that share most words (one at least); of equal counts the smaller ids."""
+    counts = common_counts([list(x) for x in left["tokens"]], [list(x) for x in right["tokens"]])
+    a, b = left["session_id"].to_numpy(), right["session_id"].to_numpy()
+    counts[a[:, None] == b[None, :]] = 0
+    if len(counts.ravel()) > 2 * k:  # a pair stands twice where both sides are the same
+        bar = max(1, int(np.partition(counts.ravel(), -2 * k)[-2 * k]))
+    else:
+        bar = 1
+    i, j = np.nonzero(counts >= bar)
+    pairs = pd.DataFrame({"left_id": np.minimum(a[i], b[j]), "right_id": np.maximum(a[i], b[j]), "shared": counts[i, j]}).drop_duplicates()
+    return pairs.sort_values(["shared", "left_id", "right_id"], ascending=[False, True, True]).head(k)
+
+
+@whole
+def shared_action_sessions_all(spark: SparkSession, sf: str, k: int = 20, block: int = 512) -> DataFrame:
+    """The same over all words, however common: sets meet in pairs of blocks and each pair of blocks keeps its best pairs, so no word is joined with itself.
+
+    Sets smaller than the k-th best count among the largest ones cannot be in the answer and stay out.
+    """
+    words = REPOSITORIES["turns"].long(spark, sf).select("session_id", F.explode("payload.tokens").alias("token"))
+    sets = cut(words.where("token IS NOT NULL").groupBy("session_id").agg(F.collect_set("token").alias("tokens")))
+    largest = best_pairs(*[sets.orderBy(F.desc(F.size("tokens")), "session_id").limit(block // 2).toPandas()] * 2, k)
+    least = int(largest["shared"].min()) if len(largest) == k else 1
+    kept = sets.where(F.size("tokens") >= least)
+    blocks = max(1, -(-kept.count() // block))
+    own = F.pmod(F.xxhash64("session_id"), F.lit(blocks))
+    cells = kept.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), F.lit(blocks - 1).cast("bigint"))))
+    cells = cells.withColumn("low", F.least("own", "other")).withColumn("high", F.greatest("own", "other"))
+
+    def meet(frame: pd.DataFrame) -> pd.DataFrame:
+        return best_pairs(frame[frame["own"] == frame["low"]], frame[frame["own"] == frame["high"]], k)
+
+    pairs = cells.groupBy("low", "high").applyInPandas(meet, "left_id bigint, right_id bigint, shared bigint")
+    return pairs.orderBy(F.desc("shared"), "left_id", "right_id").limit(k)
+
+
 _CHORD = metrics.CHORD
 
 
