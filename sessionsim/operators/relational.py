@@ -208,7 +208,7 @@ def embedding_range_search(spark: SparkSession, sf: str) -> DataFrame:
 @query("""SELECT round(quantile_cont(d, 0.1) + 1e-9, 6) AS p10, round(quantile_cont(d, 0.5) + 1e-9, 6) AS p50, round(quantile_cont(d, 0.9) + 1e-9, 6) AS p90, count(*) AS pairs FROM
           (SELECT list_distance(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / 2 AS d FROM embeddings a, embeddings b WHERE a.vec_id < b.vec_id AND b.vec_id < 50)""")
 def embedding_cross_sample(spark: SparkSession, sf: str) -> DataFrame:
-    """Deciles of the distance between the actions of a stated sample."""
+    """Deciles of the distance between the actions of a stated sample, the vectors with ids below 50."""
     some = read(spark, sf, "embeddings").where("vec_id < 50").select("vec_id", F.col("embedding").cast("array<double>").alias("v"))
     other = some.select(F.col("vec_id").alias("other_id"), F.col("v").alias("w"))
     d = some.crossJoin(F.broadcast(other)).where("vec_id < other_id").select(_CHORD.column(F.col("v"), F.col("w")).alias("d"))
@@ -228,8 +228,19 @@ def last_view_before_purchase(spark: SparkSession, sf: str) -> DataFrame:
 @query("""SELECT a.user_id AS left_user, b.user_id AS right_user, count(*) AS n FROM events a JOIN events b ON a.event_type = b.event_type AND a.user_id < b.user_id
           AND b.ts BETWEEN a.ts - INTERVAL 1 HOUR AND a.ts + INTERVAL 1 HOUR WHERE a.user_id < 8 AND b.user_id < 8 GROUP BY 1, 2""")
 def coactive_users(spark: SparkSession, sf: str) -> DataFrame:
+    """The pairs among the first eight users, as the SQL defines them."""
+    return _coactive(read(spark, sf, "events").where("user_id < 8"))
+
+
+@whole
+def coactive_users_all(spark: SparkSession, sf: str) -> DataFrame:
+    """The pairs of all users."""
+    return _coactive(read(spark, sf, "events"))
+
+
+def _coactive(rows: DataFrame) -> DataFrame:
     """Interval join by hour buckets: each event meets the three hours around it, then the exact bound decides."""
-    events = read(spark, sf, "events").where("user_id < 8").select("user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    events = rows.select("user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
     hour = 3_600_000_000
     left = events.select(F.col("user_id").alias("left_user"), "event_type", F.col("us").alias("left_us"), F.floor(F.col("us") / hour).alias("bucket"))
     right = events.select(F.col("user_id").alias("right_user"), "event_type", F.col("us").alias("right_us"), F.explode(F.array(*[F.floor(F.col("us") / hour) + d for d in (-1, 0, 1)])).alias("bucket"))

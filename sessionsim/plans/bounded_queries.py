@@ -287,19 +287,23 @@ def method_choice(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def measure_comparison(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The session most similar to the live one by this measure, by time warping and by edit distance, over a few conversations."""
+    """The session most similar to the live one (the first) by this measure, by time warping and by edit distance, over all conversations."""
     from ..functions.others import edits, warping
     from ..operators.metricise import score_of
 
     spec = REPOSITORIES["turns"]
-    rows = [(r.session_id, [evaluate.plain(p) for p in r.payloads]) for r in spec.packed(spark, sf_dir).where("session_id < 20").orderBy("session_id").collect()]
-    live, rest = rows[0][1], rows[1:]
-    best = [
-        ("alignment", max(rest, key=lambda x: (score_of(live, x[1], spec.metric, P), -x[0]))[0]),
-        ("warping", min(rest, key=lambda x: (warping(live, x[1], spec.metric), x[0]))[0]),
-        ("edits", min(rest, key=lambda x: (edits(live, x[1], spec.metric), x[0]))[0]),
-    ]
-    return spark.createDataFrame(best, "measure string, session_id bigint")
+    packed = spec.packed(spark, sf_dir).select("session_id", "payloads")
+    first = packed.orderBy("session_id").first()
+    live = [evaluate.plain(p) for p in first.payloads]
+
+    def measures(payloads: list) -> tuple[float, float, float]:
+        other = [evaluate.plain(p) for p in payloads]
+        return float(score_of(live, other, spec.metric, P)), float(warping(live, other, spec.metric)), float(edits(live, other, spec.metric))
+
+    rest = packed.where(F.col("session_id") != first.session_id).withColumn("m", F.udf(measures, "alignment double, warping double, edits double")("payloads"))
+    best = rest.agg(F.max(F.struct("m.alignment", -F.col("session_id"))).alias("a"), F.min(F.struct("m.warping", "session_id")).alias("w"), F.min(F.struct("m.edits", "session_id")).alias("e")).first()
+    found = [("alignment", -best.a[1]), ("warping", best.w[1]), ("edits", best.e[1])] if best.a else []
+    return spark.createDataFrame(found, "measure string, session_id bigint")
 
 
 def sweep_answers(spark: SparkSession, sf_dir: str, beta: float, delta: float, k: int) -> DataFrame:

@@ -63,10 +63,20 @@ def sql_align_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def sql_prefixes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Prefixes of up to five tags, as the SQL defines them."""
+    return _prefixes(spark, sf_dir, "WHERE pos <= 5")
+
+
+def sql_prefixes_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All prefixes."""
+    return _prefixes(spark, sf_dir)
+
+
+def _prefixes(spark: SparkSession, sf_dir: str, scope: str = "") -> DataFrame:
     """Prefixes of page tag sequences by lateral table function."""
     sql_functions.register(spark)
     sql_functions.register_views(spark, sf_dir)
-    return spark.sql("""WITH p AS (SELECT session_id, transform(array_sort(collect_list(struct(pos, payload))), x -> x.payload) AS tags FROM repo_tags WHERE pos <= 5 GROUP BY session_id)
+    return spark.sql(f"""WITH p AS (SELECT session_id, transform(array_sort(collect_list(struct(pos, payload))), x -> x.payload) AS tags FROM repo_tags {scope} GROUP BY session_id)
         SELECT p.session_id, f.prefix_len, array_join(f.prefix, '>') AS prefix FROM p, LATERAL prefixes_of(p.tags) f""")
 
 
@@ -90,7 +100,7 @@ def generated_source(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (
-        stream_daily_counts, stream_sliding_counts, stream_session_windows, stream_live_actions, stream_enriched, stream_followed_by, sql_align_scores, sql_align_trace, sql_prefixes, sql_topk_merge, generated_profile, generated_source,
+        stream_daily_counts, stream_sliding_counts, stream_session_windows, stream_live_actions, stream_enriched, stream_followed_by, sql_align_scores, sql_align_trace, sql_prefixes, sql_prefixes_all, sql_topk_merge, generated_profile, generated_source,
     )}
 
 
