@@ -2,8 +2,9 @@
 
 Documents branch by the tokens (shingle hashes) that are smallest under hash functions chosen by tree and level: at each node a document goes to one child
 for each of `branch` functions, so two documents of similarity s part at a node with probability (1 - s) ** branch only. A node
-that is small is compared exhaustively; a larger one branches again. Several independent trees bring the recall up: at similarity 0.75 one tree
-finds a pair with probability 0.89 or more, six trees miss it with probability 2e-6 or less.
+that is small is compared exhaustively; a larger one branches again. All nodes of a level share their functions, so at similarity 0.75 a pair whose nodes
+stay large survives the three levels of one tree with probability (1 - 0.25 ** 2) ** 3 = 0.824. Several independent trees bring the recall up: six miss it with
+probability 3e-5.
 
 Equal sets form one class beforehand, and only class representatives enter the trees. A node that is still large at the last level holds documents that
 are alike nearly for certain; it is compared exactly all the same: first all with a pivot and within blocks, then, once the components
