@@ -36,22 +36,33 @@ def text_of(column: str = "text") -> Column:
     return F.coalesce(F.col(column).cast("string"), F.lit(""))
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Cut the lineage: write a table into the shared folder of the session and read it back. It is deleted when the driver ends.
-
-    A table rather than a checkpoint, since plans over it start from its true size and can prune its columns. Only a session without a
-    checkpoint folder (a test) gets one of its own.
-    """
-    spark = df.sparkSession
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share. Only a session whose executors run on the driver's machine gets one of its own where none is set."""
     held = spark.sparkContext._jsc.sc().getCheckpointDir()
     base = spark.conf.get("spark.checkpoint.dir", None) or (held.get() if held.isDefined() else None)
     if base is None:
+        if not spark.sparkContext.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         base = tempfile.mkdtemp(prefix="checkpoint")
         spark.sparkContext.setCheckpointDir(base)
-    path = f"{base}/cut-{uuid.uuid4()}"
-    df.write.parquet(path)
+    return base
+
+
+def gone_with(spark: SparkSession, path: str) -> None:
+    """A path that goes when the driver ends."""
     place = spark._jvm.org.apache.hadoop.fs.Path(path)
     place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Cut the lineage: write a table into the shared folder of the session and read it back. It is deleted when the driver ends.
+
+    A table rather than a checkpoint, since plans over it start from its true size and can prune its columns.
+    """
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/cut-{uuid.uuid4()}"
+    df.write.parquet(path)
+    gone_with(spark, path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -5,9 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-import corpus_pipeline  # at the top of the repository, part of this subpackage
-
-from . import bpe, cotrain, counts, exact, forest, html, lines, near, packing, suffixes
+from . import bpe, cotrain, counts, exact, forest, html, lines, near, packing, pipeline, suffixes
 from .common import table
 
 
@@ -17,14 +15,7 @@ def _vocabulary(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
-def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = lines.line_dedup(table(spark, sf_dir, "documents"))
-    spans = F.array_join(F.transform("removed", lambda s: F.concat_ws("-", s["start"].cast("string"), s["stop"].cast("string"))), " ")
-    return found.select("doc_id", "text", F.col("n_removed").cast("bigint").alias("n_removed"), "removed_chars", spans.alias("removed_spans"))
-
-
 def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every line that is not empty, and passages inside lines; `op1_line_dedup` is the part of it that its SQL defines."""
     found = lines.substring_dedup(table(spark, sf_dir, "documents"))
     gone = F.aggregate("removed", F.lit(0).cast("bigint"), lambda s, x: s + x["stop"] - x["start"])
     spans = F.array_join(F.transform("removed", lambda s: F.concat_ws("-", s["start"].cast("string"), s["stop"].cast("string"))), " ")
@@ -72,23 +63,33 @@ def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     f.__name__: f
     for f in (
-        op1_line_dedup, op1_substring_dedup, op2_main_text, op3_bpe_round_trip, op4_suffix_dedup, op5_exact_dedup,
+        op1_substring_dedup, op2_main_text, op3_bpe_round_trip, op4_suffix_dedup, op5_exact_dedup,
         op6_token_counts, op7_near_dedup, op8_nearest, op9_quality, op10_packing,
     )
-} | {"pipeline": corpus_pipeline.run}
+} | {"pipeline": pipeline.run}
 
 SQL = {
-    "op1_line_dedup": """
-        WITH d AS (SELECT doc_id, coalesce(text, '') AS text, string_split(coalesce(text, ''), chr(10)) AS parts FROM documents),
-             u AS (SELECT doc_id, unnest(parts) AS line, unnest(range(1, len(parts) + 1)) AS pos FROM d),
-             o AS (SELECT doc_id, line, pos, sum(length(line) + 1) OVER (PARTITION BY doc_id ORDER BY pos) - length(line) - 1 AS start,
-                          trim(regexp_replace(lower(line), '\\s+', ' ', 'g')) AS norm FROM u),
-             j AS (SELECT *, len(string_split(norm, ' ')) >= 5 AS judged,
-                          row_number() OVER (PARTITION BY norm ORDER BY doc_id, pos) > 1 AND len(string_split(norm, ' ')) >= 5 AS gone FROM o)
-        SELECT doc_id, coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (WHERE NOT gone), '') AS text, count(*) FILTER (WHERE gone) AS n_removed,
-               coalesce(sum(length(line)) FILTER (WHERE gone), 0)::BIGINT AS removed_chars,
-               coalesce(string_agg((start::BIGINT)::VARCHAR || '-' || (start + length(line))::BIGINT::VARCHAR, ' ' ORDER BY pos) FILTER (WHERE gone), '') AS removed_spans
-        FROM j GROUP BY doc_id
+    "op1_substring_dedup": """
+        WITH d AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),
+             p AS (SELECT doc_id, regexp_extract(text, '^[\\x20\\x09-\\x0D]*') AS head, regexp_extract_all(text, '[^\\x20\\x09-\\x0D]+[\\x20\\x09-\\x0D]*') AS parts FROM d),
+             u AS (SELECT doc_id, length(head) AS lead, unnest(parts) AS part, unnest(range(1, len(parts) + 1)) AS pos FROM p),
+             w AS (SELECT doc_id, pos, part, lower(regexp_extract(part, '^[^\\x20\\x09-\\x0D]+')) AS word, lead + sum(length(part)) OVER (PARTITION BY doc_id ORDER BY pos) - length(part) AS start,
+                          sum(length(part) - length(replace(part, chr(10), ''))) OVER (PARTITION BY doc_id ORDER BY pos ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS line FROM u),
+             l AS (SELECT doc_id, coalesce(line, 0) AS line, string_agg(word, ' ' ORDER BY pos) AS norm, count(*) AS n, min(pos) AS head_pos FROM w GROUP BY 1, 2),
+             e AS (SELECT *, row_number() OVER (PARTITION BY norm ORDER BY doc_id, head_pos) > 1 AS again FROM l),
+             i AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY head_pos) - row_number() OVER (PARTITION BY doc_id, again ORDER BY head_pos) AS island FROM e),
+             r AS (SELECT doc_id, line, again AND sum(n) OVER (PARTITION BY doc_id, again, island) >= 25 AS gone FROM i),
+             x AS (SELECT doc_id, pos, list(word) OVER f AS words FROM w WINDOW f AS (PARTITION BY doc_id ORDER BY pos ROWS BETWEEN CURRENT ROW AND 49 FOLLOWING)),
+             y AS (SELECT doc_id, pos, md5(array_to_string(words, ' ')) AS h FROM x WHERE len(words) = 50),
+             z AS (SELECT doc_id, pos, min(doc_id) OVER (PARTITION BY h) < doc_id AS held FROM y),
+             c AS (SELECT w.*, r.gone OR coalesce(bool_or(z.held) OVER (PARTITION BY w.doc_id ORDER BY w.pos ROWS BETWEEN 49 PRECEDING AND CURRENT ROW), false) AS gone
+                   FROM w JOIN r ON r.doc_id = w.doc_id AND r.line = coalesce(w.line, 0) LEFT JOIN z ON z.doc_id = w.doc_id AND z.pos = w.pos),
+             g AS (SELECT *, pos - row_number() OVER (PARTITION BY doc_id, gone ORDER BY pos) AS span FROM c),
+             s AS (SELECT doc_id, min(start)::BIGINT AS a, max(start + length(part))::BIGINT AS b FROM g WHERE gone GROUP BY doc_id, span),
+             t AS (SELECT doc_id, count(*) AS n_removed, sum(b - a)::BIGINT AS removed_chars, string_agg(a::VARCHAR || '-' || b::VARCHAR, ' ' ORDER BY a) AS removed_spans FROM s GROUP BY doc_id),
+             k AS (SELECT doc_id, string_agg(part, '' ORDER BY pos) FILTER (WHERE NOT gone) AS kept FROM g GROUP BY doc_id)
+        SELECT p.doc_id, p.head || coalesce(k.kept, '') AS text, coalesce(n_removed, 0) AS n_removed, coalesce(removed_chars, 0) AS removed_chars, coalesce(removed_spans, '') AS removed_spans
+        FROM p LEFT JOIN k USING (doc_id) LEFT JOIN t USING (doc_id)
     """,
     "op5_exact_dedup": """
         WITH t AS (SELECT doc_id, coalesce(text, '') AS text FROM documents),

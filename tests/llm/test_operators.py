@@ -175,41 +175,50 @@ def test_exact_dedup(awkward, empty, keep, weak):
     assert kept.columns == awkward.columns and kept.count() == len(groups)
 
 
-def naive_lines(rows, min_words=5):
-    first = {}
+def naive_repeats(rows, run_words=25, length=50):
+    """str(id), text, removed spans of every row, from the definition: words in repeated runs of lines and in repeated windows go with the white space after them."""
+    word = re.compile(r"([^\x20\x09-\x0D]+)[\x20\x09-\x0D]*")
+    lines, windows = {}, {}
+    cut_up = []
     for i, t in rows:
-        for line in t.split("\n"):
-            key = " ".join(line.lower().split())
-            if i is not None and len(key.split()) >= min_words:
-                first[key] = min(first.get(key, i), i)
+        found = list(word.finditer(t))
+        words = [m[1].lower() for m in found]
+        per_line = [list(g) for g in ([n for n, m in enumerate(found) if t.count("\n", 0, m.start()) == k] for k in range(t.count("\n") + 1)) if g] if len(t) < 20_000 or "\n" in t else [list(range(len(found)))]
+        cut_up.append((i, t, found, words, per_line))
+        if i is not None:
+            for g in per_line:
+                key = tuple(words[n] for n in g)
+                lines[key] = min(lines.get(key, i), i)
+            for n in range(len(words) - length + 1):
+                key = tuple(words[n : n + length])
+                windows[key] = min(windows.get(key, i), i)
     out = []
-    for i, t in rows:
-        kept, seen, gone = [], set(), 0
-        for line in t.split("\n"):
-            key = " ".join(line.lower().split())
-            if i is not None and len(key.split()) >= min_words:
-                if first[key] < i or key in seen:
-                    gone += 1
-                    continue
-                seen.add(key)
-            kept.append(line)
-        out.append((str(i), "\n".join(kept), gone))
+    for i, t, found, words, per_line in cut_up:
+        gone, run, seen = set(), [], set()
+        for g in [*per_line, None] if i is not None else []:
+            key = tuple(words[n] for n in g) if g else None
+            if g and (lines[key] < i or key in seen):
+                run += g
+            else:
+                gone |= set(run) if len(run) >= run_words else set()
+                run = []
+            seen.add(key)
+        for n in range(len(words) - length + 1) if i is not None else []:
+            if windows[tuple(words[n : n + length])] < i:
+                gone |= set(range(n, n + length))
+        spans = []
+        for n in sorted(gone):
+            if spans and spans[-1][1] == found[n].start():
+                spans[-1][1] = found[n].end()
+            else:
+                spans.append([found[n].start(), found[n].end()])
+        kept, at = "", 0
+        for x, y in spans:
+            kept, at = kept + t[at:x], y
+        out.append((str(i), kept + t[at:], [tuple(s) for s in spans]))
     return sorted(out)
 
 
-def test_line_dedup(awkward, empty, docs):
-    for df in (awkward, docs):
-        got = lines.line_dedup(df).collect()
-        assert sorted((str(r.doc_id), r.text, r.n_removed) for r in got) == naive_lines(texts(df))
-        source = {r.doc_id: r.text for r in df.select("doc_id", "text").collect()}
-        for r in got:
-            for s in r.removed:
-                assert len(source[r.doc_id][s.start : s.stop].split()) >= 5
-        cleaned = lines.without_repeated_lines(df)
-        assert cleaned.columns == df.columns and sorted((str(r.doc_id), r.text) for r in cleaned.collect()) == sorted((str(r.doc_id), r.text) for r in got)
-    assert lines.line_dedup(empty).count() == 0
-
-
 def naive_spans(rows, length=50):
     first = {}
     for i, t in rows:

@@ -1,75 +1,69 @@
-"""Passages inside lines, against brute force over all windows."""
+"""Substring dedup: repeated runs of lines, and passages wherever they stand, against brute force over all lines and windows."""
 
-from sessionsim.llm import lines, passages
-from sessionsim.llm import queries as registered
-from test_operators import naive_lines, texts
+import numpy as np
+import pytest
+
+from sessionsim.llm import lines, words
+from test_operators import AWKWARD, SCHEMA, naive_repeats, texts
 
 RUN = " ".join(f"w{i}" for i in range(60))
+LINE = " ".join(f"line{i}" for i in range(26))
+SHORT = [f"short line number {i} of seven words" for i in range(6)]
 ROWS = [
     (1, f"opening words {RUN} and an ending of its own\nsame line of five words\nles."), (2, f"other start\nquite another {RUN.upper()} tail\nles.\nx"), (3, "head " + RUN.replace(" ", "\n", 30)),
-    (4, " ".join(RUN.split()[:49])), (5, "same line of five words\nless\n" + " ".join(RUN.split()[5:55])), (None, RUN), (6, None), (7, ""),
-    (8, "日本語" * 30 + "\nkeeps this"), (9, "日本語" * 30),
+    (4, " ".join(RUN.split()[:49])), (5, "same line of five words\nless\n" + " ".join(RUN.split()[5:55])), (None, RUN), (None, LINE), (6, None), (7, ""),
+    (8, LINE), (9, f"{LINE}\nkept {LINE}\n \t{LINE.title()}  \nend"), (9, f"{LINE}\n{LINE}"), (10, "\n".join(SHORT)), (11, "a\n" + "\n\n".join(SHORT[:4]) + "\nb"), (12, "\n".join(SHORT[:3]) + "\nc\n" + "\n".join(SHORT[3:])),
+    (13, "\n".join([SHORT[5], "own words"] + [SHORT[0]] * 5)), (14, "日本語" * 30 + "\nkeeps this"), (15, "日本語" * 30), (16, f"{RUN} {RUN}\u00a0{RUN}"), (17, "İ " + RUN.replace("w", "İ")), (18, "x" * 3_000_000 + f" {RUN}"),
 ]
 
 
-def naive(rows, min_words=1, length=50):
-    first, line_first = {}, {}
-    for i, t in rows:
-        if i is not None:
-            words = t.lower().split()
-            for a in range(len(words) - length + 1):
-                key = tuple(words[a : a + length])
-                first[key] = min(first.get(key, i), i)
-            for line in t.split("\n"):
-                key = tuple(line.lower().split())
-                if len(key) >= min_words:
-                    line_first[key] = min(line_first.get(key, i), i)
-    out = []
-    for i, t in rows:
-        inner, words, at, gone, seen = [False] * len(t), list(passages.WORD.finditer(t)), 0, [], set()
-        for a in range(len(words) - length + 1):
-            if i is not None and first[tuple(w.group().lower() for w in words[a : a + length])] < i:
-                inner[words[a].start() : words[a + length - 1].end()] = [True] * (words[a + length - 1].end() - words[a].start())
-        left = []  # characters, without lines that go whole
-        for number, line in enumerate(t.split("\n")):
-            key = tuple(line.lower().split())
-            whole = i is not None and len(key) >= min_words and (line_first[key] < i or key in seen)
-            seen.add(key)
-            left.append((whole, "".join(c for c, g in zip(line, inner[at : at + len(line)]) if not g), at + len(line) < len(t) and not inner[at + len(line)]))
-            at += len(line) + 1
-        out.append((str(i), "".join(x for w, x, _ in left if not w).split(), [x.split() for w, x, _ in left if not w and x.split()]))
-    return sorted((i, words) for i, words, _ in out)
+def got(df, **options):
+    return sorted((str(r.doc_id), r.text, [(s.start, s.stop) for s in r.removed]) for r in lines.substring_dedup(df, **options).collect())
 
 
-def test_passages_inside_lines_and_short_lines_go(spark, small):
+@pytest.mark.parametrize("options", [{}, {"run_words": 1}, {"run_words": 10**6}, {"length": 7}, {"length": 10**6, "run_words": 5}])
+def test_equals_brute_force(spark, small, options):
     frame = spark.createDataFrame(ROWS, "doc_id bigint, text string")
     docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text")
     for df in (frame, docs):
-        got = lines.substring_dedup(df).collect()
-        assert sorted((str(r.doc_id), "".join(r.text.split())) for r in got) == sorted((i, "".join(w)) for i, w in naive(texts(df)))
-        source = {r.doc_id: r.text or "" for r in df.collect()}
-        for r in got:
-            if r.doc_id is not None:
-                at, kept = 0, ""
-                for s in r.removed:
-                    kept, at = kept + source[r.doc_id][at : s.start], s.stop
-                assert kept + source[r.doc_id][at:] == r.text
-    by = {r.doc_id: r.text for r in lines.substring_dedup(frame).collect()}
-    assert by[2] == "other start\nquite another  tail\nx" and by[3] == "head " and by[9] == "" and by[4] == ROWS[3][1]
-    assert lines.substring_dedup(frame.limit(0)).count() == 0
+        assert got(df, **options) == naive_repeats(texts(df), **options)
+
+
+def test_defined_cases(spark):
+    frame = spark.createDataFrame(ROWS, "doc_id bigint, text string")
+    by = {(i, t) for i, t, _ in got(frame)}
+    assert ("2", "other start\nquite another tail\nles.\nx") in by and ("3", "head ") in by and ("4", ROWS[3][1]) in by and ("None", RUN) in by
+    assert ("11", "a\nb") in by and ("12", ROWS[14][1]) in by  # four short lines in a row are a block, three are not
+    assert got(frame.limit(0)) == []
 
 
-def test_whole_lines_alone_come_out_as_from_line_dedup(spark, small):
-    docs = spark.read.parquet(f"{small}/documents.parquet")
-    got = lines.substring_dedup(docs, min_words=5, length=10**6)
-    assert sorted((str(r.doc_id), r.text) for r in got.collect()) == [(i, t) for i, t, _ in naive_lines(texts(docs))]
+def test_columns_travel_whatever_their_names(spark):
+    clash = "doc_id bigint, text string, n_chars int, body string, `lines` int, windows int, row string, `lines hash` int, `a.b` int"
+    frame = spark.createDataFrame([(i, t, -1, "b", 1, 2, "r", 3, 4) for i, t in ROWS], clash)
+    out = lines.without_repeats(frame)
+    assert out.columns == frame.columns
+    rows = out.collect()
+    assert sorted((str(r.doc_id), r.text) for r in rows) == [(i, t) for i, t, _ in naive_repeats(texts(frame))]
+    assert all(r.n_chars == len(r.text) and r[3:] == ("b", 1, 2, "r", 3, 4) for r in rows)
+    assert lines.without_repeats(spark.createDataFrame([], SCHEMA)).count() == 0
 
 
-def test_registered(spark, small):
-    assert registered.op1_substring_dedup(spark, small).count() == spark.read.parquet(f"{small}/documents.parquet").count()
+def test_awkward_rows(spark):
+    frame = spark.createDataFrame([(i, t) for i, t in AWKWARD], "doc_id bigint, text string")
+    assert got(frame) == naive_repeats(texts(frame))
 
 
-def test_registered_query_judges_short_lines(spark, tmp_path):
-    spark.createDataFrame([(1, "les.\nmine"), (2, "yours\nles."), (3, "日本語" * 30), (4, "日本語" * 30 + "\nx")], "doc_id bigint, text string").write.parquet(str(tmp_path / "documents.parquet"))
-    got = registered.op1_substring_dedup(spark, str(tmp_path)).orderBy("doc_id").collect()
-    assert [(r.text, r.n_removed) for r in got] == [("les.\nmine", 0), ("yours", 1), ("日本語" * 30, 0), ("x", 1)]
+def test_word_hashes_do_not_depend_on_place_or_block():
+    rng = np.random.default_rng(1)
+    texts_ = [" ".join("".join(rng.choice(list("abé日 \n\tZ"), size=rng.integers(0, 9))) for _ in range(rng.integers(0, 40))) for _ in range(60)] + ["", " ", "x" * 70_000]
+    whole, cut_up = words.Words.of(texts_), words.Words.of(texts_, block=16)
+    assert (whole.hashes == cut_up.hashes).all()
+    split = [t.encode().lower().split() if t.isascii() else [w for w in __import__("re").split("[\x20\x09-\x0D]+", t.lower()) if w] for t in texts_]
+    split = [[w.decode() if isinstance(w, bytes) else w for w in s] for s in split]
+    assert [len(s) for s in split] == np.diff(whole.starts).tolist()
+    flat = [w for s in split for w in s]
+    number = {}
+    for w, h in zip(flat, whole.hashes.tolist(), strict=True):
+        assert number.setdefault(w, h) == h
+    assert len(set(number.values())) == len(number)
+    assert [i for i, s in enumerate(split) for _ in s] == whole.text.tolist()

@@ -1,7 +1,7 @@
 """The corpus pipeline, stage by stage, against brute force on what the stage before kept."""
 
 import corpus_pipeline
-from test_operators import naive_components, naive_lines, texts
+from test_operators import naive_components, naive_repeats, texts
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -26,7 +26,7 @@ def test_stages(spark, small):
     assert {r.doc_id for r in distinct.collect()} == set(first.values())
     components = naive_components(texts(distinct))
     assert {r.doc_id for r in apart.collect()} == {i for i, (_, c) in components.items() if i == c}
-    assert sorted((str(r.doc_id), r.text) for r in lined.collect()) == [(i, t) for i, t, _ in naive_lines(texts(apart))]
+    assert sorted((str(r.doc_id), r.text) for r in lined.collect()) == [(i, t) for i, t, _ in naive_repeats(texts(apart))]
     assert all(r.n_chars == len(r.text) for r in lined.collect())
     assert {r.doc_id for r in packed.collect()} == {r.doc_id for r in lined.collect()}
 
@@ -46,6 +46,9 @@ def test_awkward_and_empty_tables(spark, small):
             assert (docs.count() >= least) if least else not docs.count()
             if name != "packing":
                 assert docs.columns == columns
+            if name == "substring dedup" and least:
+                assert sorted((str(r.doc_id), r.text) for r in docs.collect()) == [(i, t) for i, t, _ in naive_repeats(before)]
+            before = texts(docs) if name == "near-dedup" else None
             if name == "exact dedup" and least:
                 kept = [(r.doc_id, r.text) for r in docs.collect()]
                 assert len({t for _, t in kept}) == len(kept) and all(t is not None for _, t in kept)
