@@ -10,12 +10,16 @@ from collections.abc import Sequence
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 
 class ActionMetric:
-    """Distance of two payloads. `column` compares payload columns, `sql` gives the oracle's expression, `block` a matrix for Python payloads."""
+    """Distance of two payloads. `column` compares payload columns, `sql` gives the oracle's expression, `block` a matrix for Python payloads.
+
+    `pack` turns many payloads (a list, or an Arrow array straight from a table) into arrays once, and `gaps` compares one payload with any of them.
+    """
 
     def column(self, a: Column, b: Column) -> Column:
         raise NotImplementedError
@@ -26,10 +30,40 @@ class ActionMetric:
     def block(self, xs: Sequence, ys: Sequence) -> np.ndarray:
         raise NotImplementedError
 
+    def pack(self, items: Sequence | pa.Array) -> object:
+        return items.to_pylist() if isinstance(items, pa.Array) else list(items)
+
+    def gaps(self, query: object, packed: object, some: np.ndarray) -> np.ndarray:
+        """Distances from one payload to the packed ones of the numbers `some`."""
+        return self.block([query], [packed[i] for i in some])[0] if len(some) else np.zeros(0)
+
     def similarity(self, a: Column, b: Column) -> Column:
         return F.lit(1.0) - self.column(a, b)
 
 
+def _coded(values: Sequence | pa.Array) -> tuple[np.ndarray, dict]:
+    """Numbers of values, and the number of each value."""
+    if isinstance(values, pa.Array):
+        held = values.dictionary_encode(null_encoding="encode")
+        return held.indices.to_numpy(zero_copy_only=False).astype(np.int64), {v: i for i, v in enumerate(held.dictionary.to_pylist())}
+    known: dict = {}
+    return np.array([known.setdefault(v, len(known)) for v in values], dtype=np.int64), known
+
+
+def _numbers(values: Sequence | pa.Array) -> np.ndarray:
+    return values.cast(pa.float64()).to_numpy(zero_copy_only=False) if isinstance(values, pa.Array) else np.array(values, dtype=float)
+
+
+def _field(items: Sequence | pa.Array, name: str) -> Sequence | pa.Array:
+    return items.field(name) if isinstance(items, pa.Array) else [x[name] for x in items]
+
+
+def _matrix(items: Sequence | pa.Array) -> np.ndarray:
+    if not len(items):
+        return np.zeros((0, 1))
+    return (_numbers(items.flatten()) if isinstance(items, pa.Array) else np.array(list(items), dtype=float)).reshape(len(items), -1)
+
+
 def similarity(metric: ActionMetric, a: Column, b: Column) -> Column:
     """1 minus the distance."""
     return metric.similarity(a, b)
@@ -53,6 +87,12 @@ class Discrete(ActionMetric):
     def block(self, xs: Sequence, ys: Sequence) -> np.ndarray:
         return _unequal(xs, ys)
 
+    def pack(self, items: Sequence | pa.Array) -> object:
+        return _coded(items)
+
+    def gaps(self, query: object, packed: object, some: np.ndarray) -> np.ndarray:
+        return (packed[0][some] != packed[1].get(query, -1)).astype(float)
+
 
 class LetterCase(ActionMetric):
     """Letters: 0 equal, 0.5 in the other case, 0.9 another letter of one case, 1 else."""
@@ -109,6 +149,16 @@ class WeightedMix(ActionMetric):
             total += p.weight * d
         return total
 
+    def pack(self, items: Sequence | pa.Array) -> object:
+        return [_coded(_field(items, p.name)) if p.span is None else _numbers(_field(items, p.name)) for p in self.parts]
+
+    def gaps(self, query: object, packed: object, some: np.ndarray) -> np.ndarray:
+        total = np.zeros(len(some))
+        for p, held in zip(self.parts, packed, strict=True):
+            d = (held[0][some] != held[1].get(query[p.name], -1)) if p.span is None else np.minimum(np.abs(held[some] - float(query[p.name])) / p.span, 1.0)
+            total += p.weight * d
+        return total
+
 
 class Jaccard(ActionMetric):
     """1 minus intersection over union of two sets of strings; two empty sets are equal."""
@@ -126,6 +176,29 @@ class Jaccard(ActionMetric):
         one = lambda a, b: 1 - len(a & b) / len(a | b) if a or b else 0.0
         return np.array([[one(a, b) for b in vs] for a in us]).reshape(len(us), len(vs))
 
+    def pack(self, items: Sequence | pa.Array) -> object:
+        if isinstance(items, pa.Array):
+            flat, sizes = items.flatten(), np.diff(items.offsets.to_numpy())
+        else:
+            sets = [frozenset(x) for x in items]
+            flat, sizes = [w for x in sets for w in x], np.array([len(x) for x in sets], dtype=np.int64)
+        codes, number = _coded(flat)
+        if isinstance(items, pa.Array):  # a word counts once
+            pairs = np.unique(np.stack([np.repeat(np.arange(len(sizes)), sizes), codes]), axis=1)
+            codes, sizes = pairs[1], np.bincount(pairs[0], minlength=len(sizes))
+        return codes, np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64), number
+
+    def gaps(self, query: object, packed: object, some: np.ndarray) -> np.ndarray:
+        codes, at, number = packed
+        asked = frozenset(query)
+        hit = np.zeros(len(number) + 1)
+        hit[[number[w] for w in asked if w in number]] = 1
+        sizes = (at[1:] - at[:-1])[some]
+        place = np.repeat(at[:-1][some] - (np.cumsum(sizes) - sizes), sizes) + np.arange(int(sizes.sum()))
+        both = np.bincount(np.repeat(np.arange(len(some)), sizes), weights=hit[codes[place]], minlength=len(some))
+        union = sizes + len(asked) - both
+        return np.where(union > 0, 1 - both / np.maximum(union, 1), 0.0)
+
 
 class FieldMix(ActionMetric):
     """Weighted sum of other metrics, each on a field of a struct."""
@@ -146,6 +219,12 @@ class FieldMix(ActionMetric):
     def block(self, xs: Sequence, ys: Sequence) -> np.ndarray:
         return sum(w * m.block([x[n] for x in xs], [y[n] for y in ys]) for n, (w, m) in self.fields.items())
 
+    def pack(self, items: Sequence | pa.Array) -> object:
+        return {n: m.pack(_field(items, n)) for n, (_, m) in self.fields.items()}
+
+    def gaps(self, query: object, packed: object, some: np.ndarray) -> np.ndarray:
+        return sum(w * m.gaps(query[n], packed[n], some) for n, (w, m) in self.fields.items())
+
 
 class Euclid(ActionMetric):
     """Euclidean distance over `scale`: 1 for points in a box of diameter 1, 2 for unit vectors."""
@@ -166,6 +245,13 @@ class Euclid(ActionMetric):
             return np.sqrt(((x[:, None, :] - y[None, :, :]) ** 2).sum(axis=2)) / self.scale
         return np.sqrt(np.maximum((x**2).sum(1)[:, None] + (y**2).sum(1)[None, :] - 2 * x @ y.T, 0)) / self.scale
 
+    def pack(self, items: Sequence | pa.Array) -> object:
+        return _matrix(items)
+
+    def gaps(self, query: object, packed: object, some: np.ndarray) -> np.ndarray:
+        apart = packed[some] - np.asarray(query, dtype=float)
+        return np.sqrt(np.einsum("ij,ij->i", apart, apart)) / self.scale
+
 
 class Angular(ActionMetric):
     """Angle over pi; one minus the cosine would be no metric."""
@@ -183,6 +269,14 @@ class Angular(ActionMetric):
         x, y = x / np.linalg.norm(x, axis=1, keepdims=True), y / np.linalg.norm(y, axis=1, keepdims=True)
         return np.arccos(np.clip(x @ y.T, -1, 1)) / np.pi
 
+    def pack(self, items: Sequence | pa.Array) -> object:
+        x = _matrix(items)
+        return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+    def gaps(self, query: object, packed: object, some: np.ndarray) -> np.ndarray:
+        q = np.asarray(query, dtype=float)
+        return np.arccos(np.clip(packed[some] @ (q / np.linalg.norm(q)), -1, 1)) / np.pi
+
 
 class EditShare(ActionMetric):
     """Edit distance normalised as 2L / (|a| + |b| + L), which keeps the triangle inequality."""

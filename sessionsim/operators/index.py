@@ -1,13 +1,14 @@
 """A metric index over single actions.
 
-`LocalTree` is a tree of bounded node capacity over the actions of one storage leaf. `ActionIndex` deals all distinct actions to storage leaves around pivots and keeps each
-leaf as one row with its tree; a search drops leaves by their pivots on the driver (their number is bounded) and descends the others' trees in the executors.
+`LocalTree` is a tree of bounded node capacity over the actions of one storage leaf, kept as flat arrays. `ActionIndex` deals all distinct actions to storage leaves
+around pivots and stores each leaf as one row with the arrays of its tree, built once; a search drops leaves by their pivots on the driver (their number
+is bounded) and descends the others' trees in the executors. New actions become leaves of their own, which are merged when there are many of them.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -18,46 +19,80 @@ from pyspark.sql import types as T
 from ..functions.metrics import ActionMetric
 from .state import cut
 
+EPS = 1e-9
+
+
+@dataclass
+class Nodes:
+    """A tree as arrays. A node has a pivot (an item), a covering radius, the distance `up` to its parent's pivot and a level; its children are kids[kid_at[i]:kid_at[i + 1]], its
+    items order[item_at[i]:item_at[i + 1]], `away` from its pivot. Only leaves have items."""
+
+    pivot: np.ndarray
+    radius: np.ndarray
+    up: np.ndarray
+    level: np.ndarray
+    kid_at: np.ndarray
+    kids: np.ndarray
+    item_at: np.ndarray
+    order: np.ndarray
+    away: np.ndarray
+
+    FIELDS = ("pivot", "radius", "up", "level", "kid_at", "kids", "item_at", "order", "away")
+    SCHEMA = "pivot array<int>, radius array<double>, up array<double>, level array<int>, kid_at array<int>, kids array<int>, item_at array<int>, order array<int>, away array<double>"
 
-class LocalTree:
-    """Nodes with a pivot, a covering radius and the distance to the parent's pivot; leaves hold up to `capacity` items with their distance to the leaf's pivot."""
 
-    def __init__(self, items: Sequence, metric: ActionMetric, capacity: int = 20, split: str = "sum_radii", seed: int = 0) -> None:
-        self.items, self.metric, self.capacity, self.split = items, metric, capacity, split
+def _stretches(at: np.ndarray, nodes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places at[i]:at[i + 1] of some nodes in one array, and which of the nodes each belongs to."""
+    sizes = at[nodes + 1] - at[nodes]
+    owner = np.repeat(np.arange(len(nodes)), sizes)
+    return np.arange(len(owner)) - np.repeat(np.cumsum(sizes) - sizes, sizes) + at[nodes][owner], owner
+
+
+class LocalTree:
+    """Nodes with a pivot, a covering radius and the distance to the parent's pivot; leaves hold up to `capacity` items with their distance to the leaf's pivot.
+
+    `built` counts the distances that building took. A tree read back from storage (`nodes`) evaluates none.
+    """
+
+    def __init__(self, items: Sequence | pa.Array, metric: ActionMetric, capacity: int = 20, split: str = "sum_radii", seed: int = 0, nodes: Nodes | None = None) -> None:
+        self.metric, self.capacity, self.split, self.n = metric, capacity, split, len(items)
+        self.packed = metric.pack(items)
+        self.built = 0
+        if nodes is not None:
+            self.nodes = nodes
+            return
+        self.items = items.to_pylist() if isinstance(items, pa.Array) else items
         self.rng = np.random.default_rng(seed)
-        self.parent: list[int] = []
-        self.pivot: list[int] = []
-        self.radius: list[float] = []
-        self.up: list[float] = []
-        self.level: list[int] = []
-        self.members: list[np.ndarray | None] = []
-        self.away: list[np.ndarray | None] = []
-        self.children: list[list[int]] = []
-        if len(items):
-            everything = np.arange(len(items))
-            first = int(self.rng.integers(len(items)))
-            self._grow(everything, first, self._d(first, everything), -1, 0.0, 0)
+        self._rows: list[tuple[int, float, float, int, list[int], np.ndarray, np.ndarray]] = []
+        if self.n:
+            everything = np.arange(self.n)
+            first = int(self.rng.integers(self.n))
+            self._grow(everything, first, self._d(first, everything), 0.0, 0)
+        cells = list(zip(*self._rows, strict=True)) if self._rows else [()] * 7
+        ends = lambda many: np.concatenate([[0], np.cumsum([len(x) for x in many])]).astype(np.int32)
+        joined = lambda many, kind: np.concatenate([np.asarray(x, dtype=kind) for x in many]) if many else np.zeros(0, dtype=kind)
+        i32 = np.int32
+        self.nodes = Nodes(
+            np.array(cells[0], dtype=i32), np.array(cells[1], dtype=float), np.array(cells[2], dtype=float), np.array(cells[3], dtype=i32), ends(cells[4]), joined(cells[4], i32), ends(cells[5]), joined(cells[5], i32), joined(cells[6], float)
+        )
+        del self._rows, self.items, self.rng
 
     def _d(self, i: int, others: np.ndarray) -> np.ndarray:
-        return self.metric.block([self.items[i]], [self.items[j] for j in others])[0]
-
-    def _grow(self, some: np.ndarray, pivot: int, d: np.ndarray, parent: int, up: float, level: int) -> int:
-        me = len(self.parent)
-        self.parent.append(parent)
-        self.pivot.append(pivot)
-        self.radius.append(float(d.max(initial=0.0)))
-        self.up.append(up)
-        self.level.append(level)
-        self.children.append([])
-        if len(some) <= self.capacity or d.max(initial=0.0) == 0.0:
-            self.members.append(some)
-            self.away.append(d)
+        self.built += len(others)
+        return self.metric.gaps(self.items[i], self.packed, others)
+
+    def _grow(self, some: np.ndarray, pivot: int, d: np.ndarray, up: float, level: int) -> int:
+        me = len(self._rows)
+        reach = float(d.max(initial=0.0))
+        none = np.zeros(0, dtype=np.int64)
+        if len(some) <= self.capacity or reach == 0.0:
+            self._rows.append((pivot, reach, up, level, [], some, d))
             return me
-        self.members.append(None)
-        self.away.append(None)
+        kids: list[int] = []
+        self._rows.append((pivot, reach, up, level, kids, none, np.zeros(0)))
         for child, group, gap in self._groups(some, pivot, d):
             here = int(np.flatnonzero(some == child)[0])
-            self.children[me].append(self._grow(group, child, gap, me, float(d[here]), level + 1))
+            kids.append(self._grow(group, child, gap, float(d[here]), level + 1))
         return me
 
     def _groups(self, some: np.ndarray, pivot: int, d: np.ndarray) -> list[tuple[int, np.ndarray, np.ndarray]]:
@@ -78,14 +113,19 @@ class LocalTree:
             a = int(some[self._d(int(tried[0]), some).argmax()])
             b = int(some[self._d(a, some).argmax()])
             tried = np.array([a, b if b != a else int(some[some != a][0])])
-        table = self.metric.block([self.items[i] for i in tried], [self.items[i] for i in some])
+        seen = some if len(some) <= 256 else self.rng.choice(some, size=256, replace=False)  # radii are compared on a sample, the chosen two cover all
+        table = np.stack([self._d(int(i), seen) for i in tried])
         best, chosen = np.inf, (0, 1)
         for i in range(len(tried)):
-            for j in range(i + 1, len(tried)):
-                near = table[i] <= table[j]
-                cost = table[i][near].max(initial=0.0) + table[j][~near].max(initial=0.0)
-                if cost < best and near.any() and not near.all():
-                    best, chosen = cost, (i, j)
+            near = table[i] <= table[i + 1 :]
+            sums = np.where(near, table[i], 0.0).max(axis=1, initial=0.0) + np.where(near, 0.0, table[i + 1 :]).max(axis=1, initial=0.0)
+            sums[near.all(axis=1) | ~near.any(axis=1)] = np.inf
+            if len(sums) and sums.min() < best:
+                best, chosen = float(sums.min()), (i, i + 1 + int(sums.argmin()))
+        if len(seen) < len(some):
+            tried = tried[list(chosen)]
+            table = np.stack([self._d(int(i), some) for i in tried])
+            chosen = (0, 1)
         i, j = chosen
         lean = table[i] - table[j]
         near = np.argsort(np.argsort(lean, kind="stable"), kind="stable") < len(some) // 2 if self.split == "balanced" else lean <= 0
@@ -99,76 +139,76 @@ class LocalTree:
             out.append((head, group, gap))
         return out
 
+    def search(self, query: object, radius: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """All items compared with the query, with repetitions, their distances, and whether each is an answer; level by level, one comparison of many items for each."""
+        x = self.nodes
+        if not self.n:
+            return np.zeros(0, dtype=np.int64), np.zeros(0), np.zeros(0, dtype=bool)
+        asked, distances, answers = [], [], []
+
+        def compare(items: np.ndarray, leaf: bool) -> np.ndarray:
+            d = self.metric.gaps(query, self.packed, items)
+            asked.append(items)
+            distances.append(d)
+            answers.append(d <= radius + EPS if leaf else np.zeros(len(items), dtype=bool))
+            return d
+
+        front = np.zeros(1, dtype=np.int64)
+        d = compare(x.pivot[front], False)
+        while len(front):
+            near = d <= radius + x.radius[front] + EPS
+            front, d = front[near], d[near]
+            at, owner = _stretches(x.item_at, front)
+            some = np.abs(d[owner] - x.away[at]) <= radius + EPS
+            compare(x.order[at[some]], True)
+            at, owner = _stretches(x.kid_at, front)
+            kids = x.kids[at]
+            some = np.abs(d[owner] - x.up[kids]) <= radius + x.radius[kids] + EPS
+            front = kids[some]
+            d = compare(x.pivot[front], False)
+        return np.concatenate(asked), np.concatenate(distances), np.concatenate(answers)
+
     def range(self, query: object, radius: float) -> tuple[np.ndarray, np.ndarray, int]:
         """Items within the radius, their distances, and the number of distances evaluated."""
-        if not self.parent:
-            return np.zeros(0, dtype=np.int64), np.zeros(0), 0
-        block = lambda ids: self.metric.block([query], [self.items[i] for i in ids])[0]
-        eps = 1e-9
-        found, distances = [], []
-        frontier = [(0, float(block([self.pivot[0]])[0]))]
-        evaluated = 1
-        while frontier:
-            ask: list[int] = []
-            for node, d in frontier:
-                if d > radius + self.radius[node] + eps:
-                    continue
-                if self.members[node] is not None:
-                    close = np.abs(d - self.away[node]) <= radius + eps
-                    some = self.members[node][close]
-                    if len(some):
-                        dd = block(some)
-                        evaluated += len(some)
-                        inside = dd <= radius + eps
-                        found.append(some[inside])
-                        distances.append(dd[inside])
-                    continue
-                ask += [c for c in self.children[node] if abs(d - self.up[c]) <= radius + self.radius[c] + eps]
-            if not ask:
-                break
-            dd = block([self.pivot[c] for c in ask])
-            evaluated += len(ask)
-            frontier = list(zip(ask, dd.tolist(), strict=True))
-        if not found:
-            return np.zeros(0, dtype=np.int64), np.zeros(0), evaluated
-        return np.concatenate(found), np.concatenate(distances), evaluated
+        asked, d, answer = self.search(query, radius)
+        return asked[answer], d[answer], len(asked)
 
     def nearest(self, query: object, k: int) -> tuple[np.ndarray, np.ndarray, int]:
         """The k nearest items: the closest node first, with a radius that shrinks."""
         import heapq
 
-        if not self.parent:
+        x = self.nodes
+        if not len(x.pivot):
             return np.zeros(0, dtype=np.int64), np.zeros(0), 0
-        block = lambda ids: self.metric.block([query], [self.items[i] for i in ids])[0]
-        d0 = float(block([self.pivot[0]])[0])
-        evaluated, heap = 1, [(max(0.0, d0 - self.radius[0]), 0, d0)]
+        block = lambda ids: self.metric.gaps(query, self.packed, np.asarray(ids))
+        d0 = float(block(x.pivot[:1])[0])
+        evaluated, heap = 1, [(max(0.0, d0 - x.radius[0]), 0, d0)]
         ids, distances = np.zeros(0, dtype=np.int64), np.zeros(0)
         while heap:
             low, node, d = heapq.heappop(heap)
             bar = distances[-1] if len(distances) >= k else np.inf
             if low > bar + 1e-12:
                 break
-            if self.members[node] is not None:
-                some = self.members[node][np.abs(d - self.away[node]) <= bar + 1e-12]
-                if len(some):
-                    dd = block(some)
-                    evaluated += len(some)
-                    ids, distances = np.concatenate([ids, some]), np.concatenate([distances, dd])
-                    order = np.lexsort((ids, distances))[:k]
-                    ids, distances = ids[order], distances[order]
-                continue
-            ask = [c for c in self.children[node] if abs(d - self.up[c]) - self.radius[c] <= bar]
-            if ask:
-                dd = block([self.pivot[c] for c in ask])
-                evaluated += len(ask)
-                for c, x in zip(ask, dd.tolist(), strict=True):
-                    heapq.heappush(heap, (max(0.0, x - self.radius[c]), c, x))
+            mine = slice(x.item_at[node], x.item_at[node + 1])
+            some = x.order[mine][np.abs(d - x.away[mine]) <= bar + 1e-12]
+            if len(some):
+                dd = block(some)
+                evaluated += len(some)
+                ids, distances = np.concatenate([ids, some]), np.concatenate([distances, dd])
+                order = np.lexsort((ids, distances))[:k]
+                ids, distances = ids[order], distances[order]
+            kids = x.kids[x.kid_at[node] : x.kid_at[node + 1]]
+            kids = kids[np.abs(d - x.up[kids]) - x.radius[kids] <= bar]
+            if len(kids):
+                dd = block(x.pivot[kids])
+                evaluated += len(kids)
+                for c, y in zip(kids.tolist(), dd.tolist(), strict=True):
+                    heapq.heappush(heap, (max(0.0, y - x.radius[c]), c, y))
         return ids, distances, evaluated
 
     def level_stats(self) -> list[tuple[int, int, float]]:
         """Level, nodes, mean covering radius; the items count as the level below the last."""
-        levels = np.array(self.level)
-        radii = np.array(self.radius)
+        levels, radii = self.nodes.level, self.nodes.radius
         return [(int(v), int((levels == v).sum()), float(radii[levels == v].mean())) for v in np.unique(levels)]
 
     def predict_cost(self, radius: float, distances: np.ndarray) -> float:
@@ -176,7 +216,7 @@ class LocalTree:
         stats = self.level_stats()
         sorted_ = np.sort(distances)
         share = lambda x: np.searchsorted(sorted_, x, side="right") / max(len(sorted_), 1)
-        sizes = [n for _, n, _ in stats[1:]] + [len(self.items)]
+        sizes = [n for _, n, _ in stats[1:]] + [self.n]
         return float(sum(n * share(mean + radius) for n, (_, _, mean) in zip(sizes, stats, strict=True)))
 
 
@@ -195,45 +235,103 @@ def postings(long: DataFrame) -> DataFrame:
     return long.groupBy(F.xxhash64("payload").alias("action_id"), "session_id").agg(F.sort_array(F.collect_list("pos")).alias("positions"))
 
 
-@dataclass
+def _dealt(actions: DataFrame, pivots: list[tuple[int, int, object]], metric: ActionMetric, kind: T.DataType) -> DataFrame:
+    """action_id, payload, part, d: every action goes from its group (column `held`, pivots' first number) to the nearest pivot of that group, in the JVM."""
+    spark = actions.sparkSession
+    rows = spark.createDataFrame(pivots, T.StructType().add("held", "integer").add("part", "integer").add("pivot", kind))
+    arrays = rows.groupBy("held").agg(F.collect_list(F.struct("part", "pivot")).alias("pivots"))
+    near = F.array_min(F.transform("pivots", lambda p: F.struct(metric.column(p["pivot"], F.col("payload")).alias("d"), p["part"].alias("part"))))
+    return actions.join(F.broadcast(arrays), "held").select("action_id", "payload", near.alias("near")).select("action_id", "payload", "near.part", "near.d")
+
+
+def _apart(rows: list, metric: ActionMetric, n: int) -> list:
+    """Up to n of some payloads, each the farthest from those before it."""
+    if not rows:
+        return []
+    packed, every = metric.pack(rows), np.arange(len(rows))
+    picked = [0]
+    far = metric.gaps(rows[0], packed, every)
+    while len(picked) < n and far.max() > 0:
+        picked.append(int(far.argmax()))
+        far = np.minimum(far, metric.gaps(rows[picked[-1]], packed, every))
+    return [rows[i] for i in picked]
+
+
+@dataclass(frozen=True)
 class ActionIndex:
-    """Storage leaves (part, pivot, radius, n, ids, items) with metadata on the driver."""
+    """Storage leaves (part, reach, n, built, ids, items and the arrays of their trees), and part, pivot, radius and size of each on the driver.
+
+    `added` counts the leaves that `insert` has made since the last merge, by their first part.
+    """
 
     leaves: DataFrame
     heads: list[tuple[int, object, float, int]]
     metric: ActionMetric
     capacity: int
     split: str
+    built: int = 0
+    added: tuple[int, ...] = ()
+    options: tuple = ()
+
+    #: Leaves are dealt in two rounds of at most this many pivots; their number on the driver is at most `MOST_LEAVES`, above which leaves grow.
+    FANOUT, MOST_LEAVES = 256, 65_536
 
     @staticmethod
-    def build(actions: DataFrame, metric: ActionMetric, capacity: int = 20, split: str = "sum_radii", leaf_actions: int = 4_000, most_leaves: int = 1024, sample: int = 2_000, seed: int = 1) -> ActionIndex:
-        """Pivots are chosen farthest first from a bounded sample; every action goes to its nearest pivot in the JVM, with the pivots broadcast as one array."""
-        spark = actions.sparkSession
-        n = actions.count()
-        leaves = max(1, min(most_leaves, -(-n // leaf_actions)))
-        rows = [r.payload for r in actions.orderBy(F.xxhash64("action_id", F.lit(seed)), "action_id").limit(max(sample, leaves)).collect()]
-        picked = [0] if rows else []
-        if rows:
-            far = metric.block([rows[0]], rows)[0]
-            while len(picked) < leaves and far.max() > 0:
-                picked.append(int(far.argmax()))
-                far = np.minimum(far, metric.block([rows[picked[-1]]], rows)[0])
+    def build(actions: DataFrame, metric: ActionMetric, capacity: int = 20, split: str = "sum_radii", leaf_actions: int = 4_000, sample: int = 2_000, seed: int = 1, first_part: int = 0) -> ActionIndex:
+        """Pivots are chosen farthest first from a bounded sample; groups that are still too large are dealt once more, around pivots from samples of their own. What no
+        pivot tells apart is cut by a hash of the id. Every leaf builds its tree once, in the task that writes it."""
+        actions = cut(actions.select("action_id", "payload"))
         kind = actions.schema["payload"].dataType
-        pivots = spark.createDataFrame([(i, rows[p]) for i, p in enumerate(picked)], T.StructType().add("part", "integer").add("pivot", kind))
-        array = pivots.agg(F.array_sort(F.collect_list(F.struct("part", "pivot"))).alias("pivots"))
-        near = F.array_min(F.transform("pivots", lambda p: F.struct(metric.column(p["pivot"], F.col("payload")).alias("d"), p["part"].alias("part"))))
-        dealt = actions.crossJoin(F.broadcast(array)).select("action_id", "payload", near.alias("near")).select("action_id", "payload", "near.part", "near.d")
-        held = dealt.groupBy("part").agg(F.max("d").alias("radius"), F.count(F.lit(1)).cast("int").alias("n"), F.array_sort(F.collect_list(F.struct("action_id", "payload"))).alias("held"))
-        packed = cut(held.select("part", "radius", "n", F.transform("held", lambda x: x["action_id"]).alias("ids"), F.transform("held", lambda x: x["payload"]).alias("items")))
-        heads = [(r.part, rows[picked[r.part]], r.radius, r.n) for r in packed.select("part", "radius", "n").collect()]
-        return ActionIndex(packed, heads, metric, capacity, split)
+        n = actions.count()
+        leaf_actions = max(leaf_actions, -(-n // ActionIndex.MOST_LEAVES))
+        order = F.xxhash64("action_id", F.lit(seed))
+        fanout = lambda size: min(ActionIndex.FANOUT, -(-size // leaf_actions))
+        rows = [r.payload for r in actions.orderBy(order, "action_id").limit(sample).collect()]
+        pivots = [(0, i, p) for i, p in enumerate(_apart(rows, metric, max(1, fanout(n))))]
+        dealt = _dealt(actions.withColumn("held", F.lit(0)), pivots, metric, kind)
+        if n > leaf_actions:
+            sizes = {r.part: r.n for r in dealt.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect()}
+            large = {p: fanout(2 * x) for p, x in sizes.items() if x > 2 * leaf_actions}
+            number, second = 0, []
+            if large:
+                from pyspark.sql import Window
+
+                some = dealt.where(F.col("part").isin(list(large))).withColumn("place", F.row_number().over(Window.partitionBy("part").orderBy(order, "action_id"))).where(F.col("place") <= 4 * ActionIndex.FANOUT)
+                drawn: dict[int, list] = {}
+                for r in some.select("part", "payload").collect():
+                    drawn.setdefault(r.part, []).append(r.payload)
+            for _, p, payload in pivots:
+                for head in _apart(drawn[p], metric, large[p]) if p in large else [payload]:
+                    second.append((p, number, head))
+                    number += 1
+            if large:
+                dealt = cut(_dealt(dealt.select("action_id", "payload", F.col("part").alias("held")), second, metric, kind))
+                sizes = {r.part: r.n for r in dealt.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect()}
+                pivots = second
+        else:
+            sizes = {0: n} if n else {}
+        # the parts a group is cut into if pivots could not make it small
+        base, start = [], first_part
+        for _, p, payload in pivots:
+            cuts = max(1, -(-sizes.get(p, 0) // (4 * leaf_actions)))
+            base.append((p, start, cuts, payload))
+            start += cuts
+        places = actions.sparkSession.createDataFrame([(p, s, c) for p, s, c, _ in base], "part int, start int, cuts int")
+        final = dealt.join(F.broadcast(places), "part").select((F.col("start") + F.pmod(F.xxhash64("action_id", F.lit(seed + 1)), "cuts")).cast("int").alias("part"), "action_id", "payload")
+        held = final.groupBy("part").agg(F.array_sort(F.collect_list(F.struct("action_id", "payload"))).alias("held"))
+        packed = held.select("part", F.transform("held", lambda x: x["action_id"]).alias("ids"), F.transform("held", lambda x: x["payload"]).alias("items"))
+        heads_of = {s + i: payload for _, s, c, payload in base for i in range(c)}
+        leaves = cut(_planted(packed.sortWithinPartitions("part"), metric, capacity, split, heads_of))
+        found = leaves.select("part", "reach", "n", "built").collect()
+        heads = [(r.part, heads_of[r.part], r.reach, r.n) for r in sorted(found)]
+        return ActionIndex(leaves, heads, metric, capacity, split, n * len(pivots) + sum(r.built for r in found), (), (leaf_actions, sample, seed))
 
     def surviving(self, query: object, radius: float) -> tuple[list[int], int]:
         """Leaves that can hold an answer, and the distances evaluated for it."""
         if not self.heads:
             return [], 0
         d = self.metric.block([query], [h[1] for h in self.heads])[0]
-        return [h[0] for h, x in zip(self.heads, d, strict=True) if x <= radius + h[2] + 1e-9], len(self.heads)
+        return [h[0] for h, x in zip(self.heads, d, strict=True) if x <= radius + h[2] + EPS], len(self.heads)
 
     def range(self, queries: list[tuple[int, object, float]]) -> DataFrame:
         """query_id, action_id, distance of all actions within each query's radius; rows without action carry the evaluations."""
@@ -244,30 +342,30 @@ class ActionIndex:
             extra += evaluated
             for p in parts:
                 wanted.setdefault(p, []).append((query_id, payload, radius))
-        metric, capacity, split = self.metric, self.capacity, self.split
+        metric = self.metric
 
         def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for part, ids, items in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                    tree = LocalTree(items, metric, capacity, split)
-                    ids = np.array(ids, dtype=np.int64)
-                    q, a, d, e = [], [], [], []
-                    for query_id, payload, radius in wanted[part]:
-                        found, distances, evaluated = tree.range(payload, radius)
-                        q += [query_id] * (len(found) + 1)
-                        a += [*ids[found].tolist(), None]
-                        d += [*distances.tolist(), None]
-                        e += [0] * len(found) + [evaluated]
-                    yield pa.RecordBatch.from_arrays([pa.array(q, pa.int64()), pa.array(a, pa.int64()), pa.array(d, pa.float64()), pa.array(e, pa.int64())], names=["query_id", "action_id", "distance", "evaluated"])
-
-        some = self.leaves.where(F.col("part").isin(list(wanted))).select("part", "ids", "items") if wanted else self.leaves.limit(0).select("part", "ids", "items")
+            for part, ids, tree in _trees(batches, metric):
+                q, a, d, e = [], [], [], []
+                for query_id, payload, radius in wanted[part]:
+                    found, distances, evaluated = tree.range(payload, radius)
+                    q.append(np.full(len(found) + 1, query_id))
+                    a.append(np.append(ids[found], 0))
+                    d.append(np.append(distances, np.nan))
+                    e.append(np.append(np.zeros(len(found), dtype=np.int64), evaluated))
+                d = np.concatenate(d)
+                none = np.isnan(d)
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(q), pa.int64()), pa.array(np.concatenate(a), pa.int64(), mask=none), pa.array(d, pa.float64(), mask=none), pa.array(np.concatenate(e), pa.int64())], names=["query_id", "action_id", "distance", "evaluated"])
+
+        columns = ("part", "ids", "items", *Nodes.FIELDS)
+        some = self.leaves.where(F.col("part").isin(list(wanted))).select(*columns) if wanted else self.leaves.limit(0).select(*columns)
         found = some.mapInArrow(search, "query_id bigint, action_id bigint, distance double, evaluated bigint")
         if extra:
             found = found.unionByName(found.sparkSession.range(1).select(F.lit(queries[0][0]).cast("bigint").alias("query_id"), F.lit(None).cast("bigint").alias("action_id"), F.lit(None).cast("double").alias("distance"), F.lit(extra).cast("bigint").alias("evaluated")))
         return found
 
     def nearest(self, query: object, k: int) -> DataFrame:
-        """action_id, distance of the k nearest actions: the nearest leaf gives a radius, a range search with it the answer."""
+        """action_id, distance of the k nearest actions: the nearest leaves give a radius, a range search with it the answer."""
         d = self.metric.block([query], [h[1] for h in self.heads])[0]
         order = np.argsort(d)
         parts, have = [], 0
@@ -276,37 +374,65 @@ class ActionIndex:
             have += self.heads[i][3]
             if have >= k:
                 break
-        metric, capacity, split = self.metric, self.capacity, self.split
+        metric = self.metric
 
         def bound(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for items in batch.column(0).to_pylist():
-                    _, distances, _ = LocalTree(items, metric, capacity, split).nearest(query, k)
-                    yield pa.RecordBatch.from_arrays([pa.array(distances)], names=["d"])
+            for _, _, tree in _trees(batches, metric):
+                yield pa.RecordBatch.from_arrays([pa.array(tree.nearest(query, k)[1])], names=["d"])
 
-        first = sorted(r.d for r in self.leaves.where(F.col("part").isin(parts)).select("items").mapInArrow(bound, "d double").collect())
+        first = sorted(r.d for r in self.leaves.where(F.col("part").isin(parts)).select("part", "ids", "items", *Nodes.FIELDS).mapInArrow(bound, "d double").collect())
         radius = first[k - 1] if len(first) >= k else 1.0
         return self.range([(0, query, radius)]).where("action_id IS NOT NULL").select("action_id", "distance").orderBy("distance", "action_id").limit(k)
 
-    def insert(self, actions: DataFrame) -> ActionIndex:
-        """New actions join the leaf of the nearest pivot, whose radius grows; leaves are written anew, other leaves stay as they are."""
+    def insert(self, actions: DataFrame, most: int = 8) -> ActionIndex:
+        """New actions become leaves around pivots of their own, with trees of their own; from `most` such additions on, those are merged into one. Other leaves stay as they are."""
         have = self.leaves.select(F.explode("ids").alias("action_id"))
-        fresh = actions.select("action_id", "payload").join(have, "action_id", "left_anti")
-        spark = actions.sparkSession
-        pivots = spark.createDataFrame([(h[0], h[1]) for h in self.heads], T.StructType().add("part", "integer").add("pivot", actions.schema["payload"].dataType))
-        array = pivots.agg(F.collect_list(F.struct("part", "pivot")).alias("pivots"))
-        near = F.array_min(F.transform("pivots", lambda p: F.struct(self.metric.column(p["pivot"], F.col("payload")).alias("d"), p["part"].alias("part"))))
-        dealt = fresh.crossJoin(F.broadcast(array)).select("action_id", "payload", near.alias("near")).select("action_id", "payload", "near.part", "near.d")
-        more = dealt.groupBy("part").agg(F.max("d").alias("r2"), F.collect_list("action_id").alias("ids2"), F.collect_list("payload").alias("items2"))
-        joined = self.leaves.join(more, "part", "left")
-        packed = cut(joined.select(
-            "part", F.greatest("radius", F.coalesce("r2", "radius")).alias("radius"), (F.col("n") + F.coalesce(F.size("ids2"), F.lit(0))).cast("int").alias("n"),
-            F.when(F.col("ids2").isNull(), F.col("ids")).otherwise(F.concat("ids", "ids2")).alias("ids"),
-            F.when(F.col("ids2").isNull(), F.col("items")).otherwise(F.concat("items", "items2")).alias("items"),
-        ))
-        payload = {h[0]: h[1] for h in self.heads}
-        heads = [(r.part, payload[r.part], r.radius, r.n) for r in packed.select("part", "radius", "n").collect()]
-        return ActionIndex(packed, heads, self.metric, self.capacity, self.split)
+        fresh = cut(actions.select("action_id", "payload").join(have, "action_id", "left_anti"))
+        if not fresh.limit(1).count():
+            return self
+        leaf_actions, sample, seed = self.options
+        first = 1 + max((h[0] for h in self.heads), default=-1)
+        added, kept, spent = (*self.added, first), self.leaves, self.built
+        if len(added) > most:
+            bound = added[0]
+            old = self.leaves.where(F.col("part") >= bound).select(F.explode(F.arrays_zip("ids", "items")).alias("x")).select(F.col("x.ids").alias("action_id"), F.col("x.items").alias("payload"))
+            fresh, kept, first, added = old.unionByName(fresh), self.leaves.where(F.col("part") < bound), bound, (bound,)
+        more = ActionIndex.build(fresh, self.metric, self.capacity, self.split, leaf_actions, sample, seed, first)
+        heads = [h for h in self.heads if h[0] < first] + more.heads
+        return replace(self, leaves=kept.unionByName(more.leaves), heads=heads, built=spent + more.built, added=added)
+
+
+def _planted(packed: DataFrame, metric: ActionMetric, capacity: int, split: str, heads_of: dict[int, object]) -> DataFrame:
+    """Leaves (part, ids, items) with the radius around their pivot (`reach`) and the arrays of their tree."""
+    schema = T.StructType([packed.schema["part"], packed.schema["ids"], packed.schema["items"]]).add("reach", "double").add("n", "integer").add("built", "long")
+    for f in T._parse_datatype_string(Nodes.SCHEMA):
+        schema = schema.add(f)
+    spark_heads = packed.sparkSession.sparkContext.broadcast(heads_of)  # one payload per leaf, at most MOST_LEAVES
+
+    def plant(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1)
+                part, items = row.column(0)[0].as_py(), row.column(2).flatten()
+                tree = LocalTree(items, metric, capacity, split)
+                away = metric.gaps(spark_heads.value[part], tree.packed, np.arange(tree.n))
+                x = tree.nodes
+                arrays = [pa.array([getattr(x, f)], pa.list_(pa.from_numpy_dtype(getattr(x, f).dtype))) for f in Nodes.FIELDS]
+                yield pa.RecordBatch.from_arrays(
+                    [row.column(0), row.column(1), row.column(2), pa.array([float(away.max(initial=0.0))]), pa.array([tree.n], pa.int32()), pa.array([tree.built + tree.n], pa.int64()), *arrays],
+                    names=[f.name for f in schema],
+                )
+
+    return packed.mapInArrow(plant, schema)
+
+
+def _trees(batches: Iterator[pa.RecordBatch], metric: ActionMetric) -> Iterator[tuple[int, np.ndarray, LocalTree]]:
+    """Part, ids and tree of stored leaves (part, ids, items, tree arrays); nothing is compared."""
+    for batch in batches:
+        for i in range(batch.num_rows):
+            row = batch.slice(i, 1)
+            nodes = Nodes(*(row.column(3 + f).flatten().to_numpy() for f in range(len(Nodes.FIELDS))))
+            yield row.column(0)[0].as_py(), row.column(1).flatten().to_numpy(), LocalTree(row.column(2).flatten(), metric, nodes=nodes)
 
 
 def distance_cdf(actions: DataFrame, metric: ActionMetric, sample: int = 200, seed: int = 1) -> DataFrame:

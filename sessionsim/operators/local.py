@@ -11,7 +11,7 @@ import numpy as np
 from ..config import BoundedOptions, ProblemParams
 from ..functions import kernels
 from ..functions.metrics import ActionMetric
-from .index import LocalTree
+from .index import LocalTree, _stretches
 
 
 @dataclass
@@ -23,9 +23,13 @@ class LocalRepository:
     ids: np.ndarray
     payloads: list
     metric: ActionMetric
+    packed: object = None
     tree: LocalTree | None = None
     occurs: tuple | None = None
 
+    def __post_init__(self) -> None:
+        self.packed = self.metric.pack(self.payloads)
+
     @staticmethod
     def of(rows: Sequence[tuple[int, Sequence]], metric: ActionMetric, key=repr) -> LocalRepository:
         """From (session id, payloads)."""
@@ -56,25 +60,20 @@ class LocalRepository:
         self.occurs = (np.searchsorted(action[order], np.arange(len(self.payloads) + 1)), row[order])
         return self
 
-    def similarities(self, payload: object) -> np.ndarray:
-        """Similarity to each distinct action, with a last entry of 0 for padding."""
-        d = self.metric.block([payload], self.payloads)[0]
-        return np.append(1 - d, 0.0)
-
-
 @dataclass
 class Ledger:
-    """Evaluations by step and segment, per occurrence as published figures count them, and per distinct action."""
+    """Evaluations by step and segment: per occurrence of an action as published figures count them (`ops`), and calls of the metric (`calls`), which
+    the searches by step make once for each distinct action."""
 
-    rows: list[tuple[int, str, int]] = field(default_factory=list)
+    rows: list[tuple[int, str, int, int]] = field(default_factory=list)
     passed: list[tuple[int, int, int]] = field(default_factory=list)
     stale: list[tuple[int, int, int]] = field(default_factory=list)
 
-    def add(self, t: int, segment: str, ops: int) -> None:
-        self.rows.append((t, segment, int(ops)))
+    def add(self, t: int, segment: str, ops: int, calls: int) -> None:
+        self.rows.append((t, segment, int(ops), int(calls)))
 
-    def total(self, t: int, idle: bool = False) -> int:
-        return sum(o for step, s, o in self.rows if step == t and (idle or s != "idle"))
+    def total(self, t: int, idle: bool = False, calls: bool = False) -> int:
+        return sum(c if calls else o for step, s, o, c in self.rows if step == t and (idle or s != "idle"))
 
 
 def closed_form(method: str, lengths: np.ndarray, t: int) -> int:
@@ -95,7 +94,7 @@ class LocalSearch:
         self.vectors = np.zeros((n, width + 1))
         self.tau = np.zeros(n, dtype=np.int64)
         self.best = np.zeros(n)
-        self.history: list[np.ndarray] = []
+        self.history: list[np.ndarray] = []  # per step the similarity to each distinct action, NaN where it was not asked for; a last entry of 0 stands for padding
         self.actions: list = []
         self.t = 0
         self.top: list[tuple[float, int, int]] = []  # score, row, prefix length
@@ -115,79 +114,102 @@ class LocalSearch:
         found = {(r, n): (s, r, n) for some in lists for s, r, n in some}
         return sorted(found.values(), key=lambda x: (-round(x[0], 9), self.repo.ids[x[1]], x[2]))[: self.params.k]
 
-    def _catch_up(self, rows: np.ndarray, to: int | None = None) -> int:
-        """Bring rows to step `to`; the evaluations it took."""
+    def _similar(self, s: int, actions: np.ndarray) -> tuple[np.ndarray, int]:
+        """Similarities of the action of step s + 1 to some actions (-1: padding), and the calls it took: what is known is not asked for again."""
+        known = self.history[s]
+        out = known[actions]
+        gone = np.isnan(out)
+        if not gone.any():
+            return out, 0
+        ask = np.unique(actions[gone])
+        known[ask] = 1 - self.repo.metric.gaps(self.actions[s], self.repo.packed, ask)
+        return known[actions], len(ask)
+
+    def _catch_up(self, rows: np.ndarray, to: int | None = None) -> tuple[int, int]:
+        """Bring rows to step `to`; the evaluations and calls it took."""
         to = self.t if to is None else to
-        ops = 0
+        ops = calls = 0
         gaps = to - self.tau[rows]
         for start in np.unique(self.tau[rows][gaps > 0]):
             some = rows[self.tau[rows] == start]
             width = int(self.repo.lengths[some].max(initial=0))
             held = self.vectors[some, : width + 1]
+            actions = self.repo.sessions[some, :width]
             for s in range(int(start), to):
-                held = kernels.step(held, self.history[s][self.repo.sessions[some, :width]], self.params)
+                sims, asked = self._similar(s, actions)
+                calls += asked
+                held = kernels.step(held, sims, self.params)
             self.vectors[some, : width + 1] = held
             ops += int(self.repo.lengths[some].sum()) * (to - int(start))
             self.tau[some] = to
             real = np.where(self._real[some, :width], held[:, 1:], 0.0)
             self.best[some] = real.max(axis=1, initial=0.0)
-        return ops
+        return ops, calls
 
     def act(self, payload: object) -> list[tuple[float, int, int]]:
         """Rows of (score, session id, prefix length) after one more action."""
         self.t += 1
         self.actions.append(payload)
-        self.history.append(self.repo.similarities(payload))
+        self.history.append(np.append(np.full(len(self.repo.payloads), np.nan), 0.0))
         rows = np.flatnonzero(self.use)
         if self.method in ("naive", "matrix"):
-            self._from_scratch(rows)
-            self.ledger.add(self.t, "scan", closed_form(self.method, self.repo.lengths[rows], self.t))
+            calls = self._from_scratch(rows)
+            self.ledger.add(self.t, "scan", calls, calls)
         elif self.method == "step" or self.t == 1 or len(self.top) < self.params.k:
-            self.ledger.add(self.t, "full", self._catch_up(rows))
+            self.ledger.add(self.t, "full", *self._catch_up(rows))
             self.top = self._ranked(rows)
         else:
             self._bounded(rows)
         self.late = set()
         return [(s, int(self.repo.ids[r]), n) for s, r, n in self.top]
 
-    def _from_scratch(self, rows: np.ndarray) -> None:
-        """Every alignment anew: one pass per session, or one per prefix length."""
+    def _asked(self, s: int, actions: np.ndarray) -> np.ndarray:
+        """Similarities of the action of step s + 1 to a table of actions (-1: padding), every one asked for anew."""
+        out = np.zeros(actions.shape)
+        real = actions >= 0
+        out[real] = 1 - self.repo.metric.gaps(self.actions[s], self.repo.packed, actions[real])
+        return out
+
+    def _from_scratch(self, rows: np.ndarray) -> int:
+        """Every alignment anew: one pass per session, or one per prefix length; the evaluations it took."""
         sessions, lengths = self.repo.sessions[rows], self.repo.lengths[rows]
         width = int(lengths.max(initial=0))
-        if self.method == "matrix":
-            held = np.zeros((len(rows), width + 1))
+        calls = 0
+        for n in [width] if self.method == "matrix" else range(1, width + 1):
+            some = np.arange(len(rows)) if self.method == "matrix" else np.flatnonzero(lengths >= n)
+            held = np.zeros((len(some), n + 1))
+            actions = sessions[some, :n]
             for s in range(self.t):
-                held = kernels.step(held, self.history[s][sessions[:, :width]], self.params)
-            self.vectors[rows, : width + 1] = held
-        else:
-            for n in range(1, width + 1):
-                some = np.flatnonzero(lengths >= n)
-                held = np.zeros((len(some), n + 1))
-                for s in range(self.t):
-                    held = kernels.step(held, self.history[s][sessions[some, :n]], self.params)
+                held = kernels.step(held, self._asked(s, actions), self.params)
+            calls += self.t * int((actions >= 0).sum())
+            if self.method == "matrix":
+                self.vectors[rows, : n + 1] = held
+            else:
                 self.vectors[rows[some], n] = held[:, n]
         self.top = self._ranked(rows)
+        return calls
 
     def _bounded(self, rows: np.ndarray) -> None:
         p, o, repo, t = self.params, self.options, self.repo, self.t
         kth = self.top[-1][0]
         inside = np.unique([r for _, r, _ in self.top])
-        self.ledger.add(t, "floor", self._catch_up(inside))
+        self.ledger.add(t, "floor", *self._catch_up(inside))
         held = self._ranked(inside)
         floor = held[p.k - 1][0] if len(held) >= p.k else 0.0
         radius = 1 - floor + kth * p.beta**2
         best = np.full(len(repo.ids), -1.0)
         if o.use_tree and repo.tree is not None and radius < 1:
-            found, distance, evaluated = repo.tree.range(self.actions[-1], radius)
-            self.ledger.add(t, "tree", evaluated)
+            asked, distance, answer = repo.tree.search(self.actions[-1], radius)
+            self.ledger.add(t, "tree", len(asked), len(asked))
+            self.history[-1][asked] = 1 - distance  # not to be asked for again
+            found, similarity = asked[answer], 1 - distance[answer]
             at, who = repo.occurs
-            for a, d in zip(found.tolist(), distance.tolist(), strict=True):
-                some = who[at[a] : at[a + 1]]
-                best[some] = np.maximum(best[some], 1 - d)
+            places, owner = _stretches(at, found)
+            np.maximum.at(best, who[places], similarity[owner])
         else:
-            sims = np.where(self._real, self.history[-1][repo.sessions], -1.0)
-            best = sims.max(axis=1, initial=-1.0)
-            self.ledger.add(t, "scan", int(repo.lengths[rows].sum()))
+            sims, calls = self._similar(t - 1, repo.sessions)
+            best = np.where(self._real, sims, -1.0).max(axis=1, initial=-1.0)
+            self.ledger.add(t, "scan", int(repo.lengths[rows].sum()), calls)
         outside = self.use.copy()
         outside[inside] = False
         reached = np.flatnonzero(outside & (best >= 0))
@@ -208,18 +230,19 @@ class LocalSearch:
         candidates, ceiling = candidates[order], ceiling[order]
         self.ledger.stale.append((t, len(candidates), int((t - 1 - self.tau[candidates]).clip(0).sum())))
         at, size = 0, max(4 * p.k, 1)
-        ops = 0
+        ops = calls = 0
         while at < len(candidates):
             if o.use_early_exit and len(held) >= p.k and ceiling[at] < held[-1][0] - o.slack:
                 break
             some = candidates[at : at + size]
             if o.use_early_exit and len(held) >= p.k:
                 some = some[ceiling[at : at + size] >= held[-1][0] - o.slack]
-            ops += self._catch_up(some)
+            more, asked = self._catch_up(some)
+            ops, calls = ops + more, calls + asked
             held = self._merge(held, self._ranked(some))
             at += size
             size *= 2
-        self.ledger.add(t, "candidates", ops)
+        self.ledger.add(t, "candidates", ops, calls)
         self.top = held
 
     def idle(self, budget_ops: int, order: str = "stalest") -> int:
@@ -228,8 +251,18 @@ class LocalSearch:
         key = self.tau[stale] if order == "stalest" else -self.best[stale] * self.params.beta ** (2 * (self.t - self.tau[stale]))
         stale = stale[np.lexsort((stale, key))]
         cost = np.cumsum((self.t - self.tau[stale]) * self.repo.lengths[stale])
-        ops = self._catch_up(stale[cost <= budget_ops])
-        self.ledger.add(self.t, "idle", ops)
+        ops, calls = self._catch_up(stale[cost <= budget_ops])
+        self.ledger.add(self.t, "idle", ops, calls)
+        return ops
+
+    def idle_for(self, seconds: float, order: str = "stalest", portion: int = 2_000) -> int:
+        """Catch up whole sessions until the time is over, a portion of evaluations at once."""
+        end, ops = time.perf_counter() + seconds, 0
+        while time.perf_counter() < end:
+            spent = self.idle(portion, order)
+            if not spent:
+                break
+            ops += spent
         return ops
 
     def state_bytes(self) -> int:
@@ -237,20 +270,30 @@ class LocalSearch:
         return int(((self.repo.lengths + 1) * 8 + 16)[self.tau > 0].sum())
 
 
-def trial(repo: LocalRepository, session: int, steps: int, params: ProblemParams, method: str, options: BoundedOptions = BoundedOptions(), idle_ops: int = 0, idle_order: str = "stalest", exclude_self: bool = True) -> dict:
-    """Replay the first steps of a repository session, with idle time after each, and measure the last one."""
+def trial(
+    repo: LocalRepository, session: int, steps: int, params: ProblemParams, method: str, options: BoundedOptions = BoundedOptions(), idle_ops: int = 0, idle_order: str = "stalest", exclude_self: bool = True, idle_seconds: float = 0.0
+) -> dict:
+    """Replay the first steps of a repository session, with idle time after each (evaluations or seconds), and measure the last one."""
     row = int(np.flatnonzero(repo.ids == session)[0])
+    fresh = method in ("naive", "matrix")  # these keep nothing, so only the last step is run
     search = LocalSearch(repo, params, method, options, session if exclude_self else None)
     actions = [repo.payloads[a] for a in repo.sessions[row, :steps]]
-    for t, action in enumerate(actions, 1):
+    if fresh:
+        search.actions, search.t = actions[:-1], steps - 1
+        search.history = [np.zeros(0)] * (steps - 1)
+    idle = 0
+    for t, action in enumerate(actions[-1:] if fresh else actions, steps if fresh else 1):
         began = time.perf_counter()
         answer = search.act(action)
         took = (time.perf_counter() - began) * 1000
-        if idle_ops and t < steps:
-            search.idle(idle_ops)
-    last = {s: o for step, s, o in search.ledger.rows if step == steps}
+        if t < steps and method == "bounded":
+            idle += search.idle(idle_ops) if idle_ops else search.idle_for(idle_seconds) if idle_seconds else 0
+    last: dict[str, int] = {}
+    for step, s, o, _ in search.ledger.rows:
+        if step == steps:
+            last[s] = last.get(s, 0) + o
     return {
-        "t": steps, "ops": search.ledger.total(steps), "ms": took, "answer": answer, "bytes": search.state_bytes(),
+        "t": steps, "ops": search.ledger.total(steps), "calls": search.ledger.total(steps, calls=True), "ms": took, "answer": answer, "bytes": search.state_bytes(), "idle_ops": idle,
         "floor": last.get("floor", 0), "tree": last.get("tree", 0) + (last.get("scan", 0) if method == "bounded" else 0), "candidates": last.get("candidates", 0),
         "pass_one": next((a for step, a, _ in search.ledger.passed if step == steps), 0), "pass_both": next((b for step, _, b in search.ledger.passed if step == steps), 0),
         "n_candidates": next((n for step, n, _ in search.ledger.stale if step == steps), 0), "missing": next((m for step, _, m in search.ledger.stale if step == steps), 0),

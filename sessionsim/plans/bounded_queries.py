@@ -147,50 +147,48 @@ CDF_SQL = """WITH k AS (SELECT DISTINCT o_orderpriority AS p, o_orderstatus AS s
     SELECT round(distance::DOUBLE, 6) AS distance, round((sum(n) OVER (ORDER BY distance) / sum(n) OVER ())::DOUBLE, 6) AS share FROM c"""
 
 
-def append_mid_session(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every fifth session arrives between steps 2 and 3; from then on the answers are those of the whole repository."""
-    search, live = prepared(spark, sf_dir, "orders", options=BoundedOptions(use_tree=False), actions=FEW)
-    whole = search.repo
-    late = whole.where("session_id % 5 = 0")
-    search.repo = cut(whole.where("session_id % 5 <> 0"))  # what is not there yet
+def _growing(spark: SparkSession, sf_dir: str, tree: bool, early: Callable[[DataFrame], DataFrame], arrive: Callable[[BoundedSearch, DataFrame], None]) -> DataFrame:
+    """Answers of steps 3 and on of a search that starts over a part of the orders and has the rest arrive between steps 2 and 3."""
+    spec = REPOSITORIES["orders"]
+    whole, live = opened(spark, sf_dir, "orders", FEW)
+    whole = cut(whole)
+    begun = cut(early(whole))
+    index = ActionIndex.build(dictionary(unpack(begun)), spec.metric) if tree else None
+    search = BoundedSearch(begun, spec.metric, P, BoundedOptions(use_tree=tree), index, cut(postings(unpack(begun))) if tree else None)
     out = None
     for t in range(1, FEW + 1):
         if t == 3:
-            search.append(late)
-        answer = search.act(live.where(F.col("t") == t).select("user", "payload"))
+            arrive(search, whole.where("session_id % 5 = 0"))
+        answer = search.act(live.where(F.col("t") == t).select(F.lit(1).alias("user"), "payload"))
         if t >= 3:
             out = answer if out is None else out.unionByName(answer)
     return topk.rounded(out)
 
 
-def extend_mid_session(spark: SparkSession, sf_dir: str) -> DataFrame:
+def append_mid_session(spark: SparkSession, sf_dir: str, tree: bool = False) -> DataFrame:
+    """Every fifth session arrives between steps 2 and 3; from then on the answers are those of the whole repository."""
+    return _growing(spark, sf_dir, tree, lambda whole: whole.where("session_id % 5 <> 0"), BoundedSearch.append)
+
+
+def extend_mid_session(spark: SparkSession, sf_dir: str, tree: bool = False) -> DataFrame:
     """Every fifth session has only its first action until step 2 is over; then it has all."""
-    search, live = prepared(spark, sf_dir, "orders", options=BoundedOptions(use_tree=False), actions=FEW)
-    whole = search.repo
-    grown = whole.where("session_id % 5 = 0")
-    short = grown.select("session_id", F.lit(1).alias("len"), F.slice("payloads", 1, 1).alias("payloads"), "since")
-    search.repo = cut(whole.where("session_id % 5 <> 0").unionByName(short))
-    out = None
-    for t in range(1, FEW + 1):
-        if t == 3:
-            search.extend(grown)
-        answer = search.act(live.where(F.col("t") == t).select("user", "payload"))
-        if t >= 3:
-            out = answer if out is None else out.unionByName(answer)
-    return topk.rounded(out)
+    short = lambda whole: whole.select("session_id", F.when(F.col("session_id") % 5 == 0, 1).otherwise(F.col("len")).alias("len"), F.when(F.col("session_id") % 5 == 0, F.slice("payloads", 1, 1)).otherwise(F.col("payloads")).alias("payloads"))
+    return _growing(spark, sf_dir, tree, short, BoundedSearch.extend)
 
 
 def _few(name: str, params: ProblemParams = P, since: int = 1) -> str:
     return f"SELECT * FROM ({oracle.topk(REPOSITORIES[name], params, FEW)}) WHERE t >= {since}"
 
 
-def topk_per_user(spark: SparkSession, sf_dir: str) -> DataFrame:
+def topk_per_user(spark: SparkSession, sf_dir: str, tree: bool = False) -> DataFrame:
     """Three live sessions at once: customers 1, 2 and 4, each against all others."""
     repo = cut(REPOSITORIES["orders"].packed(spark, sf_dir))
     users = repo.where("len >= 3").orderBy("session_id").limit(3)
     live = cut(users.select(F.col("session_id").alias("user"), F.posexplode(F.slice("payloads", 1, 3)).alias("at", "payload")).select("user", (F.col("at") + 1).alias("t"), "payload"))
     own = cut(users.select(F.col("session_id").alias("user"), "session_id"))
-    search = BoundedSearch(repo, REPOSITORIES["orders"].metric, P, BoundedOptions(use_tree=False), exclude=own)
+    metric = REPOSITORIES["orders"].metric
+    index = ActionIndex.build(dictionary(unpack(repo)), metric) if tree else None
+    search = BoundedSearch(repo, metric, P, BoundedOptions(use_tree=tree), index, cut(postings(unpack(repo))) if tree else None, exclude=own)
     answers = run(search, live, 3).where("t = 3")
     return answers.select("user", F.col("rank").cast("int").alias("rank"), "session_id", "prefix_len", F.round(F.col("score") + F.lit(1e-9), 6).alias("score"))
 
@@ -235,7 +233,7 @@ def method_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .search_queries import searched
 
     a = searched(spark, sf_dir, "turns", "step", actions=FEW)
-    b = bounded(spark, sf_dir, "turns", options=BoundedOptions(use_tree=False))
+    b = bounded(spark, sf_dir, "turns")
     return a.exceptAll(b).unionByName(b.exceptAll(a)).agg(F.count(F.lit(1)).alias("differing"))
 
 
@@ -308,7 +306,7 @@ def measure_comparison(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def sweep_answers(spark: SparkSession, sf_dir: str, beta: float, delta: float, k: int) -> DataFrame:
     """Bounded answers away from the default parameters, against the same oracle."""
-    return bounded(spark, sf_dir, "turns", ProblemParams(beta, delta, k), BoundedOptions(use_tree=False))
+    return bounded(spark, sf_dir, "turns", ProblemParams(beta, delta, k))
 
 
 ANSWERS = {"sweep_answers_beta_one": (1.0, 0.1, 12), "sweep_answers_beta_low": (0.5, 0.1, 12), "sweep_answers_delta_one": (0.9, 1.0, 12), "sweep_answers_k_few": (0.9, 0.1, 4)}
@@ -320,6 +318,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         state_bytes, planted_sessions, method_choice, measure_comparison, bounded_ops, orders_floor, orders_ceilings, orders_candidates, embedding_knn, event_range_sessions, orders_distance_cdf, append_mid_session, extend_mid_session, topk_per_user,
         best_prefix_per_session, next_action_vote, method_agreement,
     )}
+    out |= {f"{f.__name__}_tree": partial(f, tree=True) for f in (append_mid_session, extend_mid_session, topk_per_user)}
     out |= {name: partial(sweep_answers, beta=b, delta=d, k=k) for name, (b, d, k) in ANSWERS.items()}
     out |= {f"sweep_{v}": partial(evaluate.run_sweep, varied=v) for v in evaluate.SWEEPS}
     out |= {f"comparison_{name}": partial(evaluate.comparison, repository=name) for name in ("events", "orders", "turns", "vectors")}
@@ -335,6 +334,7 @@ def oracle_sql() -> dict[str, str]:
     out["embedding_knn"] = """WITH q AS (SELECT embedding AS e FROM embeddings WHERE vec_id = 0) SELECT vec_id, round(list_distance(embedding::DOUBLE[], e::DOUBLE[]) / 2 + 1e-9, 6) AS distance
         FROM embeddings, q ORDER BY list_distance(embedding::DOUBLE[], e::DOUBLE[]), vec_id LIMIT 10"""
     out |= {"append_mid_session": _few("orders", since=3), "extend_mid_session": _few("orders", since=3), "topk_per_user": _per_user_sql(), "best_prefix_per_session": BEST_SQL, "next_action_vote": VOTE_SQL}
+    out |= {f"{name}_tree": out[name] for name in ("append_mid_session", "extend_mid_session", "topk_per_user")}
     out["method_agreement"] = "SELECT 0::BIGINT AS differing"
     out |= {name: _few("turns", ProblemParams(b, d, k)) for name, (b, d, k) in ANSWERS.items()}
     out["ops_closed_forms"] = """WITH l AS (SELECT o_custkey, count(*) AS len FROM orders GROUP BY 1) SELECT 'naive' AS method, sum(len * (len + 1) // 2)::BIGINT * 6 AS ops FROM l

@@ -88,7 +88,7 @@ def test_idle_time_changes_no_answer_and_saves_work():
             answer = s.act(a)
             s.idle(idle)
         answers.append(rounded(answer))
-        spent.append(sum(o for _, seg, o in s.ledger.rows if seg in ("floor", "candidates")))
+        spent.append(sum(o for _, seg, o, _ in s.ledger.rows if seg in ("floor", "candidates")))
     assert answers[0] == answers[1] == answers[2] and spent[0] >= spent[1] >= spent[2]
 
 
@@ -202,3 +202,100 @@ def test_users_with_steps_of_their_own(spark):
             got = [(round(r.score, 9), r.session_id, r.prefix_len) for r in answer.where(F.col("user") == user).orderBy("rank").collect()]
             assert got == rounded(want) and answer.where(F.col("user") == user).first().t == len(history[user])
         search.idle(30, order="highest_ceiling" if turn % 2 else "stalest")
+
+
+class Counted(metrics.Euclid):
+    """Counts every distance that is evaluated."""
+
+    calls = 0
+
+    def block(self, xs, ys):
+        Counted.calls += len(xs) * len(ys)
+        return super().block(xs, ys)
+
+    def gaps(self, query, packed, some):
+        Counted.calls += len(some)
+        return super().gaps(query, packed, some)
+
+
+@pytest.mark.parametrize("method", ["naive", "matrix", "step", "bounded"])
+def test_ledger_counts_every_call(method):
+    plain, points, rng = random_repository(9, n=120)
+    Counted.calls = 0
+    rows = [(int(i), [plain.payloads[a] for a in s[:n]]) for i, s, n in zip(plain.ids, plain.sessions, plain.lengths, strict=True)]
+    repo = LocalRepository.of(rows, Counted()).index(capacity=4)
+    assert Counted.calls == repo.tree.built > 0
+    search = LocalSearch(repo, ProblemParams(0.5, 0.1, 3), method)
+    for t in range(1, 7):
+        Counted.calls = 0
+        search.act(points[rng.integers(len(points))])
+        if method == "bounded":
+            search.idle(40)
+        assert Counted.calls == search.ledger.total(t, idle=True, calls=True)
+        if method in ("naive", "matrix"):
+            assert Counted.calls == closed_form(method, repo.lengths, t)
+
+
+def test_a_stored_tree_is_only_descended(spark):
+    items = [p.tolist() for p in np.random.default_rng(2).uniform(0, 0.5, size=(500, 3))]
+    tree = LocalTree(items, Counted(), capacity=5)
+    Counted.calls = 0
+    held = LocalTree(items, Counted(), nodes=tree.nodes)
+    assert Counted.calls == held.built == 0
+    for r in (0.01, 0.1, 0.3):
+        Counted.calls = 0
+        found, _, evaluated = held.range(items[7], r)
+        assert Counted.calls == evaluated and (r > 0.1 or evaluated < 250) and sorted(found) == sorted(tree.range(items[7], r)[0])
+
+
+@pytest.mark.parametrize("name", ["events", "orders", "lines", "turns", "vectors", "tags"])
+def test_packed_payloads_have_the_distances_of_blocks(spark, small, name):
+    """From Python payloads and from an Arrow column alike."""
+    from sessionsim.plans.evaluate import plain
+
+    spec = REPOSITORIES[name]
+    frame = spec.long(spark, small).select("payload").limit(300)
+    column = frame.toArrow()["payload"].combine_chunks()
+    rows = [plain(r.payload) for r in frame.collect()]
+    some = np.arange(len(rows))[3::2]
+    for q in rows[:5]:
+        want = spec.metric.block([q], rows)[0][some]
+        for packed in (spec.metric.pack(rows), spec.metric.pack(column)):
+            assert np.allclose(spec.metric.gaps(q, packed, some), want, atol=1e-12)
+        part = column.slice(10, 50)
+        assert np.allclose(spec.metric.gaps(q, spec.metric.pack(part), np.arange(50)), spec.metric.block([q], rows[10:60])[0], atol=1e-12)
+
+
+def test_index_grows_and_splits_as_actions_arrive(spark):
+    """Many small additions: leaves of their own, merged from time to time, and groups no pivot tells apart are cut."""
+    rng = np.random.default_rng(6)
+    points = [p.tolist() for p in rng.uniform(0, 0.7, size=(240, 2))]
+    frame = lambda some: spark.createDataFrame([(i, points[i]) for i in some], "action_id bigint, payload array<double>")
+    index = ActionIndex.build(frame(range(60)), metrics.BOX, leaf_actions=10)
+    for at in range(60, 240, 60):
+        index = index.insert(frame(range(at - 5, at + 60)), most=2)
+    assert sum(h[3] for h in index.heads) == 240 and len(index.added) <= 2 and index.leaves.count() == len(index.heads)
+    for radius in (0.05, 0.3):
+        got = sorted(r.action_id for r in index.range([(1, points[3], radius)]).where("action_id IS NOT NULL").collect())
+        assert got == np.flatnonzero(metrics.BOX.block([points[3]], points)[0] <= radius).tolist()
+    same = spark.createDataFrame([(i, [0.2, 0.2]) for i in range(100)], "action_id bigint, payload array<double>")
+    flat = ActionIndex.build(same, metrics.BOX, leaf_actions=5)
+    assert len(flat.heads) > 1 and flat.range([(1, [0.2, 0.2], 0.0)]).where("action_id IS NOT NULL").count() == 100
+
+
+def test_arrivals_are_found_through_the_index(spark, small):
+    """With the index on: sessions that arrive before steps 2 to 4, and many small arrivals, against the scan."""
+    spec = REPOSITORIES["orders"]
+    from sessionsim.plans.search_queries import opened, searched
+
+    repo, live = opened(spark, small, "orders", 4)
+    repo = repo.cache()
+    begun = repo.where("session_id % 4 = 0")
+    search = BoundedSearch(begun, spec.metric, P, BoundedOptions(), ActionIndex.build(dictionary(unpack(begun)), spec.metric, leaf_actions=100), postings(unpack(begun)))
+    for t in range(1, 5):
+        if t > 1:
+            search.append(repo.where(f"session_id % 4 = {t - 1}"))
+        answer = search.act(live.where(F.col("t") == t).select(F.lit(7).alias("user"), "payload"))
+    want = searched(spark, small, "orders", "step", actions=4).where("t = 4").collect()
+    assert sorted(map(tuple, topk.rounded(answer).collect())) == sorted(map(tuple, want))
+    assert {"build", "tree"} <= {x["segment"] for x in search.ledger}
