@@ -270,14 +270,19 @@ class LocalSearch:
         return int(((self.repo.lengths + 1) * 8 + 16)[self.tau > 0].sum())
 
 
-def trial(
-    repo: LocalRepository, session: int, steps: int, params: ProblemParams, method: str, options: BoundedOptions = BoundedOptions(), idle_ops: int = 0, idle_order: str = "stalest", exclude_self: bool = True, idle_seconds: float = 0.0
-) -> dict:
-    """Replay the first steps of a repository session, with idle time after each (evaluations or seconds), and measure the last one."""
+def trial(repo: LocalRepository, session: int, steps: int, params: ProblemParams, method: str, options: BoundedOptions = BoundedOptions(), idle_ops: int = 0, exclude_self: bool = True) -> dict:
+    """Replay the first steps of a repository session, with idle time after each, and measure the last one."""
     row = int(np.flatnonzero(repo.ids == session)[0])
+    return measured(repo, [repo.payloads[a] for a in repo.sessions[row, :steps]], params, method, options, idle_ops, 0.0, session if exclude_self else None)
+
+
+def measured(
+    repo: LocalRepository, actions: list, params: ProblemParams, method: str, options: BoundedOptions = BoundedOptions(), idle_ops: int = 0, idle_seconds: float = 0.0, skip: int | None = None, idle_order: str = "stalest"
+) -> dict:
+    """The cost of the last step of a live session, with idle time (evaluations or seconds) after each step before, and its answer."""
+    steps = len(actions)
     fresh = method in ("naive", "matrix")  # these keep nothing, so only the last step is run
-    search = LocalSearch(repo, params, method, options, session if exclude_self else None)
-    actions = [repo.payloads[a] for a in repo.sessions[row, :steps]]
+    search = LocalSearch(repo, params, method, options, skip)
     if fresh:
         search.actions, search.t = actions[:-1], steps - 1
         search.history = [np.zeros(0)] * (steps - 1)
@@ -287,7 +292,7 @@ def trial(
         answer = search.act(action)
         took = (time.perf_counter() - began) * 1000
         if t < steps and method == "bounded":
-            idle += search.idle(idle_ops) if idle_ops else search.idle_for(idle_seconds) if idle_seconds else 0
+            idle += search.idle(idle_ops, idle_order) if idle_ops else search.idle_for(idle_seconds, idle_order) if idle_seconds else 0
     last: dict[str, int] = {}
     for step, s, o, _ in search.ledger.rows:
         if step == steps:

@@ -37,6 +37,14 @@ def bounded(spark: SparkSession, sf_dir: str, name: str, params: ProblemParams =
     return topk.rounded(run(search, live, FEW))
 
 
+def sharded(spark: SparkSession, sf_dir: str, name: str, method: str = "bounded") -> DataFrame:
+    """The bounded search of every shard on its own, the answers merged: one job for the whole replay, and no cut on the size of a repository."""
+    spec = REPOSITORIES[name]
+    repo, live = opened(spark, sf_dir, name, STEPS)
+    held = evaluate.shards(repo.select("session_id", "payloads"), spec.metric, least=spark.sparkContext.defaultParallelism)
+    return topk.rounded(evaluate.sharded_search(spark, held, live, P, method))
+
+
 def bounded_ops(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The ledger of a bounded search: evaluations by step and segment."""
     search, live = prepared(spark, sf_dir, "orders")
@@ -322,6 +330,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out |= {name: partial(sweep_answers, beta=b, delta=d, k=k) for name, (b, d, k) in ANSWERS.items()}
     out |= {f"sweep_{v}": partial(evaluate.run_sweep, varied=v) for v in evaluate.SWEEPS}
     out |= {f"comparison_{name}": partial(evaluate.comparison, repository=name) for name in ("events", "orders", "turns", "vectors")}
+    out |= {"comparison_10k": partial(evaluate.comparison_generated, sessions=10_000, n=evaluate.GENERATED_TRIALS), "comparison_100k": partial(evaluate.comparison_generated, sessions=100_000, n=6)}
+    out |= {f"{name}_topk_sharded": partial(sharded, name=name) for name in ("orders", "events", "lines")}
     out |= {"ops_closed_forms": partial(evaluate.closed_forms, name="orders"), "index_cost_report": evaluate.cost_report, "index_level_report": evaluate.level_report, "grid_accuracy": evaluate.grid_accuracy}
     out |= {"orders_shift_tree_safe": partial(evaluate.metricised, kind="shift", constant="safe"), "orders_shift_tree_sampled": partial(evaluate.metricised, kind="shift", constant="sampled"), "orders_modifier_tree": partial(evaluate.metricised, kind="modifier")}
     return out
@@ -329,6 +339,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 def oracle_sql() -> dict[str, str]:
     out = {f"{name}_topk_bounded": _few(name) for name in ("orders", "events", "lines", "turns", "vectors")}
+    out |= {f"{name}_topk_sharded": oracle.topk(REPOSITORIES[name], P, STEPS) for name in ("orders", "events", "lines")}
     out |= {"state_bytes": STATE_SQL, "planted_sessions": _planted_sql()}
     out |= {"orders_floor": FLOOR_SQL, "orders_ceilings": CEILING_SQL, "orders_candidates": CANDIDATES_SQL, "event_range_sessions": EVENT_RANGE_SQL, "orders_distance_cdf": CDF_SQL}
     out["embedding_knn"] = """WITH q AS (SELECT embedding AS e FROM embeddings WHERE vec_id = 0) SELECT vec_id, round(list_distance(embedding::DOUBLE[], e::DOUBLE[]) / 2 + 1e-9, 6) AS distance

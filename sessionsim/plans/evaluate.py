@@ -1,4 +1,9 @@
-"""Experiments: trials over repositories that fit one task, dealt over the cluster by trial, with every cost in a ledger."""
+"""Experiments: trials over repositories in shards that each fit one task, dealt over the cluster, with every cost in a ledger.
+
+A repository of any size is dealt to shards of bounded size by a hash of the session. Each shard is a repository of its own with its own tree and state; every trial runs
+on every shard, and the answer of a trial is the best k of its shards' answers. Costs of a trial are summed over its shards, so milliseconds are those of one
+core that does all the work. With one shard this is the published setting.
+"""
 
 from __future__ import annotations
 
@@ -8,16 +13,18 @@ from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import BoundedOptions, GeneratorParams, ProblemParams
-from ..operators.local import LocalRepository, closed_form, trial
+from ..operators.local import LocalRepository, LocalSearch, closed_form, measured
+from ..operators.state import cut
 from ..sources import synth
 from ..sources.repositories import REPOSITORIES
 
-#: A repository is broadcast only up to this size.
-LARGEST_BROADCAST = 512 << 20
+#: Sessions of a shard.
+SHARD = 20_000
 
 
 def plain(payload: object) -> object:
@@ -25,15 +32,52 @@ def plain(payload: object) -> object:
     return payload.asDict() if hasattr(payload, "asDict") else payload
 
 
-def localised(spark: SparkSession, sf_dir: str, name: str, most: int = 20_000) -> LocalRepository:
-    """A given repository in one process, if it has at most `most` sessions."""
+def localised(spark: SparkSession, sf_dir: str, name: str, most: int = SHARD) -> LocalRepository:
+    """A given repository in one process, if it has at most `most` sessions; for reports that need no more than a part of one, such as those on the tree."""
     packed = REPOSITORIES[name].packed(spark, sf_dir)
     rows = packed.select("session_id", "payloads").limit(most + 1).collect()
     if len(rows) > most:
-        raise ValueError("too many sessions for one task; use the distributed search")
+        raise ValueError("too many sessions for one task; use shards")
     return LocalRepository.of([(r.session_id, [plain(p) for p in r.payloads]) for r in sorted(rows, key=lambda r: r.session_id)], REPOSITORIES[name].metric).index()
 
 
+def shards(packed: DataFrame, metric, sessions: int = SHARD, least: int = 1) -> DataFrame:
+    """shard, held (a pickled repository with its tree): a repository (session_id, payloads) of any size, each shard built once in the task that writes it."""
+    n = packed.count()
+    parts = max(least, -(-n // sessions))
+
+    def build(table: pa.Table) -> pa.Table:
+        table = table.sort_by("session_id")
+        repo = LocalRepository.of(list(zip(table["session_id"].to_pylist(), table["payloads"].to_pylist(), strict=True)), metric).index()
+        return pa.table({"shard": table["shard"][:1], "held": pa.array([pickle.dumps(repo)], pa.binary())})
+
+    dealt = packed.select(F.pmod(F.xxhash64("session_id", F.lit(5)), F.lit(parts)).cast("int").alias("shard"), "session_id", "payloads")
+    return cut(dealt.repartition(parts, "shard").groupBy("shard").applyInArrow(build, "shard int, held binary"))
+
+
+def sharded_search(spark: SparkSession, held: DataFrame, live: DataFrame, params: ProblemParams, method: str = "bounded", options: BoundedOptions = BoundedOptions(), idle_ops: int = 0) -> DataFrame:
+    """t, rank, session_id, prefix_len, score of every step of a known live session (t, payload), by any method: one job over all shards, k rows a step from each."""
+    actions = [plain(r.payload) for r in live.orderBy("t").select("payload").collect()]
+
+    def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for data in batch.column(0).to_pylist():
+                one = LocalSearch(pickle.loads(data), params, method, options)
+                rows = []
+                for t, a in enumerate(actions, 1):
+                    rows += [(t, s, n, float(x)) for x, s, n in one.act(a)]
+                    if idle_ops and method == "bounded":
+                        one.idle(idle_ops)
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), (pa.int32(), pa.int64(), pa.int32(), pa.float64()), strict=True)], names=["t", "session_id", "prefix_len", "score"]) if rows else _NO_ROWS
+
+    from ..operators import topk
+
+    return topk.take(held.select("held").mapInArrow(search, "t int, session_id bigint, prefix_len int, score double"), params.k, ["t"])
+
+
+_NO_ROWS = pa.RecordBatch.from_arrays([pa.array([], k) for k in (pa.int32(), pa.int64(), pa.int32(), pa.float64())], names=["t", "session_id", "prefix_len", "score"])
+
+
 @dataclass(frozen=True)
 class Setting:
     """One point of a sweep: what is varied and its value, and the parameters it stands for."""
@@ -42,12 +86,13 @@ class Setting:
     value: float
     params: ProblemParams = ProblemParams()
     options: BoundedOptions = BoundedOptions()
-    idle_ops: int = 100_000
+    idle_ops: int = 10_000_000
+    idle_seconds: float = 0.0
     generator: GeneratorParams | None = None
 
 
 def live_prefixes(repo: LocalRepository, n: int, seed: int) -> list[tuple[int, int]]:
-    """`n` random live prefixes: sessions in hash order, each cut at a random length."""
+    """`n` random live prefixes: sessions in random order, each cut at a random length."""
     rng = np.random.default_rng(seed)
     order = rng.permutation(len(repo.ids))
     out = []
@@ -57,89 +102,155 @@ def live_prefixes(repo: LocalRepository, n: int, seed: int) -> list[tuple[int, i
     return out
 
 
-RESULT = "varied string, value double, method string, trial int, t int, ops bigint, ms double, bytes bigint, floor bigint, tree bigint, candidates bigint, pass_one int, pass_both int, n_candidates int, missing bigint, agrees boolean"
-
-
-def trials(spark: SparkSession, repo: LocalRepository | None, settings: Sequence[Setting], methods: Sequence[str], n: int = 20, seed: int = 1) -> DataFrame:
-    """A row per setting, method and trial. Settings with a generator make their own repository in the task. Whether a method's answer is that of `step` is told too."""
-    held = None
-    if repo is not None:
-        data = pickle.dumps(repo)
-        if len(data) > LARGEST_BROADCAST:
-            raise ValueError("the repository is too large to broadcast")
-        held = spark.sparkContext.broadcast(repo)
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        made: dict[GeneratorParams, LocalRepository] = {}
-        for frame in batches:
-            out = []
-            for at, first, last in frame[["setting", "first", "last"]].itertuples(index=False):
-                s = settings[at]
-                if s.generator is None:
-                    where = held.value
-                else:
-                    where = made.get(s.generator) or made.setdefault(s.generator, synth.local(s.generator).index())
-                for number, (session, steps) in enumerate(live_prefixes(where, n, seed)[first:last], first):
-                    answers = {}
-                    for method in methods:
-                        r = trial(where, session, steps, s.params, method, s.options, s.idle_ops)
-                        answers[method] = [(round(x[0], 9), x[1], x[2]) for x in r.pop("answer")]
-                        agrees = answers[method] == answers.get("step", answers[method])
-                        out.append({"varied": s.varied, "value": float(s.value), "method": method, "trial": number, "agrees": agrees, **r})
-            yield pd.DataFrame(out, columns=[c.split()[0] for c in RESULT.split(", ")])
-
-    # a task that has to make its repository takes all trials of a setting; others are cut into four
-    chunk = n if repo is None else max(1, n // 4)
-    jobs = [(i, a, min(a + chunk, n)) for i in range(len(settings)) for a in range(0, n, chunk)]
-    frame = spark.createDataFrame(jobs, "setting int, first int, last int").repartition(min(len(jobs), 64), "setting", "first")
-    return frame.mapInPandas(run, RESULT)
+def drawn_prefixes(packed: DataFrame, n: int, seed: int) -> list[tuple[int, list]]:
+    """The same from a repository of any size: session and actions, the sessions first by a hash."""
+    rows = packed.orderBy(F.xxhash64("session_id", F.lit(seed)), "session_id").select("session_id", "payloads").limit(n).collect()
+    rng = np.random.default_rng(seed)
+    return [(r.session_id, [plain(p) for p in r.payloads][: int(rng.integers(1, len(r.payloads) + 1))]) for r in rows]
+
+
+#: Trials of the methods that start from scratch; the others have all.
+FEWER = {"naive": 10, "matrix": 25}
+RESULT = "varied string, value double, method string, trial int, t int, ops bigint, calls bigint, ms double, bytes bigint, idle_ops bigint, floor bigint, tree bigint, candidates bigint, pass_one int, pass_both int, n_candidates int, missing bigint, answer array<struct<score:double,session_id:bigint,prefix_len:int>>"
+
+
+def _run(jobs: list[tuple], where: Callable, RESULT_COLUMNS: list[str]) -> pd.DataFrame:
+    out = []
+    for s, method, number, session, actions in jobs:
+        r = measured(where(s), actions, s.params, method, s.options, s.idle_ops, s.idle_seconds, session)
+        r["answer"] = [{"score": float(x), "session_id": int(i), "prefix_len": int(n)} for x, i, n in r["answer"]]
+        out.append({"varied": s.varied, "value": float(s.value), "method": method, "trial": number, **r})
+    return pd.DataFrame(out, columns=RESULT_COLUMNS)
+
+
+def trials(spark: SparkSession, held: DataFrame | None, settings: Sequence[Setting], methods: Sequence[str], n: int = 100, seed: int = 1, live: list[tuple[int, list]] | None = None) -> DataFrame:
+    """A row per setting, method and trial, costs summed over shards, and whether the method's answer is that of `step` (null where that was not run).
+
+    Settings with a generator make their own repository in the task; else `held` has the shards and `live` the trials.
+    """
+    columns = [c.split()[0] for c in RESULT.split(", ")]
+    count = lambda method: min(n, FEWER.get(method, n))
+    if held is None:
+        jobs = [(i,) for i in range(len(settings))]
+
+        def generated(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            for frame in batches:
+                for at in frame["setting"]:
+                    s = settings[at]
+                    repo = synth.local(s.generator).index()
+                    some = live_prefixes(repo, n if s.generator.sessions < 50_000 else max(1, n // 4), seed)
+                    row_of = {int(x): r for r, x in enumerate(repo.ids)}
+                    jobs = [(s, m, i, x, [repo.payloads[a] for a in repo.sessions[row_of[x], :t]]) for m in methods for i, (x, t) in enumerate(some[: count(m)])]
+                    yield _run(jobs, lambda _, repo=repo: repo, columns)
+
+        found = spark.createDataFrame(jobs, "setting int").repartition(len(jobs), "setting").mapInPandas(generated, RESULT)
+    else:
+        chosen = spark.sparkContext.broadcast((list(settings), live))  # at most n live sessions
+        chunk = max(1, n // 8)
+        jobs = [(i, m, a, min(a + chunk, count(m))) for i in range(len(settings)) for m in methods for a in range(0, count(m), chunk)]
+
+        def given(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            some, prefixes = chosen.value
+            kept: tuple[int, LocalRepository] | None = None
+            for frame in batches:
+                for shard, data, at, method, first, last in frame.itertuples(index=False):
+                    if kept is None or kept[0] != shard:
+                        kept = (shard, pickle.loads(data))
+                    yield _run([(some[at], method, i, *prefixes[i]) for i in range(first, min(last, len(prefixes)))], lambda _, repo=kept[1]: repo, columns)
+
+        tasks = spark.createDataFrame(jobs, "setting int, method string, first int, last int")
+        spread = held.crossJoin(F.broadcast(tasks)).repartition(4 * spark.sparkContext.defaultParallelism, "shard", "setting", "method", "first")
+        found = spread.select("shard", "held", "setting", "method", "first", "last").mapInPandas(given, RESULT)
+    by = ("varied", "value", "method", "trial", "t")
+    found = cut(found)
+    k = max(s.params.k for s in settings)
+    sums = found.groupBy(*by).agg(*[F.sum(c).alias(c) for c in ("ops", "calls", "ms", "bytes", "idle_ops", "floor", "tree", "candidates", "pass_one", "pass_both", "n_candidates", "missing")], F.count(F.lit(1)).alias("shards"))
+    rows = found.select(*by, F.explode("answer").alias("a")).select(*by, F.round("a.score", 9).alias("score"), "a.session_id", "a.prefix_len")
+    w = Window.partitionBy(*by).orderBy(F.desc("score"), "session_id", "prefix_len")
+    best = rows.withColumn("place", F.row_number().over(w)).where(F.col("place") <= k)
+    answer = best.groupBy(*by).agg(F.array_sort(F.collect_list(F.struct("place", "score", "session_id", "prefix_len"))).alias("answer"))
+    exact = answer.where("method = 'step'").select("varied", "value", "trial", F.col("answer").alias("exact"))
+    whole = answer.join(exact, ["varied", "value", "trial"], "left")
+    same = lambda a, b: (F.size(a) == F.size(b)) & F.forall(F.arrays_zip(a.alias("l"), b.alias("r")), lambda x: (x["l"]["session_id"] == x["r"]["session_id"]) & (x["l"]["prefix_len"] == x["r"]["prefix_len"]))
+    hits = F.size(F.array_intersect(F.transform("answer", lambda x: F.struct(x["session_id"], x["prefix_len"])), F.transform("exact", lambda x: F.struct(x["session_id"], x["prefix_len"]))))
+    told = whole.select(*by, F.when(F.col("exact").isNotNull(), same(F.col("answer"), F.col("exact"))).alias("agrees"), (hits / F.size("exact")).alias("recall"))
+    return sums.join(told, list(by), "left")
 
 
 def summary(results: DataFrame) -> DataFrame:
-    """Mean cost of each method at each value, and whether all answers agree."""
-    return results.groupBy("varied", "value", "method").agg(
-        F.avg("ops").alias("mean_ops"), F.avg("floor").alias("floor_ops"), F.avg("tree").alias("tree_ops"), F.avg("candidates").alias("candidate_ops"), F.avg("pass_one").alias("pass_one"),
-        F.avg("pass_both").alias("pass_both"), F.avg("missing").alias("missing_vectors"), F.max("bytes").alias("state_bytes"), F.min("agrees").alias("agrees"),
+    """Mean cost of each method at each value, how many times less than the naive and the step scan it takes (over the same trials), and whether all answers agree."""
+    base = lambda m: results.where(F.col("method") == m).select("varied", "value", "trial", F.col("ms").alias(f"{m}_ms"), F.col("ops").alias(f"{m}_ops"))
+    rows = results.join(base("step"), ["varied", "value", "trial"], "left").join(base("naive"), ["varied", "value", "trial"], "left")
+    both = lambda a, b: F.sum(F.when(F.col(a).isNotNull(), F.col(a))) / F.sum(F.when(F.col(a).isNotNull(), F.col(b)))
+    return rows.groupBy("varied", "value", "method").agg(
+        F.count(F.lit(1)).alias("trials"), F.avg("ops").alias("mean_ops"), F.avg("calls").alias("mean_calls"), F.avg("ms").alias("mean_ms"), F.expr("percentile(ms, 0.5)").alias("median_ms"),
+        both("step_ms", "ms").alias("times_less_than_step"), both("naive_ms", "ms").alias("times_less_than_naive"), both("step_ops", "ops").alias("ops_less_than_step"), both("naive_ops", "ops").alias("ops_less_than_naive"),
+        F.avg("floor").alias("floor_ops"), F.avg("tree").alias("tree_ops"), F.avg("candidates").alias("candidate_ops"), F.avg("pass_one").alias("pass_one"),
+        F.avg("pass_both").alias("pass_both"), F.avg("missing").alias("missing_vectors"), (F.sum("idle_ops") / F.greatest(F.sum("idle_ops") + F.sum("candidates") + F.sum("floor"), F.lit(1))).alias("idle_share"),
+        F.max("bytes").alias("state_bytes"), F.min("agrees").alias("agrees"), F.avg("recall").alias("recall"),
     )
 
 
 P = ProblemParams()
-#: Artificial repositories of the sweeps: the published defaults, with fewer sessions and clusters in the same proportion so that a sweep takes seconds. Idle time covers
-#: all missing vectors unless it is what varies, as the published default of one second does.
-G = GeneratorParams(sessions=2_000, clusters=1_200, actions_per_cluster=25)
+#: Artificial repositories of the sweeps have the published defaults. Idle time covers all missing vectors unless it is what varies, as the published default of one second does.
+G = GeneratorParams()
+TRIALS = 100
+#: Trials of the sweeps over generated repositories, which are made in the task that searches them; a setting of 100,000 sessions has a quarter.
+GENERATED_TRIALS = 24
 
 
 def sweep(varied: str) -> tuple[bool, list[Setting]]:
     """Whether the given repository is searched (else a generated one), and the points of a sweep."""
     gen = lambda **k: replace(G, **k)
+    stress = lambda **k: replace(P, **k)
     points: dict[str, Callable[[], tuple[bool, list[Setting]]]] = {
-        "beta": lambda: (True, [Setting("beta", b, replace(P, beta=b)) for b in (0.1, 0.3, 0.5, 0.7, 0.9, 1.0)]),
-        "k": lambda: (True, [Setting("k", k, replace(P, k=k)) for k in (4, 8, 12, 18, 24)]),
-        "delta": lambda: (False, [Setting("delta", d, replace(P, delta=d), generator=G) for d in (0.05, 0.1, 0.3, 0.6, 1.0)]),
+        "beta": lambda: (True, [Setting("beta", b, stress(beta=b), idle_ops=0, idle_seconds=0.15) for b in (0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9, 1.0)]),
+        "k": lambda: (True, [Setting("k", k, stress(k=k), idle_ops=0, idle_seconds=0.15) for k in (4, 8, 12, 18, 24)]),
+        "delta": lambda: (False, [Setting("delta", d, stress(delta=d), generator=G) for d in (0.05, 0.1, 0.3, 0.6, 1.0)]),
         "idle": lambda: (True, [Setting("idle_ops", i, idle_ops=i) for i in (0, 1_000, 5_000, 20_000, 100_000)]),
-        "clusters": lambda: (False, [Setting("clusters", c, generator=gen(clusters=c, actions_per_cluster=30_000 // c)) for c in (600, 1_200, 2_400, 4_800)]),
+        "idle_seconds": lambda: (True, [Setting("idle_seconds", i, idle_ops=0, idle_seconds=i) for i in (0.0, 0.03, 0.06, 0.12, 0.15, 0.24, 1.0)]),
+        "clusters": lambda: (False, [Setting("clusters", c, generator=gen(clusters=c, actions_per_cluster=120_000 // c)) for c in (3_000, 6_000, 12_000, 24_000)]),
         "seeds": lambda: (False, [Setting("seed_share", s, generator=gen(seed_share=s)) for s in (0.06, 0.08, 0.10, 0.13, 0.16)]),
         "random": lambda: (False, [Setting("random_share", s, generator=gen(random_share=s)) for s in (0.0, 0.2, 0.4, 0.6, 0.8, 1.0)]),
-        "dims": lambda: (False, [Setting("dims", d, generator=gen(dims=d)) for d in (5, 25, 100)]),
+        "dims": lambda: (False, [Setting("dims", d, generator=gen(dims=d)) for d in (5, 25, 100, 500)]),
         "radius": lambda: (False, [Setting("cluster_sd", r, generator=gen(cluster_sd=r)) for r in (0.003, 0.0075, 0.012)]),
-        "sessions": lambda: (False, [Setting("sessions", n, generator=gen(sessions=n)) for n in (500, 1_000, 2_000, 4_000)]),
+        "sessions": lambda: (False, [Setting("sessions", n, generator=gen(sessions=n)) for n in (1_000, 3_000, 10_000, 30_000, 100_000)]),
         "length": lambda: (False, [Setting("length_mean", m, generator=gen(length_mean=m, length_sd=s)) for m, s in ((4, 3), (8, 3), (16, 3), (32, 12))]),
         "bounds": lambda: (True, [Setting("one", 1, options=BoundedOptions(use_two=False)), Setting("two", 2, options=BoundedOptions(use_one=False)), Setting("both", 3), Setting("no_tree", 4, options=BoundedOptions(use_tree=False)), Setting("no_early_exit", 5, options=BoundedOptions(use_early_exit=False))]),
     }
     return points[varied]()
 
 
-SWEEPS = ("beta", "k", "delta", "idle", "clusters", "seeds", "random", "dims", "radius", "sessions", "length", "bounds")
+SWEEPS = ("beta", "k", "delta", "idle", "idle_seconds", "clusters", "seeds", "random", "dims", "radius", "sessions", "length", "bounds")
+
 
+def over(spark: SparkSession, packed: DataFrame, metric, settings: Sequence[Setting], methods: Sequence[str], n: int) -> DataFrame:
+    packed = cut(packed.select("session_id", "payloads"))
+    return trials(spark, shards(packed, metric), settings, methods, n, live=drawn_prefixes(packed, n, 1))
 
-def run_sweep(spark: SparkSession, sf_dir: str, varied: str, repository: str = "events", n: int = 12, methods: Sequence[str] = ("step", "bounded")) -> DataFrame:
+
+def run_sweep(spark: SparkSession, sf_dir: str, varied: str, repository: str = "events", n: int = TRIALS, methods: Sequence[str] = ("step", "bounded")) -> DataFrame:
     given, settings = sweep(varied)
-    return summary(trials(spark, localised(spark, sf_dir, repository) if given else None, settings, methods, n))
+    if given:
+        return summary(over(spark, REPOSITORIES[repository].packed(spark, sf_dir), REPOSITORIES[repository].metric, settings, methods, n))
+    return summary(trials(spark, None, settings, methods, min(n, GENERATED_TRIALS)))
+
+
+EXACT = ("step", "naive", "matrix", "bounded")
+
+
+def comparison(spark: SparkSession, sf_dir: str, repository: str = "events", n: int = TRIALS) -> DataFrame:
+    """The exhaustive and the bounded methods over one given repository of any size."""
+    return summary(over(spark, REPOSITORIES[repository].packed(spark, sf_dir), REPOSITORIES[repository].metric, [Setting("method", 0)], EXACT, n))
+
 
+def comparison_generated(spark: SparkSession, sf_dir: str, sessions: int, n: int = TRIALS) -> DataFrame:
+    """The same over a generated repository of the published defaults; 100,000 sessions are five shards."""
+    rows = synth.repository(spark, replace(G, sessions=sessions))
+    from ..functions.metrics import BOX
+    from ..sources.repositories import pack
 
-def comparison(spark: SparkSession, sf_dir: str, repository: str = "events", n: int = 12) -> DataFrame:
-    """The exhaustive and the bounded methods over one repository."""
-    return summary(trials(spark, localised(spark, sf_dir, repository), [Setting("method", 0)], ("step", "naive", "matrix", "bounded"), n))
+    return summary(over(spark, pack(rows), BOX, [Setting("sessions", sessions)], EXACT, n))
 
 
 def closed_forms(spark: SparkSession, sf_dir: str, name: str, t: int = 6) -> DataFrame:
