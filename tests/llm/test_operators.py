@@ -317,7 +317,7 @@ def test_nearest(spark, small, empty):
     df = spark.read.parquet(f"{small}/embeddings.parquet")
     bad = spark.createDataFrame([(10_000, None), (10_050, [0.0] * 64), (10_100, [float("nan")] * 64), (10_150, [None] * 64), (10_200, [1.0]), (None, [1.0] * 64)], "vec_id bigint, embedding array<float>")
     both = df.select("vec_id", "embedding").unionByName(bad).withColumn("score", F.lit(1)).withColumn("v", F.lit(2))
-    got = forest.nearest(both, F.col("vec_id") % 50 == 0, k=5, least=40, share=0.05, trees=12)
+    got = forest.nearest(both, F.col("vec_id") % 50 == 0, k=5)
     want = forest.nearest_exact(df, F.col("vec_id") % 50 == 0, k=5).collect()
     exact_scores = {(r.query_id, r.vec_id): r.score for r in want}
     rows = got.collect()
