@@ -28,9 +28,13 @@ from .common import text_of, through_arrow
 
 # Elements by what they do to text.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-DROPPED = frozenset("script style noscript template svg math iframe object select textarea button title canvas audio video datalist option head".split())
+#: Scripts and styles, what is shown only without scripts, controls of forms, and titles of windows and drawings.
+DROPPED = frozenset("script style noscript template iframe select textarea title datalist option head".split())
 RAW = frozenset("script style textarea title noscript iframe".split())
-INLINE = frozenset("a abbr b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr br img".split())
+INLINE = frozenset(
+    "a abbr b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr br img button object canvas audio video picture "
+    "math mrow mi mn mo ms mtext mfrac msqrt mroot msub msup msubsup munder mover svg g text tspan".split()
+)
 CLOSES_P = frozenset(
     "address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split()
 )
@@ -52,6 +56,7 @@ _GROUP = {w: g for g, ws in enumerate(WORDS.values()) for w in ws.split()}
 _MARKUP = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*(?:\"|\Z)|'[^']*(?:'|\Z))*)(?:>|\Z)|<[!?][^>]*(?:>|\Z)", re.S)
 _ATTRIBUTE = re.compile(r"""(class|id|role|itemprop|aria-label|data-component|hidden)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
 _CUT = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])")
+_ENDS = {t: re.compile(rf"<(/?){t}(?=[\s/>])[^>]*>", re.I) for t in DROPPED}
 _TAG_AT = {t: i for i, t in enumerate(TAGS)}
 N_TAGS, N_WORDS = len(TAGS), len(WORDS)
 
@@ -71,6 +76,21 @@ class Node:
     label: int = 0  # in training
 
 
+def _behind(page: str, tag: str, at: int) -> int:
+    """The place behind the end of an element whose start tag ends at `at`. Elements other than raw text may hold elements of their own kind; one that never ends
+    takes nothing with it unless it is raw text."""
+    depth, here = 1, at
+    for m in _ENDS[tag].finditer(page, at):
+        if m[1]:
+            depth -= 1
+            if not depth:
+                return m.end()
+        elif tag not in RAW and not m[0].endswith("/>"):
+            depth += 1
+        here = m.end() if m[1] else here
+    return len(page) if tag in RAW and here == at else here
+
+
 def parse(page: str, label_of: dict[str, int] | None = None) -> list[Node]:
     """Nodes in page order, parents first. `label_of` gives the training label that an id in the markup stands for."""
     nodes = [Node("body", -1, 0)]
@@ -135,11 +155,7 @@ def parse(page: str, label_of: dict[str, int] | None = None) -> list[Node]:
                 continue
             if tag not in INLINE:
                 run.append(" ")
-            closing = re.compile(rf"</{re.escape(tag)}\b[^>]*>", re.I).search(page, at)
-            if closing:
-                at = closing.end()
-            elif tag in RAW:
-                at = end
+            at = _behind(page, tag, at)
             continue
         if tag in ("html", "body"):
             continue
@@ -333,6 +349,8 @@ _EXTRAS = (
     '<div class="comment-list" id="no"><p>T T T T</p><p>T T</p></div>', '<div class="related" id="no"><ul><li><a href="/">T</a></li><li><a href="/">T</a></li></ul></div>', '<div class="share" id="no"><a href="/">T</a> <a href="/">T</a></div>',
     '<footer id="no"><p>T</p></footer>', '<div class="footer" id="no"><p>T</p><a href="/">T</a></div>', '<div class="newsletter" id="no"><p>T T</p></div>',
 )
+#: Beginnings of names that say nothing of the kind of a block.
+_BESIDE = ("page-", "main-", "content-", "post-", "site ", "blog-", "block ", "news-", "body-")
 #: What articles hold besides paragraphs.
 _INSIDE = (
     "<ul><li>T T T</li><li>T T</li><li>T</li></ul>", "<ol><li>T T</li><li>T T T</li></ol>", "<h2>T</h2>", "<h3>T</h3><p>T T</p>", "<blockquote><p>T T T</p></blockquote>", "<pre>T T</pre>",
@@ -358,7 +376,10 @@ def training_rows(pages: list[str], variants: int = 4, seed: int = 5) -> tuple[n
             k = rng.randrange(len(said))
             return " ".join(said[k : k + rng.choice((1, 2, 4, 9, 20, 40))])
 
-        fill = lambda s: re.sub(r"\bT\b", words, s)
+        def named(m: re.Match) -> str:  # words of the content also stand in names of what is around it
+            return f'class="{rng.choice(_BESIDE)}' if rng.random() < 0.4 else m[0]
+
+        fill = lambda s: re.sub(r"\bT\b", words, re.sub(r'class="', named, s))
         versions = [marked]
         for _ in range(variants):
             parts = re.split(r"(?<=</p>)", inner)
@@ -382,7 +403,10 @@ def training_rows(pages: list[str], variants: int = 4, seed: int = 5) -> tuple[n
 def fit(pages: DataFrame, sample_pages: int = 200, longest: int = 100_000, seed: int = 5) -> Boosted | None:
     """Trees from a bounded number of pages of bounded length, the first by a hash of the id; scoring has no such bound."""
     rows = pages.select(F.col("page_id").cast("bigint"), F.col("html").cast("string")).where(F.length("html").between(1, longest))
-    chosen = rows.orderBy(F.xxhash64("page_id", F.lit(seed)), "page_id", "html").limit(sample_pages).collect()
+    # about twice as many pages as needed leave their tasks, in all and at any size of the table
+    h, n = F.xxhash64("page_id", F.lit(seed)), rows.count()
+    some = rows.where(F.pmod(h, F.lit(1 << 30)) < F.lit(min(1 << 30, int((1 << 30) * (2 * sample_pages + 64) / max(n, 1)))))
+    chosen = some.orderBy(h, "page_id", "html").limit(sample_pages).collect()
     x, y = training_rows([r.html for r in chosen])
     return Boosted().fit(x, y) if len(y) and 0 < y.mean() < 1 else None
 

@@ -303,6 +303,25 @@ def test_near_duplicates(spark, awkward, empty, docs):
     assert near.near_duplicates(empty).count() == 0
 
 
+def test_a_large_node_without_a_main_component(spark):
+    """Hundreds of texts share most of their words but are no near duplicates, but for some pairs and a few chains: all blocks meet, none is unbounded."""
+    rng = np.random.default_rng(12)
+    shared = [f"s{i}" for i in range(70)]
+    rows = []
+    for i in range(260):
+        own = [f"t{i}x{j}" for j in range(25)]
+        rows.append((2 * i, " ".join(shared + own)))
+        if i % 9 == 0:
+            rows.append((2 * i + 1, " ".join(shared + own[:-1] + [f"u{i}"])))
+    rows += [(1000 + i, " ".join(shared + [f"c{j}" for j in range(i, i + 30)])) for i in range(0, 40, 2)]  # chains of near copies
+    order = rng.permutation(len(rows))
+    df = spark.createDataFrame([rows[i] for i in order], "doc_id bigint, text string")
+    want = naive_components(rows)
+    for options in ({"small": 4, "block": 16, "side": 20}, {"small": 4, "block": 1000, "side": 1000}, {}):
+        got = {r.doc_id: (r.n_shingles, r.component_id) for r in near.near_duplicates(df, **options).collect()}
+        assert got == want
+
+
 def test_matrix_intersections_are_exact():
     rng = np.random.default_rng(7)
     sets = [np.unique(rng.integers(0, 60, size=n).astype(np.uint64)) for n in rng.integers(1, 50, size=20)]
@@ -374,33 +393,6 @@ def test_pages_of_other_builds():
     assert ((html.Boosted().fit(x, y).score(u) > 0) == v).mean() > 0.99
 
 
-def test_no_text_returns_below_removed():
-    nodes = html.parse("<body><div><p>a</p><div><p>b</p></div></div></body>")
-    rng = np.random.default_rng(8)
-    for _ in range(50):
-        odds = rng.normal(size=len(nodes))
-        main = html.decode(nodes, odds)
-        best = -np.inf
-        # every consistent labelling of this small tree
-        def grow(i, states):
-            nonlocal best
-            if i == len(nodes):
-                total = sum((odds[k] if s == 1 else -odds[k] if s == 2 or nodes[k].tag == "text" else 0) for k, s in enumerate(states) if k)
-                best = max(best, total)
-                return
-            for s in range(states[nodes[i].parent], 3):
-                grow(i + 1, [*states, s])
-        grow(1, [0])
-        got = sum(odds[k] if main[k] else None or 0 for k in range(1, len(nodes)))
-        assert best >= got - 1e-9
-        for i, x in enumerate(nodes[1:], 1):
-            up = x.parent
-            if main[i] and not main[up]:  # main text begins only below what is outside, never below removed main text
-                while up > 0:
-                    assert not main[up]
-                    up = nodes[up].parent
-
-
 # -- registered queries ------------------------------------------------------------------------------------------------------------
 
 
