@@ -8,7 +8,8 @@ probability 3e-5.
 
 Equal sets form one class beforehand, and only class representatives enter the trees. A node that is still large at the last level holds documents that
 are alike nearly for certain; it is compared exactly all the same: first all with a pivot and within blocks, then, once the components
-are known, every member outside the main component of the node with every other one, in blocks. Pairs inside a component need no further link.
+are known, every member outside the main component of the node with every other one, block against block, so that no task holds more than two
+blocks however many such members there are. Pairs inside a component need no further link.
 
 Defined cases: null or empty text has no shingles and is linked with nothing; a null id takes part in nothing (its component is null, it is kept); rows
 that share an id are one document; a repeated row is reported as often as it occurs; an empty table gives an empty result; further columns are ignored.
@@ -131,13 +132,13 @@ def common_counts(tokens: list[np.ndarray], left: np.ndarray, right: np.ndarray,
 def compared(groups: DataFrame, words: int, percent: int, tile: int = 1024) -> DataFrame:
     """Links within groups of rows (part, at, doc, text, role, label) between documents of different labels.
 
-    Role 0: with all others of the group; role 2: with the rows of role 1, and in the first block (at 0) with each other. What is connected
-    within the group already needs no further link. A group has a bounded number of rows of role 0 or 1.
+    Role 0: with all others of the group; role 2: with the rows of role 1. What is connected within the group already needs no further link. A group has a
+    bounded number of rows.
     """
 
     def kernel(table: pa.Table) -> pa.Table:
         table = table.sort_by([("doc", "ascending")])
-        docs, roles, labels, at = (table[c].to_numpy() for c in ("doc", "role", "label", "at"))
+        docs, roles, labels = (table[c].to_numpy() for c in ("doc", "role", "label"))
         tokens = [shingles(t, words) for t in table["text"].to_pylist()]
         sizes = np.array([len(t) for t in tokens])
         found: list[tuple[int, int]] = []
@@ -156,8 +157,7 @@ def compared(groups: DataFrame, words: int, percent: int, tile: int = 1024) -> D
                 found.append((int(min(docs[i], docs[j])), int(max(docs[i], docs[j]))))
 
         everywhere, held, asking = (np.flatnonzero(roles == r) for r in (0, 1, 2))
-        first = len(at) and at[0] == 0
-        for left, right in ((everywhere, everywhere), (asking, np.concatenate([held, asking]) if first else held)):
+        for left, right in ((everywhere, everywhere), (asking, held)):
             if not len(left) or not len(right):
                 continue
             if len(left) * len(right) <= 600:
@@ -195,7 +195,7 @@ def components(links: DataFrame) -> DataFrame:
 
 
 def near_duplicates(
-    docs: DataFrame, words: int = 5, percent: int = 75, trees: int = 6, levels: int = 3, branch: int = 2, small: int = 24, block: int = 192, seed: int = 3, id_col: str = "doc_id", text_col: str = "text"
+    docs: DataFrame, words: int = 5, percent: int = 75, trees: int = 6, levels: int = 3, branch: int = 2, small: int = 24, block: int = 192, side: int = 512, seed: int = 3, id_col: str = "doc_id", text_col: str = "text"
 ) -> DataFrame:
     """One row per input row: doc_id, n_shingles, component_id (the smallest doc_id reachable by links), kept."""
     rows = keyed_texts(docs, id_col, text_col)
@@ -234,11 +234,19 @@ def near_duplicates(
         mixed = cut(placed.join(main, "node").select("node", "doc", "label", "main"))
         if mixed.where("label <> main").limit(1).count():
             body = mixed.select("main", "doc", "label").distinct()
-            count = cut(body.groupBy("main").agg(F.ceil(F.count(F.lit(1)) / block).cast("bigint").alias("n_blocks")))
-            columns = (F.col("main").alias("part"), "at", "doc", "role", "label")
-            held = body.where("label = main").join(count, "main").withColumn("at", F.pmod(F.xxhash64("doc"), "n_blocks")).withColumn("role", F.lit(1)).select(*columns)
-            asking = body.where("label <> main").join(count, "main").withColumn("at", F.explode(F.sequence(zero, F.col("n_blocks") - 1))).withColumn("role", F.lit(2)).select(*columns)
-            more = cut(compared(held.union(asking).join(texts, "doc"), words, percent))
+            number = lambda inside: F.ceil(F.sum((F.col("label") == F.col("main") if inside else F.col("label") != F.col("main")).cast("int")) / side).cast("bigint")
+            count = cut(body.groupBy("main").agg(number(True).alias("n_in"), number(False).alias("n_out")))
+            blocked = body.join(count.where("n_out > 0"), "main")
+            held = blocked.where("label = main").withColumn("own", F.pmod(F.xxhash64("doc"), "n_in"))
+            asking = blocked.where("label <> main").withColumn("own", F.pmod(F.xxhash64("doc"), "n_out"))
+            upto = lambda n: F.explode(F.sequence(zero, F.col(n) - 1))
+            group = lambda kind, at, role: (F.xxhash64("main", F.lit(kind)).alias("part"), at.alias("at"), "doc", role.alias("role"), "label")
+            # a block of the main component with a block of the others, and each two blocks of the others
+            cells = held.withColumn("other", upto("n_out")).select(*group(1, F.col("own") * F.col("n_out") + F.col("other"), F.lit(1)))
+            cells = cells.union(asking.withColumn("other", upto("n_in")).select(*group(1, F.col("other") * F.col("n_out") + F.col("own"), F.lit(2))))
+            role = F.when(F.col("own") == F.col("other"), 0).when(F.col("own") < F.col("other"), 1).otherwise(2)
+            cells = cells.union(asking.withColumn("other", upto("n_out")).select(*group(2, F.least("own", "other") * F.col("n_out") + F.greatest("own", "other"), role)))
+            more = cut(compared(cells.join(texts, "doc"), words, percent))
             found = components(links.union(more).distinct())
 
     label_of = classes.join(found.withColumnRenamed("node", "doc"), "doc", "left").select("signature", F.coalesce("label", "doc").alias("component_id"))
