@@ -51,7 +51,7 @@ def gram_hashes(data: np.ndarray, k: int) -> np.ndarray:
         if size * 2 > k:
             return _mix(total)
         h = h[:-size] * power + h[size:]
-        power = power * power
+        power = U(int(power) * int(power) & 0xFFFFFFFFFFFFFFFF)
         size *= 2
 
 
