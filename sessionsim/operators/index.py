@@ -8,6 +8,7 @@ is bounded) and descends the others' trees in the executors. New actions become
 from __future__ import annotations
 
 from collections.abc import Iterator, Sequence
+from copy import copy
 from dataclasses import dataclass, replace
 
 import numpy as np
@@ -77,6 +78,12 @@ class LocalTree:
         )
         del self._rows, self.items, self.rng
 
+    def bare(self) -> LocalTree:
+        """The same tree without its packed items."""
+        out = copy(self)
+        out.packed = None
+        return out
+
     def _d(self, i: int, others: np.ndarray) -> np.ndarray:
         self.built += len(others)
         return self.metric.gaps(self.items[i], self.packed, others)

@@ -30,6 +30,15 @@ class LocalRepository:
     def __post_init__(self) -> None:
         self.packed = self.metric.pack(self.payloads)
 
+    def __getstate__(self) -> dict:  # what follows from the payloads does not travel
+        return self.__dict__ | {"packed": None, "tree": self.tree and self.tree.bare()}
+
+    def __setstate__(self, held: dict) -> None:
+        self.__dict__ |= held
+        self.packed = self.metric.pack(self.payloads)
+        if self.tree is not None:
+            self.tree.packed = self.packed
+
     @staticmethod
     def of(rows: Sequence[tuple[int, Sequence]], metric: ActionMetric, key=repr) -> LocalRepository:
         """From (session id, payloads)."""
@@ -54,6 +63,7 @@ class LocalRepository:
     def index(self, capacity: int = 20, split: str = "sum_radii") -> LocalRepository:
         """Build the tree over actions and the list of sessions of each action."""
         self.tree = LocalTree(self.payloads, self.metric, capacity, split)
+        self.tree.packed = self.packed
         row, at = np.nonzero(self.sessions >= 0)
         action = self.sessions[row, at]
         order = np.argsort(action, kind="stable")

@@ -330,7 +330,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     out |= {name: partial(sweep_answers, beta=b, delta=d, k=k) for name, (b, d, k) in ANSWERS.items()}
     out |= {f"sweep_{v}": partial(evaluate.run_sweep, varied=v) for v in evaluate.SWEEPS}
     out |= {f"comparison_{name}": partial(evaluate.comparison, repository=name) for name in ("events", "orders", "turns", "vectors")}
-    out |= {"comparison_10k": partial(evaluate.comparison_generated, sessions=10_000, n=evaluate.GENERATED_TRIALS), "comparison_100k": partial(evaluate.comparison_generated, sessions=100_000, n=6)}
+    out |= {"comparison_10k": partial(evaluate.comparison_generated, sessions=10_000, n=evaluate.GENERATED_TRIALS), "comparison_100k": partial(evaluate.comparison_generated, sessions=100_000, n=4)}
     out |= {f"{name}_topk_sharded": partial(sharded, name=name) for name in ("orders", "events", "lines")}
     out |= {"ops_closed_forms": partial(evaluate.closed_forms, name="orders"), "index_cost_report": evaluate.cost_report, "index_level_report": evaluate.level_report, "grid_accuracy": evaluate.grid_accuracy}
     out |= {"orders_shift_tree_safe": partial(evaluate.metricised, kind="shift", constant="safe"), "orders_shift_tree_sampled": partial(evaluate.metricised, kind="shift", constant="sampled"), "orders_modifier_tree": partial(evaluate.metricised, kind="modifier")}

@@ -146,7 +146,7 @@ def trials(spark: SparkSession, held: DataFrame | None, settings: Sequence[Setti
         found = spark.createDataFrame(jobs, "setting int").repartition(len(jobs), "setting").mapInPandas(generated, RESULT)
     else:
         chosen = spark.sparkContext.broadcast((list(settings), live))  # at most n live sessions
-        chunk = max(1, n // 8)
+        chunk = max(1, -(-n * held.count() // 8))  # a shard travels once for each chunk of trials
         jobs = [(i, m, a, min(a + chunk, count(m))) for i in range(len(settings)) for m in methods for a in range(0, count(m), chunk)]
 
         def given(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -196,7 +196,7 @@ P = ProblemParams()
 G = GeneratorParams()
 TRIALS = 100
 #: Trials of the sweeps over generated repositories, which are made in the task that searches them; a setting of 100,000 sessions has a quarter.
-GENERATED_TRIALS = 24
+GENERATED_TRIALS = 12
 
 
 def sweep(varied: str) -> tuple[bool, list[Setting]]:
