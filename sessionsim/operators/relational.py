@@ -30,12 +30,6 @@ def query(sql: str) -> Callable:
     return keep
 
 
-def whole(f: Callable) -> Callable:
-    """A query over a whole table whose SQL, if any, is about a part of it only; tests hold it against brute force."""
-    QUERIES[f.__name__] = f
-    return f
-
-
 EVENTS_LONG = REPOSITORIES["events"].sql
 
 
@@ -124,20 +118,6 @@ def line_actions(spark: SparkSession, sf: str) -> DataFrame:
     return lines.join(part, F.col("l_partkey") == F.col("p_partkey")).select("l_orderkey", "l_linenumber", "p_brand", "p_type", F.col("l_extendedprice").cast("decimal(12,2)").cast("double").alias("price"))
 
 
-@query(f"""WITH k AS (SELECT DISTINCT session_id, unnest((payload).tokens) AS token FROM ({REPOSITORIES['turns'].sql})),
-           rare AS (SELECT token FROM k GROUP BY token HAVING count(*) BETWEEN 2 AND 5)
-           SELECT a.session_id AS left_id, b.session_id AS right_id, count(*) AS shared FROM k a JOIN k b ON a.token = b.token AND a.session_id < b.session_id JOIN rare r ON a.token = r.token
-           GROUP BY 1, 2 ORDER BY shared DESC, left_id, right_id LIMIT 20""")
-def shared_action_sessions(spark: SparkSession, sf: str) -> DataFrame:
-    """Pairs of conversations that share most rare words; words that are common pair nobody, so no group is squared."""
-    words = REPOSITORIES["turns"].long(spark, sf).select("session_id", F.explode("payload.tokens").alias("token")).distinct()
-    rare = words.groupBy("token").agg(F.count(F.lit(1)).alias("n")).where("n BETWEEN 2 AND 5").select("token")
-    kept = words.join(rare, "token", "left_semi")
-    other = kept.withColumnRenamed("session_id", "right_id")
-    pairs = kept.withColumnRenamed("session_id", "left_id").join(other, "token").where("left_id < right_id")
-    return pairs.groupBy("left_id", "right_id").agg(F.count(F.lit(1)).alias("shared")).orderBy(F.desc("shared"), "left_id", "right_id").limit(20)
-
-
 def common_counts(left: list[list[str]], right: list[list[str]], width: int = 4096) -> np.ndarray:
     """How many words each set on the left shares with each on the right, by products of 0/1 matrices over parts of the vocabulary."""
     codes = pd.factorize(np.array([w for words in (*left, *right) for w in words], dtype=object))[0]
@@ -167,9 +147,11 @@ def best_pairs(left: pd.DataFrame, right: pd.DataFrame, k: int) -> pd.DataFrame:
     return pairs.sort_values(["shared", "left_id", "right_id"], ascending=[False, True, True]).head(k)
 
 
-@whole
-def shared_action_sessions_all(spark: SparkSession, sf: str, k: int = 20, block: int = 512) -> DataFrame:
-    """The same over all words, however common: sets meet in pairs of blocks and each pair of blocks keeps its best pairs, so no word is joined with itself.
+@query(f"""WITH k AS (SELECT DISTINCT session_id, unnest((payload).tokens) AS token FROM ({REPOSITORIES['turns'].sql}))
+           SELECT a.session_id AS left_id, b.session_id AS right_id, count(*) AS shared FROM k a JOIN k b ON a.token = b.token AND a.session_id < b.session_id
+           GROUP BY 1, 2 ORDER BY shared DESC, left_id, right_id LIMIT 20""")
+def shared_action_sessions(spark: SparkSession, sf: str, k: int = 20, block: int = 512) -> DataFrame:
+    """Pairs of conversations that share most words, over all words, however common: sets meet in pairs of blocks and each pair of blocks keeps its best pairs, so no word is joined with itself.
 
     Sets smaller than the k-th best count among the largest ones cannot be in the answer and stay out.
     """
@@ -226,14 +208,8 @@ def last_view_before_purchase(spark: SparkSession, sf: str) -> DataFrame:
 
 
 @query("""SELECT a.user_id AS left_user, b.user_id AS right_user, count(*) AS n FROM events a JOIN events b ON a.event_type = b.event_type AND a.user_id < b.user_id
-          AND b.ts BETWEEN a.ts - INTERVAL 1 HOUR AND a.ts + INTERVAL 1 HOUR WHERE a.user_id < 8 AND b.user_id < 8 GROUP BY 1, 2""")
+          AND b.ts BETWEEN a.ts - INTERVAL 1 HOUR AND a.ts + INTERVAL 1 HOUR GROUP BY 1, 2""")
 def coactive_users(spark: SparkSession, sf: str) -> DataFrame:
-    """The pairs among the first eight users, as the SQL defines them."""
-    return _coactive(read(spark, sf, "events").where("user_id < 8"))
-
-
-@whole
-def coactive_users_all(spark: SparkSession, sf: str) -> DataFrame:
     """The pairs of all users."""
     return _coactive(read(spark, sf, "events"))
 

@@ -63,20 +63,10 @@ def sql_align_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def sql_prefixes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Prefixes of up to five tags, as the SQL defines them."""
-    return _prefixes(spark, sf_dir, "WHERE pos <= 5")
-
-
-def sql_prefixes_all(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All prefixes."""
-    return _prefixes(spark, sf_dir)
-
-
-def _prefixes(spark: SparkSession, sf_dir: str, scope: str = "") -> DataFrame:
-    """Prefixes of page tag sequences by lateral table function."""
+    """All prefixes of page tag sequences by lateral table function."""
     sql_functions.register(spark)
     sql_functions.register_views(spark, sf_dir)
-    return spark.sql(f"""WITH p AS (SELECT session_id, transform(array_sort(collect_list(struct(pos, payload))), x -> x.payload) AS tags FROM repo_tags {scope} GROUP BY session_id)
+    return spark.sql("""WITH p AS (SELECT session_id, transform(array_sort(collect_list(struct(pos, payload))), x -> x.payload) AS tags FROM repo_tags GROUP BY session_id)
         SELECT p.session_id, f.prefix_len, array_join(f.prefix, '>') AS prefix FROM p, LATERAL prefixes_of(p.tags) f""")
 
 
@@ -100,7 +90,7 @@ def generated_source(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {f.__name__: f for f in (
-        stream_daily_counts, stream_sliding_counts, stream_session_windows, stream_live_actions, stream_enriched, stream_followed_by, sql_align_scores, sql_align_trace, sql_prefixes, sql_prefixes_all, sql_topk_merge, generated_profile, generated_source,
+        stream_daily_counts, stream_sliding_counts, stream_session_windows, stream_live_actions, stream_enriched, stream_followed_by, sql_align_scores, sql_align_trace, sql_prefixes, sql_topk_merge, generated_profile, generated_source,
     )}
 
 
@@ -121,6 +111,6 @@ def oracle_sql() -> dict[str, str]:
             AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR""",
         "sql_align_scores": f"WITH s AS ({sessions}), a AS ({acts}), {oracle.steps(LetterCase(), P, 5)} SELECT session_id AS name, round(v + 1e-9, 6) AS score FROM v5 WHERE pos = 5",
         "sql_align_trace": "SELECT * FROM (VALUES (1, 1, 'match'), (2, 2, 'match'), (2, 3, 'skip_right'), (3, 4, 'match'), (4, 5, 'match')) t(i, j, move)",
-        "sql_prefixes": f"SELECT a.session_id, a.pos AS prefix_len, string_agg(b.payload, '>' ORDER BY b.pos) AS prefix FROM ({REPOSITORIES['tags'].sql}) a JOIN ({REPOSITORIES['tags'].sql}) b ON a.session_id = b.session_id AND b.pos <= a.pos WHERE a.pos <= 5 GROUP BY 1, 2",
+        "sql_prefixes": f"SELECT a.session_id, a.pos AS prefix_len, string_agg(b.payload, '>' ORDER BY b.pos) AS prefix FROM ({REPOSITORIES['tags'].sql}) a JOIN ({REPOSITORIES['tags'].sql}) b ON a.session_id = b.session_id AND b.pos <= a.pos GROUP BY 1, 2",
         "sql_topk_merge": "SELECT '1:3 2:1 1:2 3:4' AS best",
     }

@@ -16,7 +16,7 @@ def test_shared_words_of_all_conversations(spark, small, block):
     for r in REPOSITORIES["turns"].long(spark, small).select("session_id", "payload.tokens").collect():
         words.setdefault(r.session_id, set()).update(r.tokens)
     want = sorted(((len(words[a] & words[b]), a, b) for a, b in combinations(sorted(words), 2)), key=lambda x: (-x[0], x[1], x[2]))[:20]
-    got = relational.shared_action_sessions_all(spark, small, block=block).collect()
+    got = relational.shared_action_sessions(spark, small, block=block).collect()
     assert [(r.shared, r.left_id, r.right_id) for r in got] == [w for w in want if w[0]]
 
 
@@ -26,7 +26,7 @@ def test_users_active_together(spark, small):
     for (a, kind, s), (b, other, t) in combinations(rows, 2):
         if a != b and kind == other and abs((s - t).total_seconds()) <= 3600:
             want[min(a, b), max(a, b)] += 1
-    got = {(r.left_user, r.right_user): r.n for r in registry.queries()["coactive_users_all"](spark, small).collect()}
+    got = {(r.left_user, r.right_user): r.n for r in registry.queries()["coactive_users"](spark, small).collect()}
     assert got == want and max(b for _, b in want) >= 8
 
 
@@ -35,7 +35,7 @@ def test_all_prefixes(spark, small):
     for r in REPOSITORIES["tags"].long(spark, small).collect():
         long.setdefault(r.session_id, {})[r.pos] = r.payload
     want = sorted((s, n, ">".join(x[i] for i in range(1, n + 1))) for s, x in long.items() for n in x)
-    got = registry.queries()["sql_prefixes_all"](spark, small).collect()
+    got = registry.queries()["sql_prefixes"](spark, small).collect()
     assert sorted((r.session_id, r.prefix_len, r.prefix) for r in got) == want and max(n for _, n, _ in want) > 5
 
 
