@@ -46,7 +46,8 @@ def exact_dedup(
 
 def keep_first(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", hash_of: Callable[[Column], Column] = content_hash) -> DataFrame:
     """One row per distinct text, that of the smallest id, with all its columns; a null text comes back empty. Grouped as in `exact_dedup`."""
-    others = [c for c in docs.columns if c != text_col]
-    keyed = docs.withColumn(text_col, text_of(text_col)).withColumn("content hash", hash_of(F.col(text_col)))
-    row = F.min_by(F.struct(*[F.col(f"`{c}`") for c in others]), F.struct(F.col(id_col).isNull(), F.col(id_col))).alias("row")
-    return keyed.groupBy("content hash", text_col).agg(row).select(*[F.col(text_col) if c == text_col else F.col(f"row.`{c}`") for c in docs.columns])
+    # the given columns travel inside one struct, so none of their names can clash
+    row, key = F.struct(*[F.col(f"`{c}`") for c in docs.columns if c != text_col]).alias("row"), F.col(f"`{id_col}`")
+    keyed = docs.select(text_of(f"`{text_col}`").alias("text"), row, F.struct(key.isNull(), key).alias("rank")).withColumn("h", hash_of(F.col("text")))
+    first = keyed.groupBy("h", "text").agg(F.min_by("row", "rank").alias("row"))
+    return first.select(*[F.col("text").alias(c) if c == text_col else F.col(f"row.`{c}`") for c in docs.columns])

@@ -175,6 +175,13 @@ def test_exact_dedup(awkward, empty, keep, weak):
     assert kept.columns == awkward.columns and kept.count() == len(groups)
 
 
+def test_keep_first_carries_columns_of_any_name(spark):
+    df = spark.createDataFrame([(2, "a", "x", 1), (1, "a", "y", 2), (3, None, "z", 3), (4, "", "w", 4), (None, "a", "v", 5)], "doc_id bigint, text string, `content hash` string, `a.b` int").withColumn("h", F.lit(7)).withColumn("rank", F.lit(8)).withColumn("row", F.lit(9))
+    got = exact.keep_first(df)
+    assert got.columns == df.columns
+    assert sorted(map(tuple, got.collect())) == [(1, "a", "y", 2, 7, 8, 9), (3, "", "z", 3, 7, 8, 9)]
+
+
 def naive_repeats(rows, run_words=25, length=50):
     """str(id), text, removed spans of every row, from the definition: words in repeated runs of lines and in repeated windows go with the white space after them."""
     word = re.compile(r"([^\x20\x09-\x0D]+)[\x20\x09-\x0D]*")
