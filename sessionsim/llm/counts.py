@@ -1,7 +1,7 @@
 """Token counts from finite-state transducers compiled from a byte-level vocabulary.
 
-Two transducers run one after the other. The first reads character classes and marks where pieces begin; a stretch of text of any
-length is a map from the state before it to the state after it, so chunks are mapped side by side and the maps composed by a
+Two transducers run one after the other. The first reads the classes of characters, of all of Unicode, and marks where pieces begin; a stretch of
+text of any length is a map from the state before it to the state after it, so chunks are mapped side by side and the maps composed by a
 parallel prefix scan. The second reads the bytes of a piece; each of its transitions carries by how much the token count
 changes. Its states are what the next step depends on (the longest suffix that begins a token, and the last tokens and relative counts
 along it), found as they are needed and shared by all pieces.
@@ -13,15 +13,16 @@ an empty table gives an empty result; further columns are ignored.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
-import unicodedata
+import regex
 from pyspark.sql import DataFrame
 
 from .bpe import ByteVocabulary
 from .common import named, text_of, through_arrow
-from .pieces import Memory, is_plain, split_bytes_level
+from .pieces import Memory
 
 COUNTS = "doc_id bigint, n_bytes bigint, n_tokens bigint, over_limit boolean"
 
@@ -73,31 +74,40 @@ def _piece_step(state: int, kind: int) -> tuple[int, int]:
     return (state, 0) if kind in same else fresh
 
 
-def _tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def _tables() -> tuple[np.ndarray, np.ndarray]:
     steps = [[_piece_step(s, k) for k in range(12)] for s in range(12)]
-    kinds = np.full(0x250 + 1, OTHER, dtype=np.uint8)
-    for c in range(0x250):
-        group = unicodedata.category(chr(c))[0]
-        kinds[c] = LETTER if group == "L" else DIGIT if group == "N" else BLANK if chr(c).isspace() else OTHER
-    for text, kind in (("stmd", SINGLE), ("r", R), ("v", V), ("l", L), ("e", E), (" ", SPACE), ("'", QUOTE), ("\x00", END)):
-        for c in text:
-            kinds[ord(c)] = kind
-    return np.array([[n for n, _ in row] for row in steps], dtype=np.uint8), np.array([[m for _, m in row] for row in steps], dtype=np.uint8), kinds
+    return np.array([[n for n, _ in row] for row in steps], dtype=np.uint8), np.array([[m for _, m in row] for row in steps], dtype=np.uint8)
+
 
+NEXT, MARK = _tables()
 
-NEXT, MARK, KIND = _tables()
+
+@cache
+def kind_table() -> np.ndarray:
+    """The class of every code point, one byte each."""
+    every = "".join(map(chr, range(0x110000)))
+    kinds = np.full(len(every), OTHER, dtype=np.uint8)
+    for form, kind in ((r"\p{L}+", LETTER), (r"\p{N}+", DIGIT), (r"\s+", BLANK)):
+        for run in regex.finditer(form, every):
+            kinds[run.start() : run.end()] = kind
+    for text, kind in (("stmd", SINGLE), ("r", R), ("v", V), ("l", L), ("e", E), (" ", SPACE), ("'", QUOTE)):
+        for c in text:
+            kinds[ord(c)] = kind
+    return kinds
 
 
-def piece_starts(text: str) -> np.ndarray:
-    """Positions at which pieces begin in a text of plain characters, where U+0000 ends one text and begins the next.
+def piece_starts(text: str, ends: np.ndarray | None = None) -> np.ndarray:
+    """Positions at which pieces begin in a text, or in several that each end with one further character, at the places `ends`.
 
     Every chunk is mapped from each state at once; the maps are composed by doubling; then each chunk runs from its true state.
     """
-    codes = np.frombuffer(text.encode("utf-32-le"), dtype=np.uint32)
+    codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
     n = len(codes)
     rows = n // CHUNK + 1  # at least one END follows
     kinds = np.full(rows * CHUNK, END, dtype=np.uint8)
-    kinds[:n] = KIND[np.minimum(codes, 0x250)]
+    kinds[:n] = kind_table()[codes]
+    if ends is not None:
+        kinds[ends] = END
     columns = np.ascontiguousarray(kinds.reshape(rows, CHUNK).T)
     table = NEXT.ravel()
     states = np.tile(np.arange(12, dtype=np.uint8), (rows, 1))
@@ -195,37 +205,37 @@ class Counter:
 
     def counts(self, texts: list[str], block: int = 2_000_000) -> list[int]:
         out = [0] * len(texts)
-        held: list[int] = []
+        held: list[tuple[int, str]] = []
         size = 0
         for i, text in enumerate(texts):
-            if any(s in text for s in self.special) or not is_plain(text):
-                for part, special in self.vocabulary.segments(text):
-                    out[i] += 1 if special is not None else sum(map(self.memory.__getitem__, split_bytes_level(part)))
-                continue
-            held.append(i)
-            size += len(text) + 1
-            if size >= block:
-                self._plain(texts, held, out)
-                held, size = [], 0
+            for part, special in self.vocabulary.segments(text):
+                if special is not None:
+                    out[i] += 1
+                    continue
+                held.append((i, part))
+                size += len(part) + 1
+                if size >= block:
+                    self._through(held, out)
+                    held, size = [], 0
         if held:
-            self._plain(texts, held, out)
+            self._through(held, out)
         return out
 
-    def _plain(self, texts: list[str], held: list[int], out: list[int]) -> None:
-        joined = "\x00".join([texts[i] for i in held]) + "\x00"
-        starts = piece_starts(joined)
-        lengths = np.array([len(texts[i]) + 1 for i in held])
-        ends_of_text = np.cumsum(lengths) - 1
+    def _through(self, held: list[tuple[int, str]], out: list[int]) -> None:
+        joined = "\x00".join([part for _, part in held]) + "\x00"
+        lengths = np.array([len(part) + 1 for _, part in held])
+        ends = np.cumsum(lengths) - 1
+        starts = piece_starts(joined, ends)
         bounds = np.append(starts, len(joined))
         # a piece ends where the next begins or where its text ends
-        stops = np.minimum(bounds[1:], ends_of_text[np.searchsorted(ends_of_text, starts)])
+        stops = np.minimum(bounds[1:], ends[np.searchsorted(ends, starts)])
         get = self.memory.__getitem__
         numbers = np.fromiter((get(joined[a:b]) for a, b in zip(starts.tolist(), stops.tolist())), dtype=np.int64, count=len(starts))
         sums = np.concatenate([[0], np.cumsum(numbers)])
-        first = np.searchsorted(starts, ends_of_text - lengths + 1)
-        last = np.searchsorted(starts, ends_of_text)
-        for i, n in zip(held, (sums[last] - sums[first]).tolist(), strict=True):
-            out[i] = n
+        first = np.searchsorted(starts, ends - lengths + 1)
+        last = np.searchsorted(starts, ends)
+        for (i, _), n in zip(held, (sums[last] - sums[first]).tolist(), strict=True):
+            out[i] += n
 
 
 _COUNTERS: dict[str, Counter] = {}

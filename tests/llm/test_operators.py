@@ -84,13 +84,29 @@ def test_pair_table_equals_merging():
         assert vocabulary._edges(int(a), int(b)) == (vocabulary.merged(vocabulary.tokens[a] + vocabulary.tokens[b]) == [a, b])
 
 
+def any_strings(n=400):
+    """Strings in which any class of characters of any script may stand next to any other."""
+    rng = np.random.default_rng(4)
+    alphabet = [*"abstmdrvle'  \n\t12.", *"éΣИ日語كक가", *"٣²Ⅷ½〇", *"\u0301\u093f\u200d\ufe0f", *"\x00\x1c\x85\xa0\u2028\u3000\u200b", *"😀𝒳𝟙𠀀€—’"]
+    return ["".join(rng.choice(alphabet, size=rng.integers(1, 60))) for _ in range(n)]
+
+
 def test_pieces_by_state_maps_equal_the_pattern():
-    for text in awkward_strings():
-        if pieces.is_plain(text) and text:
+    for text in awkward_strings() + any_strings() + ["日本語 ' s " * 500]:
+        if text:
             starts = counts.piece_starts(text)
             assert [text[a:b] for a, b in zip(starts, [*starts[1:], len(text)], strict=True)] == pieces.split_bytes_level(text)
 
 
+def test_counts_of_any_characters_equal_the_library(library):
+    every = [f"a{chr(c)}1{chr(c)} {chr(c)} b'{chr(c)}" for c in range(0, 0x30000, 17) if not 0xD800 <= c < 0xE000]
+    strings = any_strings() + every
+    want = [len(e.ids) for e in library[0].encode_batch(strings, add_special_tokens=False)]
+    counter = counts.Counter(BYTE)
+    assert counter.counts(strings) == want
+    assert counter.counts(strings, block=100) == want
+
+
 def test_round_trip_and_counts_over_a_table(awkward, empty, library):
     want = {}
     for i, t in AWKWARD:
@@ -364,6 +380,35 @@ def test_quality_on_held_out_labels(spark, small):
     assert n > 1500 and right > 0.99 and lost <= 0.002 * n
 
 
+def test_quality_scores_equal_their_definition(spark, small, docs):
+    """Every score of the table from whole texts, word by word, without the scorer's memory and its hashed rows."""
+    model = cotrain.fit(docs, spark.read.parquet(f"{small}/labels.parquet"))
+    sure = lambda x: 1 / (1 + np.exp(-x))
+    a1, b1, a2, b2, c1, c2, c0 = model.scale
+    got = {r.doc_id: r for r in cotrain.score(docs, model).collect()}
+    rows = docs.select("doc_id", "text", "lang", "source", "n_chars").collect()
+    assert len(got) == len(rows) == len({r.doc_id for r in rows})
+    for r in rows:
+        text = r.text or ""
+        words = text.split()
+        n = max(len(words), 1)
+        content = model.content[cotrain.ONE]
+        for w in words:
+            for name in (w.lower(), "\x00" + cotrain.shape(w)):
+                content += model.content[zlib.crc32(name.encode("utf-8", "replace")) % cotrain.WIDTH] / n
+        content += model.content[cotrain.REPEATS] * sum(a == b for a, b in zip(words, words[1:])) / n
+        content += model.content[cotrain.DISTINCT] * len(set(words)) / n
+        names = [f"lang\x00{r.lang}", f"source\x00{r.source}"]
+        for k, x in enumerate(cotrain.metadata_numbers(text, r.n_chars)):
+            names.append(f"{k}\x00{sum(edge < x for edge in model.bins[k])}")
+        metadata = sum(model.metadata[zlib.crc32(name.encode()) % cotrain.META] for name in names)
+        odds = a1 * content + b1, a2 * metadata + b2
+        want = sure(odds[0]), sure(odds[1]), sure(c1 * odds[0] + c2 * odds[1] + c0)
+        one = got[r.doc_id]
+        assert np.allclose((one.p_content, one.p_metadata, one.p_quality), want, rtol=1e-9, atol=1e-12)
+        assert one.kept == (one.p_quality >= model.threshold)
+
+
 def test_quality_edge_cases(spark, awkward, empty, small):
     labels = spark.read.parquet(f"{small}/labels.parquet")
     docs = spark.read.parquet(f"{small}/documents.parquet")
