@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import resource
 import time
 from collections.abc import Sequence
 from dataclasses import dataclass, field
@@ -289,7 +290,10 @@ def trial(repo: LocalRepository, session: int, steps: int, params: ProblemParams
 def measured(
     repo: LocalRepository, actions: list, params: ProblemParams, method: str, options: BoundedOptions = BoundedOptions(), idle_ops: int = 0, idle_seconds: float = 0.0, skip: int | None = None, idle_order: str = "stalest"
 ) -> dict:
-    """The cost of the last step of a live session, with idle time (evaluations or seconds) after each step before, and its answer."""
+    """The cost of the last step of a live session, with idle time (evaluations or seconds) after each step before, and its answer.
+
+    `peak_mb` is the most memory the process has held so far, with the repository, its tree and whatever ran there before.
+    """
     steps = len(actions)
     fresh = method in ("naive", "matrix")  # these keep nothing, so only the last step is run
     search = LocalSearch(repo, params, method, options, skip)
@@ -312,4 +316,5 @@ def measured(
         "floor": last.get("floor", 0), "tree": last.get("tree", 0) + (last.get("scan", 0) if method == "bounded" else 0), "candidates": last.get("candidates", 0),
         "pass_one": next((a for step, a, _ in search.ledger.passed if step == steps), 0), "pass_both": next((b for step, _, b in search.ledger.passed if step == steps), 0),
         "n_candidates": next((n for step, n, _ in search.ledger.stale if step == steps), 0), "missing": next((m for step, _, m in search.ledger.stale if step == steps), 0),
+        "mean_length": float(repo.lengths[search.use].mean()) if search.use.any() else 0.0, "peak_mb": resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024,
     }

@@ -111,7 +111,11 @@ def drawn_prefixes(packed: DataFrame, n: int, seed: int) -> list[tuple[int, list
 
 #: Trials of the methods that start from scratch; the others have all.
 FEWER = {"naive": 10, "matrix": 25}
-RESULT = "varied string, value double, method string, trial int, t int, ops bigint, calls bigint, ms double, bytes bigint, idle_ops bigint, floor bigint, tree bigint, candidates bigint, pass_one int, pass_both int, n_candidates int, missing bigint, answer array<struct<score:double,session_id:bigint,prefix_len:int>>"
+RESULT = "varied string, value double, method string, trial int, t int, ops bigint, calls bigint, ms double, bytes bigint, idle_ops bigint, floor bigint, tree bigint, candidates bigint, pass_one int, pass_both int, n_candidates int, missing bigint, mean_length double, peak_mb double, answer array<struct<score:double,session_id:bigint,prefix_len:int>>"
+
+
+#: The cost formula of a bounded step on what was measured: the search of the index, and for each candidate its missing vectors and the new one over a session of mean length.
+MODEL = "CASE WHEN method = 'bounded' THEN tree + (n_candidates + missing) * mean_length END"
 
 
 def _run(jobs: list[tuple], where: Callable, RESULT_COLUMNS: list[str]) -> pd.DataFrame:
@@ -164,7 +168,7 @@ def trials(spark: SparkSession, held: DataFrame | None, settings: Sequence[Setti
     by = ("varied", "value", "method", "trial", "t")
     found = cut(found)
     k = max(s.params.k for s in settings)
-    sums = found.groupBy(*by).agg(*[F.sum(c).alias(c) for c in ("ops", "calls", "ms", "bytes", "idle_ops", "floor", "tree", "candidates", "pass_one", "pass_both", "n_candidates", "missing")], F.count(F.lit(1)).alias("shards"))
+    sums = found.groupBy(*by).agg(*[F.sum(c).alias(c) for c in ("ops", "calls", "ms", "bytes", "idle_ops", "floor", "tree", "candidates", "pass_one", "pass_both", "n_candidates", "missing")], F.max("peak_mb").alias("peak_mb"), F.sum(F.expr(MODEL)).alias("model_ops"), F.count(F.lit(1)).alias("shards"))
     rows = found.select(*by, F.explode("answer").alias("a")).select(*by, F.round("a.score", 9).alias("score"), "a.session_id", "a.prefix_len")
     w = Window.partitionBy(*by).orderBy(F.desc("score"), "session_id", "prefix_len")
     best = rows.withColumn("place", F.row_number().over(w)).where(F.col("place") <= k)
@@ -187,7 +191,7 @@ def summary(results: DataFrame) -> DataFrame:
         both("step_ms", "ms").alias("times_less_than_step"), both("naive_ms", "ms").alias("times_less_than_naive"), both("step_ops", "ops").alias("ops_less_than_step"), both("naive_ops", "ops").alias("ops_less_than_naive"),
         F.avg("floor").alias("floor_ops"), F.avg("tree").alias("tree_ops"), F.avg("candidates").alias("candidate_ops"), F.avg("pass_one").alias("pass_one"),
         F.avg("pass_both").alias("pass_both"), F.avg("missing").alias("missing_vectors"), (F.sum("idle_ops") / F.greatest(F.sum("idle_ops") + F.sum("candidates") + F.sum("floor"), F.lit(1))).alias("idle_share"),
-        F.max("bytes").alias("state_bytes"), F.min("agrees").alias("agrees"), F.avg("recall").alias("recall"),
+        F.max("bytes").alias("state_bytes"), F.max("peak_mb").alias("peak_mb"), F.avg("model_ops").alias("model_ops"), F.min("agrees").alias("agrees"), F.avg("recall").alias("recall"),
     )
 
 

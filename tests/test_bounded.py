@@ -9,7 +9,7 @@ from sessionsim.functions import metrics
 from sessionsim.operators import bounds, topk
 from sessionsim.operators.bounded import BoundedSearch, run
 from sessionsim.operators.index import ActionIndex, LocalTree, check_ids, dictionary, postings
-from sessionsim.operators.local import LocalRepository, LocalSearch, closed_form
+from sessionsim.operators.local import LocalRepository, LocalSearch, closed_form, measured
 from sessionsim.plans import bounded_queries, evaluate
 from sessionsim.sources import synth
 from sessionsim.sources.repositories import REPOSITORIES, unpack
@@ -162,6 +162,8 @@ def test_sweep_trends(spark, small):
     rows = {(r.value, r.method): r for r in evaluate.run_sweep(spark, small, "idle", n=4).collect()}
     assert all(r.agrees for r in rows.values())
     assert rows[100_000.0, "bounded"].mean_ops <= rows[0.0, "bounded"].mean_ops
+    assert rows[100_000.0, "bounded"].model_ops <= rows[0.0, "bounded"].model_ops and rows[0.0, "step"].model_ops is None
+    assert all(r.peak_mb * 2**20 > r.state_bytes for r in rows.values())
     cost = {r.method: r.mean_ops for r in evaluate.comparison(spark, small, "orders", n=4).collect()}
     assert cost["naive"] > cost["matrix"] > cost["step"]
 
@@ -236,6 +238,20 @@ def test_ledger_counts_every_call(method):
             assert Counted.calls == closed_form(method, repo.lengths, t)
 
 
+def test_cost_formula_is_the_cost_when_sessions_are_of_one_length():
+    """Without an early exit every candidate is caught up, so the formula is exact but for the floor."""
+    rng = np.random.default_rng(8)
+    points = [p.tolist() for p in rng.uniform(0, 0.7, size=(9, 2))]
+    repo = LocalRepository.of([(i, [points[a] for a in rng.integers(9, size=5)]) for i in range(80)], metrics.BOX).index(capacity=4)
+    seen = 0
+    for _ in range(10):
+        r = measured(repo, [points[a] for a in rng.integers(9, size=6)], ProblemParams(0.5, 0.1, 3), "bounded", BoundedOptions(use_early_exit=False))
+        assert r["mean_length"] == 5 and r["candidates"] == (r["n_candidates"] + r["missing"]) * r["mean_length"]
+        assert r["ops"] == r["tree"] + r["floor"] + r["candidates"] and r["peak_mb"] > 1
+        seen += r["n_candidates"]
+    assert seen
+
+
 def test_a_stored_tree_is_only_descended(spark):
     items = [p.tolist() for p in np.random.default_rng(2).uniform(0, 0.5, size=(500, 3))]
     tree = LocalTree(items, Counted(), capacity=5)
