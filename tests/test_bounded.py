@@ -315,3 +315,23 @@ def test_arrivals_are_found_through_the_index(spark, small):
     want = searched(spark, small, "orders", "step", actions=4).where("t = 4").collect()
     assert sorted(map(tuple, topk.rounded(answer).collect())) == sorted(map(tuple, want))
     assert {"build", "tree"} <= {x["segment"] for x in search.ledger}
+
+
+@pytest.fixture(scope="session")
+def many_sessions(tmp_path_factory):
+    """Over 20,000 sessions of orders and of events, nearly all of one action and of few kinds."""
+    import duckdb
+
+    at = tmp_path_factory.mktemp("many")
+    some = "SELECT i, CASE WHEN i < 60 THEN i % 3 + 2 ELSE 1 END AS n FROM range(21000) t(i)"
+    each = f"SELECT i, j, hash(i * 7 + j) % 97 AS h FROM ({some}), range(4) s(j) WHERE j < n"
+    stamp = "TIMESTAMP '2024-01-01' + to_seconds(j)"
+    duckdb.sql(f"COPY (SELECT i * 10 + j AS event_id, {stamp} AS ts, i AS user_id, 'e' || h % 5 AS event_type, (h % 7)::DOUBLE AS value, '{{\"k\": ' || h % 3 || '}}' AS props FROM ({each})) TO '{at}/events.parquet'")
+    duckdb.sql(f"COPY (SELECT i * 10 + j AS o_orderkey, i AS o_custkey, substr('OFP', (h % 3 + 1)::INTEGER, 1) AS o_orderstatus, (h * 100)::DOUBLE AS o_totalprice, {stamp} AS o_orderdate, 'p' || h % 5 AS o_orderpriority FROM ({each})) TO '{at}/orders.parquet'")
+    return str(at)
+
+
+def test_cost_report_of_many_sessions(spark, many_sessions):
+    rows = {r.radius: r for r in evaluate.cost_report(spark, many_sessions).collect()}
+    assert len(rows) == 6 and all(0 < r.predicted and 0 < r.measured <= 2 * r.actions for r in rows.values())
+    assert sum(r.measured for r in rows.values()) > 0 and rows[0.02].measured <= rows[0.8].measured
