@@ -335,3 +335,10 @@ def test_cost_report_of_many_sessions(spark, many_sessions):
     rows = {r.radius: r for r in evaluate.cost_report(spark, many_sessions).collect()}
     assert len(rows) == 6 and all(0 < r.predicted and 0 < r.measured <= 2 * r.actions for r in rows.values())
     assert sum(r.measured for r in rows.values()) > 0 and rows[0.02].measured <= rows[0.8].measured
+
+
+def test_level_report_counts_every_tree(spark, small, many_sessions):
+    splits = {r.split for r in evaluate.level_report(spark, many_sessions).collect()}
+    assert splits == {"sum_radii", "random", "balanced"}
+    roots = {r.split: r.nodes for r in evaluate.level_report(spark, small, sessions=30).collect() if r.level == 0}
+    assert set(roots.values()) == {-(-REPOSITORIES["events"].packed(spark, small).count() // 30)}
