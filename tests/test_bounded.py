@@ -342,3 +342,9 @@ def test_level_report_counts_every_tree(spark, small, many_sessions):
     assert splits == {"sum_radii", "random", "balanced"}
     roots = {r.split: r.nodes for r in evaluate.level_report(spark, small, sessions=30).collect() if r.level == 0}
     assert set(roots.values()) == {-(-REPOSITORIES["events"].packed(spark, small).count() // 30)}
+
+
+def test_method_choice_of_many_sessions(spark, many_sessions, small):
+    rows = bounded_queries.method_choice(spark, many_sessions).collect()
+    assert len(rows) == 12 and all(r.method == "step" for r in rows if r.radius == 1.0)
+    assert {r.method for r in evaluate.choices(spark, small).collect()} == {"step", "bounded"}
