@@ -174,6 +174,15 @@ class LocalSearch:
         self.late = set()
         return [(s, int(self.repo.ids[r]), n) for s, r, n in self.top]
 
+    def replay(self, actions: list, history: list[np.ndarray] | None = None) -> list[tuple[float, int, int]]:
+        """Rows of (score, row, prefix length) after some first actions, caught up at once; `history` has similarities another search over the same repository and actions has asked for."""
+        self.actions, self.t = list(actions), len(actions)
+        self.history = history or [np.append(np.full(len(self.repo.payloads), np.nan), 0.0) for _ in actions]
+        rows = np.flatnonzero(self.use)
+        self.ledger.add(self.t, "full", *self._catch_up(rows))
+        self.top = self._ranked(rows)
+        return self.top
+
     def _asked(self, s: int, actions: np.ndarray) -> np.ndarray:
         """Similarities of the action of step s + 1 to a table of actions (-1: padding), every one asked for anew."""
         out = np.zeros(actions.shape)

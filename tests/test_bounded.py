@@ -348,3 +348,28 @@ def test_method_choice_of_many_sessions(spark, many_sessions, small):
     rows = bounded_queries.method_choice(spark, many_sessions).collect()
     assert len(rows) == 12 and all(r.method == "step" for r in rows if r.radius == 1.0)
     assert {r.method for r in evaluate.choices(spark, small).collect()} == {"step", "bounded"}
+
+
+def test_grid_accuracy_of_many_sessions_and_by_shard(spark, many_sessions, small):
+    assert evaluate.grid_accuracy(spark, many_sessions, n=3).count() == 8
+    whole, parts = ({(r.beta, r.delta, r.k): r.hit_rate for r in evaluate.grid_accuracy(spark, small, n=10, sessions=most).collect()} for most in (20_000, 40))
+    assert whole == parts
+    # by hand, one search after the other
+    repo = evaluate.localised(spark, small, "orders")
+    key = lambda p: (p["priority"], p["status"])
+    packed = REPOSITORIES["orders"].packed(spark, small).where("len >= 3")
+    hits = 0
+    held = [r.session_id for r in packed.orderBy(F.xxhash64("session_id", F.lit(5)), "session_id").limit(10).collect()]
+    for session in held:
+        row = repo.ids.tolist().index(session)
+        actions = repo.sessions[row, : repo.lengths[row]]
+        search, votes = LocalSearch(repo, ProblemParams(0.9, 0.1, 4), "step", skip=session), {}
+        for a in actions[:-1]:
+            answer = search.act(repo.payloads[a])
+        for score, other, n in answer:
+            at = repo.ids.tolist().index(other)
+            if n < repo.lengths[at]:
+                kind = key(repo.payloads[repo.sessions[at, n]])
+                votes[kind] = votes.get(kind, 0.0) + score
+        hits += key(repo.payloads[actions[-1]]) in sorted(votes, key=lambda x: (-votes[x], x))[:5]
+    assert whole[0.9, 0.1, 4] == hits / len(held)
