@@ -5,10 +5,11 @@ Each is a query over the given tables; its SQL twin stands beside it.
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -214,14 +215,55 @@ def coactive_users(spark: SparkSession, sf: str) -> DataFrame:
     return _coactive(read(spark, sf, "events"))
 
 
-def _coactive(rows: DataFrame) -> DataFrame:
-    """Interval join by hour buckets: each event meets the three hours around it, then the exact bound decides."""
-    events = rows.select("user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
-    hour = 3_600_000_000
-    left = events.select(F.col("user_id").alias("left_user"), "event_type", F.col("us").alias("left_us"), F.floor(F.col("us") / hour).alias("bucket"))
-    right = events.select(F.col("user_id").alias("right_user"), "event_type", F.col("us").alias("right_us"), F.explode(F.array(*[F.floor(F.col("us") / hour) + d for d in (-1, 0, 1)])).alias("bucket"))
-    pairs = left.join(right, ["event_type", "bucket"]).where((F.col("left_user") < F.col("right_user")) & (F.abs(F.col("left_us") - F.col("right_us")) <= hour))
-    return pairs.groupBy("left_user", "right_user").agg(F.count(F.lit(1)).alias("n"))
+#: Users of a block, and events of a block where these are many.
+BLOCK_USERS, BLOCK_EVENTS = 4_096, 250_000
+
+
+def _coactive(rows: DataFrame, users: int = BLOCK_USERS) -> DataFrame:
+    """Users are dealt to blocks, and every two blocks meet in one task that counts in a matrix of their users: what travels is events, once for each block, not pairs of events."""
+    events = rows.select("user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("us")).dropna()
+    size = events.agg(F.countDistinct("user_id").alias("users"), F.count(F.lit(1)).alias("events")).first()
+    blocks = max(1, -(-size.users // users), -(-size.events // BLOCK_EVENTS))
+    hour, few = 3_600_000_000, 1_000_000
+
+    def packed(table: pa.Table) -> pa.Table:
+        table = table.sort_by([("event_type", "ascending"), ("us", "ascending")])
+        return pa.table({"block": table["block"][:1], **{c: pa.array([table[c].to_pylist()], pa.list_(k)) for c, k in (("user_id", pa.int64()), ("event_type", pa.string()), ("us", pa.int64()))}})
+
+    held = cut(events.withColumn("block", F.pmod(F.xxhash64("user_id"), F.lit(blocks)).cast("int")).groupBy("block").applyInArrow(packed, "block int, user_id array<bigint>, event_type array<string>, us array<bigint>"))
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(batch.num_rows):
+                a, b = ([batch.column(j).slice(i, 1).flatten() for j in side] for side in ((2, 3, 4), (5, 6, 7)))
+                (left, one), (right, two) = (np.unique(x[0].to_numpy(), return_inverse=True) for x in (a, b))
+                n = np.zeros(len(left) * len(right), dtype=np.int64)
+                kinds, others = (np.array(x[1].to_pylist(), dtype=object) for x in (a, b))
+                at, near = a[2].to_numpy(), b[2].to_numpy()
+                for kind in set(kinds) & set(others):
+                    mine, theirs = np.flatnonzero(kinds == kind), np.flatnonzero(others == kind)
+                    low, high = np.searchsorted(near[theirs], at[mine] - hour), np.searchsorted(near[theirs], at[mine] + hour, side="right")
+                    ends = np.cumsum(high - low)
+                    start = 0
+                    while start < len(mine):  # so many events of one side that the pairs of a round are few
+                        stop = max(start + 1, int(np.searchsorted(ends, (ends[start - 1] if start else 0) + few)))
+                        met = high[start:stop] - low[start:stop]
+                        which = np.repeat(low[start:stop] - np.cumsum(met) + met, met) + np.arange(int(met.sum()))
+                        np.add.at(n, np.repeat(one[mine[start:stop]], met) * len(right) + two[theirs[which]], 1)
+                        start = stop
+                same = batch.column(0)[i].as_py() == batch.column(1)[i].as_py()
+                for first in range(0, len(left), 256):
+                    some = n[first * len(right) : (first + 256) * len(right)]
+                    found = np.flatnonzero(some)
+                    u, v = left[first + found // len(right)], right[found % len(right)]
+                    keep = u < v if same else np.ones(len(found), dtype=bool)
+                    u, v, c = u[keep], v[keep], some[found][keep]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v)), pa.array(c)], names=["left_user", "right_user", "n"])
+
+    side = lambda x: held.select(F.col("block").alias(x), *[F.col(c).alias(f"{c}_{x}") for c in ("user_id", "event_type", "us")])
+    tasks = rows.sparkSession.range(blocks).select(F.col("id").cast("int").alias("a"), F.explode(F.sequence(F.col("id").cast("int"), F.lit(blocks - 1))).alias("b"))
+    met = tasks.join(side("a"), "a").join(side("b"), "b").select("a", "b", "user_id_a", "event_type_a", "us_a", "user_id_b", "event_type_b", "us_b")
+    return met.repartition(blocks * (blocks + 1) // 2, "a", "b").mapInArrow(count, "left_user bigint, right_user bigint, n bigint")
 
 
 @query("""SELECT coalesce(event_type, 'all') AS event_type, coalesce(user_id % 4, -1) AS user_group, count(*) AS n, count(DISTINCT user_id) AS users, round(sum(value), 4) AS total FROM events GROUP BY CUBE (event_type, user_id % 4)""")
