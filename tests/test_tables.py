@@ -5,6 +5,7 @@ import pytest
 from sessionsim import registry
 
 TABLES = {
+    "generated_profile": "customer",
     "sql_topk_merge": "orders",
 }
 
