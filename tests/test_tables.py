@@ -6,9 +6,8 @@ from sessionsim import registry
 from sessionsim.plans import stream_queries
 
 TABLES = {
-    "generated_profile": "customer",
-    "generated_source": "events",
-    "sql_topk_merge": "orders",
+    "generated_profile": "customer", "generated_source": "events", "letter_case_table": "orders", "letters_matrix_phi": "orders", "letters_matrix_psi": "orders",
+    "letters_vectors": "orders", "sql_align_scores": "orders", "sql_align_trace": "orders", "sql_topk_merge": "orders",
 }
 
 
