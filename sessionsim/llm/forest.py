@@ -11,9 +11,10 @@ rows, isotropic ones in 64 dimensions a share of all.
 
 Equal vectors form one class beforehand: only one of them is indexed, and the k + 1 smallest ids of the class answer for it, as no query needs more. Every class is indexed in every tree.
 
-The strings of all trees are dealt out by ranges of their order, of `rows` strings each at any size of the table. The lowest bits of a key are a hash of the id,
-so that even equal strings spread over ranges, in another order in each tree. A prefix whose rows lie on both sides of the end of a range is searched in that tree on the query's own side
-only; `recall` is measured without this, and a range holds many times the rows that a tree contributes. The first pass over the ranges carries strings alone, and counts; the second vectors.
+The strings of each tree are dealt out by ranges of their order, of about `rows` strings each, with ends from a sample of the keys (so ranges grow above `MOST_SAMPLE` * `rows` / 20
+rows). The lowest bits of a key are a hash of the id, so that even equal strings spread over ranges, in another order in each tree. No end of a range limits a search: in the first pass, which
+carries strings alone, the places of both ends of every prefix of a query are counted in the ranges they lie in, and in the second, with vectors, a query visits every range that
+its prefix reaches. A query that still has found fewer than k classes, as prefixes of several trees hold the same rows, is compared with all rows.
 
 Defined cases: null, zero or wrong-sized vectors and those with null or non-finite components take no part; ties go to the smaller id; a null id takes no part; repeated
 rows count once; with fewer candidates than asked for, all are returned; an empty table gives an empty result; further columns are ignored.
@@ -32,6 +33,8 @@ from .common import cut, named
 
 FOUND = "asker string, c string, score double"
 BITS, TIE_BITS = 40, 16
+#: Vectors from which the ends of ranges are taken, at most.
+MOST_SAMPLE = 65_536
 
 
 class Forest:
@@ -63,11 +66,22 @@ def common_bits(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return BITS - np.frexp((a ^ b).astype(np.float64))[1]
 
 
-def runs(keys: np.ndarray, queries: np.ndarray, levels: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The stretch of sorted keys that shares with each query the first so many bits of its string."""
+def ends(queries: np.ndarray, levels: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The first key that shares with each query so many bits of its string, and the first one behind those that do."""
     shift = TIE_BITS + BITS - levels
     first = queries >> shift << shift
-    return np.searchsorted(keys, first), np.searchsorted(keys, first + (np.int64(1) << shift))
+    return first, first + (np.int64(1) << shift)
+
+
+def runs(keys: np.ndarray, queries: np.ndarray, levels: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The stretch of sorted keys that shares with each query the first so many bits of its string."""
+    first, behind = ends(queries, levels)
+    return np.searchsorted(keys, first), np.searchsorted(keys, behind)
+
+
+def every_end(queries: np.ndarray) -> np.ndarray:
+    """Both ends of every prefix (query, 2 * (BITS + 1)), by length."""
+    return np.concatenate(ends(queries[:, None], np.arange(BITS + 1, dtype=np.int64)[None, :]), axis=1)
 
 
 def ascent(sizes: np.ndarray) -> np.ndarray:
@@ -101,22 +115,32 @@ def enough(rows: list[np.ndarray], met: list[np.ndarray], recall: float) -> floa
     return float(needed[max(0, int(np.ceil(recall * len(needed))) - 1)]) if len(needed) else 0.0
 
 
+def exact(x: np.ndarray, y: np.ndarray) -> float:
+    """The cosine of two vectors."""
+    return float(np.sum(x * y) / (np.sqrt(np.sum(x**2)) * np.sqrt(np.sum(y**2))))
+
+
 def sound(vector: Column, dim: int | None = None) -> Column:
     ok = vector.isNotNull() & F.forall(vector, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))) & F.exists(vector, lambda x: x != 0)
     return ok if dim is None else ok & (F.size(vector) == dim)
 
 
 def _partition(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, pa.Table]]:
-    """The stretches of one tree in a partition sorted by tree and key."""
-    held = list(batches)
-    if not held:
-        return
-    table = pa.Table.from_batches(held).combine_chunks()
-    tree = table["tree"].to_numpy()
-    edge = np.concatenate([[0], np.flatnonzero(tree[1:] != tree[:-1]) + 1, [len(tree)]])
-    for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
-        if b > a:
-            yield int(tree[a]), table.slice(a, b - a)
+    """The ranges of a partition sorted by range, one held at a time."""
+    held: list[pa.RecordBatch] = []
+    number = None
+    for batch in batches:
+        part = batch.column(0).to_numpy()
+        edge = np.concatenate([[0], np.flatnonzero(part[1:] != part[:-1]) + 1, [len(part)]])
+        for a, b in zip(edge[:-1].tolist(), edge[1:].tolist(), strict=True):
+            if b > a:
+                if held and part[a] != number:
+                    yield number, pa.Table.from_batches(held).combine_chunks()
+                    held = []
+                number = int(part[a])
+                held.append(batch.slice(a, b - a))
+    if held:
+        yield number, pa.Table.from_batches(held).combine_chunks()
 
 
 def calibrated(classes: DataFrame, forest: Forest, probes: list, k: int, recall: float) -> float:
@@ -197,90 +221,136 @@ def nearest(
         near = some.where(F.pmod(h, F.lit(1 << 30)) < F.lit(min(1 << 30, int((1 << 30) * (2 * most + 64) / max(of, 1)))))
         return near.orderBy(h, "c").limit(most).select("vec_id", "v").collect()
 
-    forest = Forest(np.array([r.v for r in drawn(sized, n, sample_rows)]), trees, seed)
+    each = max(1, -(-n // rows))  # ranges of a tree
+    some = drawn(sized, n, max(sample_rows, min(MOST_SAMPLE, 20 * each)))
+    forest = Forest(np.array([r.v for r in some[:sample_rows]]), trees, seed)
+    sampled = np.sort(forest.keys(np.array([r.v for r in some]), np.array([r.vec_id for r in some])), axis=1)
+    bounds = sampled[:, (np.arange(1, each) * sampled.shape[1]) // each]  # (tree, each - 1): the first key of each range but the first
     asked = sized.where("asks")
     wanted = calibrated(sized, forest, drawn(asked, asked.count(), probes), k, recall)
-    parts = max(1, -(-n * trees // rows))
+    parts = trees * each
     single = dict(vectors.dtypes)[vector_col] == "array<float>"  # then four bytes hold a component in full
     kind = np.float32 if single else np.float64
 
-    def index(with_vectors: bool):  # strings of each tree; the name of a class is carried where it is needed
+    def visits(tree: int, keys: np.ndarray, probes: np.ndarray, spans: bool) -> tuple[np.ndarray, np.ndarray]:
+        """Queries and the ranges besides their own that hold one of their probes, or (spans) lie between their two."""
+        own, places = np.searchsorted(bounds[tree], keys, side="right"), np.searchsorted(bounds[tree], probes, side="right")
+        if spans:
+            first, last = places[:, 0], np.searchsorted(bounds[tree], probes[:, 1] - 1, side="right")
+            who = np.repeat(np.arange(len(keys)), last - first + 1)
+            to = np.arange(len(who)) - np.repeat(np.cumsum(last - first + 1) - (last - first + 1), last - first + 1) + first[who]
+        else:
+            who, to = np.unique(np.stack([np.repeat(np.arange(len(keys)), probes.shape[1]), places.ravel()]), axis=1)
+        apart = to != own[who]
+        return who[apart], to[apart]
+
+    def index(with_vectors: bool):  # strings of each tree, and queries once more as guests of other ranges; the name of a class is carried where it is needed
         def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 for at in range(0, batch.num_rows, 2_000):
                     part = batch.slice(at, 2_000)
-                    names, ids, step = part.column(0), part.column(1), part.column(2)
+                    names, ids = part.column(0), part.column(1)
                     x = part.column(3).flatten().to_numpy().reshape(-1, forest.dim)
                     held = pa.array([v.tobytes() for v in x.astype(kind)], pa.binary()) if with_vectors else None
+                    steps = part.column(2).to_numpy().astype(np.int64) if with_vectors else None
+                    asks = np.flatnonzero(steps >= 0) if with_vectors else np.flatnonzero(part.column(2).to_numpy(zero_copy_only=False))
                     if not with_vectors:
-                        names = pa.array([c if a else None for c, a in zip(names.to_pylist(), step.to_pylist(), strict=True)], pa.string())
+                        there = np.zeros(len(x), dtype=bool)
+                        there[asks] = True
+                        names = pa.array([c if a else None for c, a in zip(names.to_pylist(), there, strict=True)], pa.string())
                     keys = forest.keys(x, ids.to_numpy())
                     for t in range(forest.trees):
-                        columns = [pa.array(np.full(len(x), t, dtype=np.int32)), pa.array(keys[t]), names]
-                        more = []
-                        if with_vectors:
-                            steps = step.to_numpy().astype(np.int64)
-                            more = [ids, pa.array(np.where(steps < 0, -1, lengths(steps, t, forest.trees)).astype(np.int32)), held]
-                        yield pa.RecordBatch.from_arrays(columns + more, names=["tree", "key", "c", "vec_id", "level", "v"][: 6 if with_vectors else 3])
+                        level = np.where(steps < 0, -1, lengths(steps, t, forest.trees)) if with_vectors else None
+                        probes = np.stack(ends(keys[t, asks], level[asks]), axis=1) if with_vectors else every_end(keys[t, asks])
+                        who, to = visits(t, keys[t, asks], probes, with_vectors)
+                        row = np.concatenate([np.arange(len(x)), asks[who]])
+                        take = pa.array(row)
+                        place = t * each + np.concatenate([np.searchsorted(bounds[t], keys[t], side="right"), to])
+                        columns = [pa.array(place.astype(np.int32)), pa.array(keys[t][row]), pa.array(np.arange(len(row)) >= len(x)), names.take(take)]
+                        more = [ids.take(take), pa.array(level[row].astype(np.int32)), held.take(take)] if with_vectors else []
+                        yield pa.RecordBatch.from_arrays(columns + more, names=["part", "key", "guest", "c", "vec_id", "level", "v"][: 7 if with_vectors else 4])
 
         return kernel
 
     def counted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for tree, table in _partition(batches):
-            keys, names = table["key"].to_numpy(), table["c"].combine_chunks()
+        for part, table in _partition(batches):
+            keys, names, guest = table["key"].to_numpy(), table["c"].combine_chunks(), table["guest"].to_numpy()
             at = np.flatnonzero(~names.is_null().to_numpy(zero_copy_only=False))
-            if len(at):
-                sizes = [b - a - 1 for a, b in (runs(keys, keys[at], np.int64(level)) for level in range(BITS + 1))]
-                flat = np.stack(sizes, axis=1).astype(np.int64)
-                yield pa.RecordBatch.from_arrays([names.take(pa.array(at)), pa.array(np.full(len(at), tree, dtype=np.int32)), pa.array(list(flat), pa.list_(pa.int64()))], names=["c", "tree", "sizes"])
+            keys, asking_keys = keys[~guest], keys[at]
+            tree, place = divmod(part, each)
+            probes = every_end(asking_keys)
+            inside = np.searchsorted(bounds[tree], probes, side="right") == place
+            flat = np.where(inside, np.searchsorted(keys, probes), -1).astype(np.int64)
+            # a row without a class has the rows of the range
+            yield pa.RecordBatch.from_arrays(
+                [pa.array(names.take(pa.array(at)).to_pylist() + [None], pa.string()), pa.array(np.full(len(at) + 1, part, dtype=np.int32)), pa.array([*flat, np.array([len(keys)])], pa.list_(pa.int64()))], names=["c", "part", "places"]
+            )
 
     def stepped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             steps = []
             for held in batch.column(1).to_pylist():
-                sizes = np.zeros((forest.trees, BITS + 1), dtype=np.int64)
+                places = np.zeros((forest.trees, 2 * (BITS + 1)), dtype=np.int64)
                 for x in held:
-                    sizes[x["tree"]] = x["sizes"]
+                    tree, place = divmod(x["part"], each)
+                    found = np.array(x["places"])
+                    places[tree] += np.where(found >= 0, found + before[tree, place], 0)
+                sizes = places[:, BITS + 1 :] - places[:, : BITS + 1] - 1
                 steps.append(step_for(sizes, wanted))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(steps, pa.int32())], names=["c", "step"])
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for _, table in _partition(batches):
-            level = table["level"].to_numpy()
+            level, guest = table["level"].to_numpy(), table["guest"].to_numpy()
             asked = np.flatnonzero(level >= 0)
             if not len(asked):
                 continue
-            keys, ids, names = table["key"].to_numpy(), table["vec_id"].to_numpy(), table["c"]
+            every, ids, names = table["key"].to_numpy(), table["vec_id"].to_numpy(), table["c"]
+            home = np.flatnonzero(~guest)  # the rows of the range
             x = np.frombuffer(b"".join(table["v"].to_pylist()), dtype=kind).reshape(-1, forest.dim).astype(np.float64)
-            norms = np.sqrt(np.einsum("ij,ij->i", x, x))
-            low, high = runs(keys, keys[asked], level[asked].astype(np.int64))
+            y, norms, own = x[home], np.sqrt(np.einsum("ij,ij->i", x, x)), ids[home]
+            low, high = runs(every[home], every[asked], level[asked].astype(np.int64))
             who, what, scores = [], [], []
             for q, a, b in zip(asked.tolist(), low.tolist(), high.tolist(), strict=True):
-                score = x[a:b] @ x[q] / (norms[a:b] * norms[q])
-                score[q - a] = np.inf  # its own class always answers; two more than k, as a query can be in two classes
+                score = y[a:b] @ x[q] / (norms[home[a:b]] * norms[q])
+                if not guest[q]:
+                    score[np.flatnonzero(home[a:b] == q)] = np.inf  # its own class always answers; two more than k, as a query can be in two classes
                 if len(score) > k + 2:
                     bar = np.partition(score, len(score) - k - 2)[len(score) - k - 2]
                     near = np.flatnonzero(score >= bar)
                 else:
                     near = np.arange(len(score))
-                near = a + near[np.lexsort((ids[a:b][near], -score[near]))][: k + 2]
+                near = home[a + near[np.lexsort((own[a:b][near], -score[near]))][: k + 2]]
                 who += [q] * len(near)
                 what += near.tolist()
                 # each score is made alike, whatever the shape of the block it was found in
-                scores += [float(np.sum(x[i] * x[q]) / (np.sqrt(np.sum(x[i] ** 2)) * np.sqrt(np.sum(x[q] ** 2)))) for i in near]
+                scores += [exact(x[i], x[q]) for i in near]
             text = names.combine_chunks()
-            yield pa.RecordBatch.from_arrays([text.take(pa.array(who)), text.take(pa.array(what)), pa.array(scores, pa.float64())], names=["asker", "c", "score"])
+            yield pa.RecordBatch.from_arrays([text.take(pa.array(who, pa.int64())), text.take(pa.array(what, pa.int64())), pa.array(scores, pa.float64())], names=["asker", "c", "score"])
 
-    # first pass: the rows under every prefix of the queries, over all trees
+    # first pass: the places of both ends of every prefix of the queries, in each tree
     minus = F.lit(-1)
-    strings = sized.select("c", "vec_id", "asks", "v").mapInArrow(index(False), "tree int, key bigint, c string")
-    ranged = strings.repartitionByRange(parts, "tree", "key").sortWithinPartitions("tree", "key")
-    sizes_of = ranged.mapInArrow(counted, "c string, tree int, sizes array<bigint>").groupBy("c").agg(F.collect_list(F.struct("tree", "sizes")).alias("sizes"))
-    steps = cut(sizes_of.mapInArrow(stepped, "c string, step int"))
+    strings = sized.select("c", "vec_id", "asks", "v").mapInArrow(index(False), "part int, key bigint, guest boolean, c string")
+    ranged = strings.repartition(parts, "part").sortWithinPartitions("part", "key")
+    places = cut(ranged.mapInArrow(counted, "c string, part int, places array<bigint>"))
+    filled = np.zeros((trees, each), dtype=np.int64)
+    for r in places.where("c IS NULL").groupBy("part").agg(F.sum(F.col("places")[0]).alias("n")).collect():  # one number for each range
+        filled[divmod(r.part, each)] = r.n
+    before = np.cumsum(filled, axis=1) - filled
+    steps = cut(places.where("c IS NOT NULL").groupBy("c").agg(F.collect_list(F.struct("part", "places")).alias("held")).mapInArrow(stepped, "c string, step int"))
     # second pass: the rows under the prefixes that are left then
     leveled = sized.join(steps, "c", "left").select("c", "vec_id", F.coalesce("step", minus).alias("step"), "v")
-    indexed = leveled.mapInArrow(index(True), "tree int, key bigint, c string, vec_id bigint, level int, v binary")
-    found = indexed.repartitionByRange(parts, "tree", "key").sortWithinPartitions("tree", "key").mapInArrow(search, FOUND).groupBy("asker", "c").agg(F.max("score").alias("score"))
+    indexed = leveled.mapInArrow(index(True), "part int, key bigint, guest boolean, c string, vec_id bigint, level int, v binary")
+    found = cut(indexed.repartition(parts, "part").sortWithinPartitions("part", "key").mapInArrow(search, FOUND).groupBy("asker", "c").agg(F.max("score").alias("score")))
+    # classes that found fewer others than asked for, though there are more, meet all rows
+    enough_found = found.where("asker <> c").groupBy("asker").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min(k, n - 1)).select(F.col("asker").alias("c"))
+    short = cut(asked.join(enough_found, "c", "left_anti").select(F.col("c").alias("asker"), F.col("v").alias("w")))
+    if short.limit(1).count():
+        scored = F.udf(lambda v, w: exact(np.array(v), np.array(w)), "double")
+        pairs = sized.crossJoin(F.broadcast(short)).select("asker", "c", "vec_id", F.when(F.col("asker") == F.col("c"), float("inf")).otherwise(scored("v", "w")).alias("near"), scored("v", "w").alias("score"))
+        place = F.row_number().over(Window.partitionBy("asker").orderBy(F.desc("near"), "vec_id"))
+        more = pairs.withColumn("place", place).where(F.col("place") <= k + 2).select("asker", "c", "score")
+        found = found.union(more).groupBy("asker", "c").agg(F.max("score").alias("score"))
     # the best classes of a class, then the best ids: one more than k, as one can be the query's own
     spread = found.join(members.select("c", "vec_id"), "c").groupBy("asker", "vec_id").agg(F.max("score").alias("score"))
     order = lambda *by: Window.partitionBy(*by).orderBy(F.desc("score"), "vec_id")
