@@ -373,3 +373,12 @@ def test_grid_accuracy_of_many_sessions_and_by_shard(spark, many_sessions, small
                 votes[kind] = votes.get(kind, 0.0) + score
         hits += key(repo.payloads[actions[-1]]) in sorted(votes, key=lambda x: (-votes[x], x))[:5]
     assert whole[0.9, 0.1, 4] == hits / len(held)
+
+
+def test_bounded_searches_pack_their_repository_once(spark, small):
+    from sessionsim.plans.search_queries import opened
+
+    repo, live = opened(spark, small, "orders", 4, once=True)
+    plain, same_live = opened(spark, small, "orders", 4)
+    assert "Exchange" not in repo._jdf.queryExecution().executedPlan().toString()
+    assert sorted(repo.collect()) == sorted(plain.collect()) and live.collect() == same_live.collect()
