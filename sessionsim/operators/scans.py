@@ -35,10 +35,36 @@ def actions_of(live: DataFrame) -> DataFrame:
 
 
 def naive(repo: DataFrame, live: DataFrame, metric: ActionMetric, params: ProblemParams) -> DataFrame:
-    """Every step, one alignment for every prefix: t, session_id, prefix_len, score."""
-    prefixes = repo.select("session_id", F.explode(F.sequence(F.lit(1), "len")).alias("prefix_len"), "payloads").withColumn("prefix", F.slice("payloads", 1, F.col("prefix_len"))).drop("payloads")
-    steps = prefixes.crossJoin(F.broadcast(actions_of(live).select(F.posexplode(F.transform(F.sequence(F.lit(1), F.size("actions")), lambda n: F.slice("actions", 1, n))).alias("at", "so_far"))))
-    return steps.select((F.col("at") + 1).alias("t"), "session_id", "prefix_len", align.score(F.col("so_far"), F.col("prefix"), metric, params).alias("score"))
+    """Every step, one alignment for every prefix, each from its start: t, session_id, prefix_len, score. A batch aligns its prefixes of one length at once and gives its best k per step."""
+    actions = [r.payload for r in live.orderBy("t").select("payload").collect()]
+    steps = len(actions)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            sessions, lengths = batch.column(0).to_numpy(), batch.column(1).to_numpy().astype(np.int64)
+            items = batch.column(2).flatten()
+            packed, every = metric.pack(items), np.arange(len(items))
+            sims = [1 - metric.gaps(a, packed, every) for a in actions]
+            starts = np.cumsum(lengths) - lengths
+            for t in range(1, steps + 1):
+                found = []
+                for n in range(1, int(lengths.max()) + 1):
+                    some = np.flatnonzero(lengths >= n)
+                    vectors = np.zeros((len(some), n + 1))
+                    at = starts[some][:, None] + np.arange(n)[None, :]
+                    for known in sims[:t]:
+                        vectors = kernels.step(vectors, known[at], params)
+                    best = kernels.top_rows(vectors[:, n], sessions[some], np.full(len(some), n), params.k)
+                    found.append((sessions[some[best]], np.full(len(best), n, dtype=np.int32), vectors[best, n]))
+                ids, length, score = (np.concatenate(x) for x in zip(*found, strict=True))
+                best = kernels.top_rows(score, ids, length, params.k)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.full(len(best), t, dtype=np.int32)), pa.array(ids[best], pa.int64()), pa.array(length[best], pa.int32()), pa.array(score[best])], names=["t", "session_id", "prefix_len", "score"]
+                )
+
+    return repo.select("session_id", "len", "payloads").mapInArrow(run, "t int, session_id bigint, prefix_len int, score double")
 
 
 def matrix(repo: DataFrame, live: DataFrame, metric: ActionMetric, params: ProblemParams) -> DataFrame:
