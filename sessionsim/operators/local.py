@@ -116,6 +116,10 @@ class LocalSearch:
     def _ranked(self, rows: np.ndarray) -> list[tuple[float, int, int]]:
         if not len(rows):
             return []
+        k = self.params.k
+        if len(rows) > 4 * k:  # the k-th largest best score of a session is a lower bound of the k-th answer
+            best = self.best[rows]
+            rows = rows[best >= np.partition(best, len(best) - k)[len(best) - k] - 1e-8]
         r, c = np.nonzero(self._real[rows])
         scores = self.vectors[rows][:, 1:][r, c]
         best = kernels.top_rows(scores, self.repo.ids[rows[r]], c + 1, self.params.k)
@@ -132,7 +136,9 @@ class LocalSearch:
         gone = np.isnan(out)
         if not gone.any():
             return out, 0
-        ask = np.unique(actions[gone])
+        wanted = np.zeros(len(known), dtype=bool)
+        wanted[actions[gone]] = True
+        ask = np.flatnonzero(wanted)
         known[ask] = 1 - self.repo.metric.gaps(self.actions[s], self.repo.packed, ask)
         return known[actions], len(ask)
 
@@ -142,19 +148,21 @@ class LocalSearch:
         ops = calls = 0
         gaps = to - self.tau[rows]
         for start in np.unique(self.tau[rows][gaps > 0]):
-            some = rows[self.tau[rows] == start]
-            width = int(self.repo.lengths[some].max(initial=0))
-            held = self.vectors[some, : width + 1]
-            actions = self.repo.sessions[some, :width]
-            for s in range(int(start), to):
-                sims, asked = self._similar(s, actions)
-                calls += asked
-                held = kernels.step(held, sims, self.params)
-            self.vectors[some, : width + 1] = held
-            ops += int(self.repo.lengths[some].sum()) * (to - int(start))
-            self.tau[some] = to
-            real = np.where(self._real[some, :width], held[:, 1:], 0.0)
-            self.best[some] = real.max(axis=1, initial=0.0)
+            late = rows[self.tau[rows] == start]
+            for part in kernels.blocks(self.repo.lengths[late]):
+                some = late[part]
+                width = int(self.repo.lengths[some].max(initial=0))
+                held = self.vectors[some, : width + 1]
+                actions = self.repo.sessions[some, :width]
+                for s in range(int(start), to):
+                    sims, asked = self._similar(s, actions)
+                    calls += asked
+                    held = kernels.step(held, sims, self.params)
+                self.vectors[some, : width + 1] = held
+                real = np.where(self._real[some, :width], held[:, 1:], 0.0)
+                self.best[some] = real.max(axis=1, initial=0.0)
+            ops += int(self.repo.lengths[late].sum()) * (to - int(start))
+            self.tau[late] = to
         return ops, calls
 
     def act(self, payload: object) -> list[tuple[float, int, int]]:
@@ -206,6 +214,7 @@ class LocalSearch:
                 self.vectors[rows, : n + 1] = held
             else:
                 self.vectors[rows[some], n] = held[:, n]
+        self.best[rows] = np.where(self._real[rows, :width], self.vectors[rows, 1 : width + 1], 0.0).max(axis=1, initial=0.0)
         self.top = self._ranked(rows)
         return calls
 
@@ -265,24 +274,35 @@ class LocalSearch:
         self.ledger.add(t, "candidates", ops, calls)
         self.top = held
 
-    def idle(self, budget_ops: int, order: str = "stalest") -> int:
-        """Catch up whole sessions within a budget of evaluations."""
+    def _stale(self, order: str) -> tuple[np.ndarray, np.ndarray]:
+        """The rows that are behind, in the order in which idle time takes them, and the evaluations of each and all before it."""
         stale = np.flatnonzero(self.use & (self.tau < self.t))
         key = self.tau[stale] if order == "stalest" else -self.best[stale] * self.params.beta ** (2 * (self.t - self.tau[stale]))
         stale = stale[np.lexsort((stale, key))]
-        cost = np.cumsum((self.t - self.tau[stale]) * self.repo.lengths[stale])
+        return stale, np.cumsum((self.t - self.tau[stale]) * self.repo.lengths[stale])
+
+    def idle(self, budget_ops: int, order: str = "stalest") -> int:
+        """Catch up whole sessions within a budget of evaluations."""
+        stale, cost = self._stale(order)
         ops, calls = self._catch_up(stale[cost <= budget_ops])
         self.ledger.add(self.t, "idle", ops, calls)
         return ops
 
     def idle_for(self, seconds: float, order: str = "stalest", portion: int = 2_000) -> int:
-        """Catch up whole sessions until the time is over, a portion of evaluations at once."""
-        end, ops = time.perf_counter() + seconds, 0
-        while time.perf_counter() < end:
-            spent = self.idle(portion, order)
-            if not spent:
-                break
-            ops += spent
+        """Catch up whole sessions until the time is over, a portion of evaluations at once; portions grow while the time lasts that the next one would take at the rate so far.
+
+        A session that is caught up is not behind any more and no other one changes, so the order is found once.
+        """
+        began, ops = time.perf_counter(), 0
+        stale, cost = self._stale(order)
+        at = 0
+        while at < len(stale) and (spent := time.perf_counter() - began) < seconds:
+            if ops:
+                portion = max(portion, min(4 * portion, int(ops / spent * (seconds - spent) / 2)))
+            stop = max(at + 1, int(np.searchsorted(cost, (cost[at - 1] if at else 0) + portion, side="right")))
+            more, calls = self._catch_up(stale[at:stop])
+            self.ledger.add(self.t, "idle", more, calls)
+            ops, at = ops + more, stop
         return ops
 
     def state_bytes(self) -> int:
