@@ -23,7 +23,7 @@ from ..functions import align, kernels
 from ..functions.metrics import ActionMetric
 from ..sources.repositories import unpack
 from . import bounds
-from .index import ActionIndex, dictionary, postings as postings_of
+from .index import ActionIndex, dictionary, occurrences
 from .state import cut
 
 ADVANCED = "user bigint, session_id bigint, since int, len int, tau int, best double, vec array<double>, ops bigint"
@@ -37,22 +37,29 @@ def advanced(rows: DataFrame, params: ProblemParams) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            lengths = batch.column(3).to_numpy()
+            lengths = batch.column(3).to_numpy().astype(np.int64)
             held = batch.column(5)
             none = held.is_null().to_numpy(zero_copy_only=False)
-            ends = np.concatenate([[0], np.cumsum(np.where(none, 0, lengths + 1))])
-            flat = held.flatten().to_numpy()
-            vectors = [np.zeros(n + 1) if gone else flat[a : a + n + 1] for gone, n, a in zip(none, lengths, ends[:-1], strict=True)]
+            known = np.cumsum(np.where(none, 0, lengths + 1)) - np.where(none, 0, lengths + 1)
+            flat = np.append(held.flatten().to_numpy(), 0.0)  # a last entry of 0 stands for what is not known
             steps = batch.column(6)  # missing steps of each row, similarities of each step
-            numbers = steps.flatten().flatten().to_numpy()
-            many = np.diff(steps.offsets.to_numpy())
-            at = np.concatenate([[0], np.cumsum(many * lengths)])
-            sims = [numbers[a : a + m * n].reshape(m, n) for a, m, n in zip(at[:-1], many, lengths, strict=True)]
-            done, ops = kernels.advance(vectors, sims, params)
-            sizes = np.concatenate([[0], np.cumsum(lengths + 1)]).astype(np.int32)
-            best = np.array([v.max() for v in done])
+            numbers = np.append(steps.flatten().flatten().to_numpy(), 0.0)
+            many = np.diff(steps.offsets.to_numpy()).astype(np.int64)
+            asked = np.cumsum(many * lengths) - many * lengths
+            starts = np.concatenate([[0], np.cumsum(lengths + 1)])
+            done, best = np.zeros(starts[-1]), np.zeros(len(lengths))
+            for some in kernels.blocks(lengths):
+                n, column = lengths[some][:, None], np.arange(int(lengths[some].max()) + 1)[None, :]
+                real = column <= n
+                vectors = flat[np.where(real & ~none[some][:, None], known[some][:, None] + column, -1)]
+                for s in range(int(many[some].max(initial=0))):
+                    late = np.flatnonzero(many[some] > s)
+                    at = asked[some[late]][:, None] + s * n[late] + column[:, :-1]
+                    vectors[late] = kernels.step(vectors[late], numbers[np.where(real[late, 1:], at, -1)], params)
+                best[some] = np.where(real, vectors, 0.0).max(axis=1)
+                done[(starts[some][:, None] + column)[real]] = vectors[real]
             yield pa.RecordBatch.from_arrays(
-                [*(batch.column(i) for i in range(5)), pa.array(best), pa.ListArray.from_arrays(sizes, np.concatenate(done) if done else np.zeros(0)), pa.array(ops, pa.int64())],
+                [*(batch.column(i) for i in range(5)), pa.array(best), pa.ListArray.from_arrays(starts.astype(np.int32), done), pa.array(lengths * many, pa.int64())],
                 names=["user", "session_id", "since", "len", "tau", "best", "vec", "ops"],
             )
 
@@ -101,7 +108,7 @@ class BoundedSearch:
             before = self.index.built
             self.index = self.index.insert(dictionary(long))
             self.ledger.append({"user": -1, "t": 0, "segment": "build", "ops": self.index.built - before, "sessions": 0})
-            held = postings.unionByName(cut(postings_of(long).select("action_id", "session_id")))
+            held = postings.unionByName(cut(occurrences(fresh)))
             self.postings = cut(held) if merge else held
 
     def append(self, sessions: DataFrame) -> None:
@@ -144,10 +151,10 @@ class BoundedSearch:
     def _frame(self, rows: list, schema: str) -> DataFrame:
         return self.repo.sparkSession.createDataFrame(rows, schema)
 
-    def _missing(self, pairs: DataFrame) -> DataFrame:
-        """Rows of `pairs` (user, session_id) with the session, what is known of it and the similarities of its missing steps."""
-        rows = pairs.join(self.repo, "session_id")
-        known = self._known(("best", "vec"), pairs)
+    def _missing(self, pairs: DataFrame, whole: bool) -> DataFrame:
+        """Rows of `pairs` (user, session_id) with the session, what is known of it and the similarities of its missing steps; with `whole` the pairs have their sessions already."""
+        rows = pairs if whole else pairs.join(self.repo, "session_id")
+        known = self._known(("best", "vec"), None if whole else pairs)
         if known is not None:
             known = known.withColumnRenamed("since", "of")
             rows = rows.join(known, ["user", "session_id"], "left")
@@ -160,12 +167,12 @@ class BoundedSearch:
         missing = F.slice("actions", F.col("tau") + 1, F.col("now") - F.col("tau"))
         return rows.withColumn("sims", F.transform(missing, lambda a: align.similarities(self.metric, a, F.col("payloads"))))
 
-    def _compute(self, pairs: DataFrame, segment: str, touched: list, expected: int | None = None) -> dict[int, list[tuple[float, int, int]]]:
+    def _compute(self, pairs: DataFrame, segment: str, touched: list, expected: int | None = None, whole: bool = False) -> dict[int, list[tuple[float, int, int]]]:
         """Bring pairs up to date; the best k prefixes among them of each live session. These lie in the k sessions that come first by best score and id.
 
         Up to `FEW` pairs (a few times k for a live session or some) are read in one job and kept as a local table; others are written and ranked in the executors.
         """
-        rows = advanced(self._missing(pairs), self.params)
+        rows = advanced(self._missing(pairs, whole), self.params)
         if expected is not None and expected <= FEW:
             return self._few(rows, segment, touched)
         done = cut(rows)
@@ -205,8 +212,8 @@ class BoundedSearch:
         return pairs if self.exclude is None else pairs.join(self.exclude, ["user", "session_id"], "left_anti")
 
     def _pairs(self, users: list[int]) -> DataFrame:
-        """Every session for each of some live sessions that have no answer to start from."""
-        return self._allowed(self.repo.select("session_id").crossJoin(F.broadcast(self._frame([(u,) for u in users], "user bigint"))))
+        """Every session, whole, for each of some live sessions that have no answer to start from."""
+        return self._allowed(self.repo.crossJoin(F.broadcast(self._frame([(u,) for u in users], "user bigint"))))
 
     def _similar(self, users: list[int], radii: dict[int, float]) -> tuple[DataFrame, DataFrame | None]:
         """user, session_id, best_similarity: the largest similarity of the new action to an action of the session, at least for all sessions within the radius.
@@ -238,7 +245,7 @@ class BoundedSearch:
         bounded = [u for u in users if u not in full]
         touched: list[tuple[DataFrame, int]] = []
         if full:
-            self.answers |= self._compute(self._pairs(full), "full", touched)
+            self.answers |= self._compute(self._pairs(full), "full", touched, whole=True)
         if bounded:
             self.answers |= self._bounded(bounded, touched)
         self._keep(touched)
@@ -259,8 +266,9 @@ class BoundedSearch:
         rows = similar.join(F.broadcast(limits), "user").join(F.broadcast(pairs), ["user", "session_id"], "left_anti").withColumn("one", one)
         if o.use_one:
             rows = rows.where(F.col("one") >= F.col("floor") - o.slack)
+        rows = cut(rows)
         # what was computed for an earlier form of a session gives no bound, but such a session is forced below
-        rows = rows.join(self._known(("best",)).select("user", "session_id", "tau", "best"), ["user", "session_id"], "left")
+        rows = rows.join(self._known(("best",), rows.select("user", "session_id")).select("user", "session_id", "tau", "best"), ["user", "session_id"], "left")
         gap = F.col("now") - F.coalesce("tau", F.lit(0))
         two = bounds.ceiling_two(F.coalesce("best", F.lit(0.0)), gap, F.col("best_similarity"), p)
         rows = rows.withColumn("ceiling", bounds.ceiling(F.col("one"), two, o.use_one, o.use_two)).select("user", "session_id", "floor", "one", "ceiling")

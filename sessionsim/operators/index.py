@@ -88,6 +88,10 @@ class LocalTree:
         self.built += len(others)
         return self.metric.gaps(self.items[i], self.packed, others)
 
+    def _table(self, rows: np.ndarray, others: np.ndarray) -> np.ndarray:
+        self.built += len(rows) * len(others)
+        return self.metric.table(self.items, self.packed, rows, others)
+
     def _grow(self, some: np.ndarray, pivot: int, d: np.ndarray, up: float, level: int) -> int:
         me = len(self._rows)
         reach = float(d.max(initial=0.0))
@@ -121,17 +125,15 @@ class LocalTree:
             b = int(some[self._d(a, some).argmax()])
             tried = np.array([a, b if b != a else int(some[some != a][0])])
         seen = some if len(some) <= 256 else self.rng.choice(some, size=256, replace=False)  # radii are compared on a sample, the chosen two cover all
-        table = np.stack([self._d(int(i), seen) for i in tried])
-        best, chosen = np.inf, (0, 1)
-        for i in range(len(tried)):
-            near = table[i] <= table[i + 1 :]
-            sums = np.where(near, table[i], 0.0).max(axis=1, initial=0.0) + np.where(near, 0.0, table[i + 1 :]).max(axis=1, initial=0.0)
-            sums[near.all(axis=1) | ~near.any(axis=1)] = np.inf
-            if len(sums) and sums.min() < best:
-                best, chosen = float(sums.min()), (i, i + 1 + int(sums.argmin()))
+        table = self._table(tried, seen)
+        one, two = np.triu_indices(len(tried), 1)
+        near = table[one] <= table[two]
+        sums = np.where(near, table[one], 0.0).max(axis=1, initial=0.0) + np.where(near, 0.0, table[two]).max(axis=1, initial=0.0)
+        sums[near.all(axis=1) | ~near.any(axis=1)] = np.inf
+        chosen = (int(one[sums.argmin()]), int(two[sums.argmin()]))  # the first pair of equals
         if len(seen) < len(some):
             tried = tried[list(chosen)]
-            table = np.stack([self._d(int(i), some) for i in tried])
+            table = self._table(tried, some)
             chosen = (0, 1)
         i, j = chosen
         lean = table[i] - table[j]
@@ -242,13 +244,34 @@ def postings(long: DataFrame) -> DataFrame:
     return long.groupBy(F.xxhash64("payload").alias("action_id"), "session_id").agg(F.sort_array(F.collect_list("pos")).alias("positions"))
 
 
-def _dealt(actions: DataFrame, pivots: list[tuple[int, int, object]], metric: ActionMetric, kind: T.DataType) -> DataFrame:
-    """action_id, payload, part, d: every action goes from its group (column `held`, pivots' first number) to the nearest pivot of that group, in the JVM."""
-    spark = actions.sparkSession
-    rows = spark.createDataFrame(pivots, T.StructType().add("held", "integer").add("part", "integer").add("pivot", kind))
-    arrays = rows.groupBy("held").agg(F.collect_list(F.struct("part", "pivot")).alias("pivots"))
-    near = F.array_min(F.transform("pivots", lambda p: F.struct(metric.column(p["pivot"], F.col("payload")).alias("d"), p["part"].alias("part"))))
-    return actions.join(F.broadcast(arrays), "held").select("action_id", "payload", near.alias("near")).select("action_id", "payload", "near.part", "near.d")
+def occurrences(packed: DataFrame) -> DataFrame:
+    """action_id, session_id: the sessions of each action, from a packed repository without an exchange."""
+    return packed.select(F.explode(F.array_distinct(F.transform("payloads", lambda p: F.xxhash64(p)))).alias("action_id"), "session_id")
+
+
+def _dealt(actions: DataFrame, pivots: list[tuple[int, int, object]], metric: ActionMetric) -> DataFrame:
+    """action_id, payload, part: every action goes from its group (column `held`, pivots' first number) to the nearest pivot of that group, the first of equals; a batch is compared with one pivot at once."""
+    of: dict[int, list[tuple[int, object]]] = {}
+    for held, part, pivot in pivots:
+        of.setdefault(held, []).append((part, pivot))
+    chosen = actions.sparkSession.sparkContext.broadcast(of)  # at most one payload per leaf
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            held, packed = batch.column(2).to_numpy(), metric.pack(batch.column(1))
+            part = np.zeros(len(held), dtype=np.int32)
+            for group in np.unique(held).tolist():
+                some = np.flatnonzero(held == group)
+                near = np.full(len(some), np.inf)
+                for number, pivot in chosen.value[group]:
+                    d = metric.gaps(pivot, packed, some)
+                    closer = d < near
+                    near[closer] = d[closer]
+                    part[some[closer]] = number
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(part)], names=["action_id", "payload", "part"])
+
+    rows = actions.select("action_id", "payload", F.col("held").cast("int").alias("held"))
+    return rows.mapInArrow(deal, T.StructType([actions.schema["action_id"], actions.schema["payload"]]).add("part", "integer"))
 
 
 def _apart(rows: list, metric: ActionMetric, n: int) -> list:
@@ -288,15 +311,15 @@ class ActionIndex:
         """Pivots are chosen farthest first from a bounded sample; groups that are still too large are dealt once more, around pivots from samples of their own. What no
         pivot tells apart is cut by a hash of the id. Every leaf builds its tree once, in the task that writes it."""
         actions = cut(actions.select("action_id", "payload"))
-        kind = actions.schema["payload"].dataType
         n = actions.count()
         leaf_actions = max(leaf_actions, -(-n // ActionIndex.MOST_LEAVES))
         order = F.xxhash64("action_id", F.lit(seed))
         fanout = lambda size: min(ActionIndex.FANOUT, -(-size // leaf_actions))
         rows = [r.payload for r in actions.orderBy(order, "action_id").limit(sample).collect()]
         pivots = [(0, i, p) for i, p in enumerate(_apart(rows, metric, max(1, fanout(n))))]
-        dealt = _dealt(actions.withColumn("held", F.lit(0)), pivots, metric, kind)
+        dealt = _dealt(actions.withColumn("held", F.lit(0)), pivots, metric)
         if n > leaf_actions:
+            dealt = cut(dealt)
             sizes = {r.part: r.n for r in dealt.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect()}
             large = {p: fanout(2 * x) for p, x in sizes.items() if x > 2 * leaf_actions}
             number, second = 0, []
@@ -312,7 +335,7 @@ class ActionIndex:
                     second.append((p, number, head))
                     number += 1
             if large:
-                dealt = cut(_dealt(dealt.select("action_id", "payload", F.col("part").alias("held")), second, metric, kind))
+                dealt = cut(_dealt(dealt.select("action_id", "payload", F.col("part").alias("held")), second, metric))
                 sizes = {r.part: r.n for r in dealt.groupBy("part").agg(F.count(F.lit(1)).alias("n")).collect()}
                 pivots = second
         else:
