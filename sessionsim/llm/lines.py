@@ -13,8 +13,9 @@ earliest document of a unit keeps it. Words go with the white space that follows
 Windows are not exchanged one by one. Each has as fingerprint the smallest hash among its runs of half as many words, so equal windows have equal fingerprints,
 and neighbouring windows mostly share one: such a stretch (about 13 windows at 50 words) is one unit, with the hash of all its words. Lines and fingerprints are
 grouped in one exchange. A stretch that an earlier document has in full goes as a whole. Only where one fingerprint has several stretches, which is at the ends of
-passages, the windows of one document of each stretch are hashed and grouped themselves. Aggregates combine before the exchange, and each way back is a join of two
-sides read from exchanges or tables of their own, so that adaptive execution splits hot keys; it carries numbers, not texts.
+passages, the windows of one document of each stretch are hashed and grouped themselves. Equal windows of a document that overlap or meet, as in a run of one word or
+word pair, travel as one row with all the words they cover. Aggregates combine before the exchange, and each way back is a join of two sides read from exchanges or
+tables of their own, of which the other side has one row a key; adaptive execution splits hot keys, and it carries numbers, not texts.
 
 Defined cases: null or empty text stays empty; a document without an id has no rank, so it is returned as it is and removes nothing elsewhere; rows that
 share an id have the same rank and keep their units from each other, while a line repeated inside one text goes; a text of fewer than `length` words has no
@@ -81,7 +82,7 @@ def repeated(rows: DataFrame, length: int) -> DataFrame:
     owners = cut(stretches.groupBy("h", "c").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("h", "c", "low"))
     # a stretch of one document alone is its own owner
     owned = cut(stretches.join(owners, ["h", "c"], "left").select("doc_id", "body", "at", "n", "several", (F.col("doc_id") > F.col("low")).alias("whole")))
-    apart = owned.where("several AND NOT coalesce(whole, false)").groupBy("doc_id", "body").agg(F.collect_list(F.struct("at", "n")).alias("stretches"))
+    apart = owned.where("several AND NOT coalesce(whole, false)").groupBy("doc_id", "body").agg(F.collect_set(F.struct("at", "n")).alias("stretches"))  # a set: rows given twice ask once
 
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         for batch in batches:
@@ -95,14 +96,22 @@ def repeated(rows: DataFrame, length: int) -> DataFrame:
                 who = np.repeat(owner, n)
                 at = np.repeat(first, n) + np.arange(len(who)) - np.repeat(np.cumsum(n) - n, n)
                 there = at + words.starts[who]
-                yield {"doc_id": ids[some][who], "body": bodies[some][who], "at": at.astype(np.int32), "h": _signed(runs_of(words.hashes, length)[there]), "c": _signed(words.check(there, there + length))}
-
-    single = cut(through_arrow(known.join(apart, ["doc_id", "body"]).select("doc_id", "body", "text", "stretches"), windows, "doc_id bigint, body bigint, at int, h bigint, c bigint"))
+                h, c = runs_of(words.hashes, length)[there], words.check(there, there + length)
+                order = np.lexsort((at, c, h, who))
+                who, at, h, c = who[order], at[order], h[order], c[order]
+                new = np.ones(len(order), dtype=bool)  # equal windows of one text that overlap or meet are one row
+                new[1:] = (who[1:] != who[:-1]) | (h[1:] != h[:-1]) | (c[1:] != c[:-1]) | (at[1:] > at[:-1] + length)
+                first = np.flatnonzero(new)
+                last = np.append(first[1:], len(new)) - 1  # never empty: only documents with a stretch are asked
+                who, n = who[first], at[last] + length - at[first]
+                yield {"doc_id": ids[some][who], "body": bodies[some][who], "at": at[first].astype(np.int32), "n": n.astype(np.int32), "h": _signed(h[first]), "c": _signed(c[first])}
+
+    single = cut(through_arrow(known.join(apart, ["doc_id", "body"]).select("doc_id", "body", "text", "stretches"), windows, "doc_id bigint, body bigint, at int, n int, h bigint, c bigint"))
     first = cut(single.groupBy("h", "c").agg(F.min("doc_id").alias("low"), F.max("doc_id").alias("high")).where("low < high").select("h", "c", "low"))
     later = single.join(first, ["h", "c"]).where("doc_id > low")
     wide = F.lit(length)
     found = met.where("line").select("doc_id", "body", "line", "at", "n")
-    found = found.union(owned.where("whole").select("doc_id", "body", F.lit(False), "at", (F.col("n") + wide - 1).cast("int"))).union(later.select("doc_id", "body", F.lit(False), "at", wide))
+    found = found.union(owned.where("whole").select("doc_id", "body", F.lit(False), "at", (F.col("n") + wide - 1).cast("int"))).union(later.select("doc_id", "body", F.lit(False), "at", "n"))
     pick = lambda line: F.collect_set(F.when(F.col("line") == line, F.struct("at", "n")))
     return found.groupBy("doc_id", "body").agg(pick(True).alias("lines"), pick(False).alias("spans"))
 

@@ -67,3 +67,33 @@ def test_word_hashes_do_not_depend_on_place_or_block():
         assert number.setdefault(w, h) == h
     assert len(set(number.values())) == len(number)
     assert [i for i, s in enumerate(split) for _ in s] == whole.text.tolist()
+
+
+def written(monkeypatch):
+    """The tables that a run writes on its way."""
+    held, cut = [], lines.cut
+    monkeypatch.setattr(lines, "cut", lambda df: held.append(cut(df)) or held[-1])
+    return held
+
+
+def test_a_run_of_one_word_pair_is_not_a_row_for_each_of_its_windows(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    own = lambda: " ".join(f"own{x}" for x in rng.integers(0, 10**9, size=30))
+    rows = [(i, f"{own()} {'so on ' * (250 + i)}{own()} {'la ' * 120}{own()}") for i in range(24)]
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string")
+    held = written(monkeypatch)
+    assert got(frame) == naive_repeats(texts(frame))
+    words_ = sum(len(t.split()) for _, t in rows)
+    assert all(t.count() < words_ / 4 for t in held)  # before: one row for each window of the runs whose ends differ
+
+
+def test_rows_given_many_times_are_not_multiplied(spark, monkeypatch):
+    texts_ = [(1, f"one {RUN} two"), (2, f"three {RUN} four"), (3, f"five {RUN} six")]
+    most = []
+    for copies in (5, 20):
+        frame = spark.createDataFrame(texts_[:1] + texts_[1:] * copies, "doc_id bigint, text string")
+        with monkeypatch.context() as m:
+            held = written(m)
+            assert got(frame) == naive_repeats(texts(frame))
+            most.append(max(t.count() for t in held))
+    assert most[1] <= 4 * most[0]  # before: with the square of the copies
